@@ -5,7 +5,7 @@ from __future__ import annotations
 from summable import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import token_store
+from . import licenses, token_store, warc
 from .common import table
 
 
@@ -13,9 +13,29 @@ def op1_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.token_ids(spark, table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op7_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(table(spark, sf_dir, "documents")).drop("detections")
+
+
+def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = warc.archive_pages(spark, table(spark, sf_dir, "pages"))
+    return found.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+OP10_SQL = """
+WITH p AS (SELECT page_id, encode(coalesce(html, '')) AS body FROM pages),
+s AS (SELECT page_id, octet_length(body) AS n, sha256(body) AS d FROM p),
+f AS (SELECT d, min(page_id) AS first FROM s WHERE n >= 100 GROUP BY d)
+SELECT s.page_id, s.n AS payload_bytes, s.d AS payload_digest,
+       CASE WHEN f.first < s.page_id THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN f.first < s.page_id THEN f.first END AS refers_to
+FROM s LEFT JOIN f ON s.d = f.d AND s.n >= 100
+"""
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_token_ids,)}
+    return {f.__name__: f for f in (op1_token_ids, op7_licenses, op10_warc)}
 
 
 def oracle_sql() -> dict:
-    return {}
+    return {"op10_warc": OP10_SQL}
