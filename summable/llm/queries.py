@@ -5,7 +5,7 @@ from __future__ import annotations
 from summable import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import licenses, token_store, warc
+from . import decontaminate, licenses, quality_rules, simhash, token_store, warc
 from .common import table
 
 
@@ -13,10 +13,22 @@ def op1_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.token_ids(spark, table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_rules.rules(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
 def op7_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(table(spark, sf_dir, "documents")).drop("detections")
 
 
+def op9_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_duplicates(table(spark, sf_dir, "documents")).drop("fp")
+
+
 def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = warc.archive_pages(spark, table(spark, sf_dir, "pages"))
     return found.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
@@ -34,7 +46,7 @@ FROM s LEFT JOIN f ON s.d = f.d AND s.n >= 100
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_token_ids, op7_licenses, op10_warc)}
+    return {f.__name__: f for f in (op1_token_ids, op2_decontaminate, op5_quality_rules, op7_licenses, op9_simhash, op10_warc)}
 
 
 def oracle_sql() -> dict:
