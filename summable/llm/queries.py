@@ -5,7 +5,7 @@ from __future__ import annotations
 from summable import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, licenses, quality_rules, simhash, token_store, warc
+from . import decontaminate, licenses, mixing, quality_rules, simhash, token_store, warc
 from .common import table
 
 
@@ -21,6 +21,10 @@ def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.rules(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
+def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents"))
+
+
 def op7_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(table(spark, sf_dir, "documents")).drop("detections")
 
@@ -46,8 +50,8 @@ FROM s LEFT JOIN f ON s.d = f.d AND s.n >= 100
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_token_ids, op2_decontaminate, op5_quality_rules, op7_licenses, op9_simhash, op10_warc)}
+    return {f.__name__: f for f in (op1_token_ids, op2_decontaminate, op5_quality_rules, op6_mixing, op7_licenses, op9_simhash, op10_warc)}
 
 
 def oracle_sql() -> dict:
-    return {"op10_warc": OP10_SQL}
+    return {"op6_mixing": mixing.oracle(), "op10_warc": OP10_SQL}
