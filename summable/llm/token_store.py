@@ -23,6 +23,7 @@ import os
 import re
 import struct
 import zlib
+from itertools import chain, repeat
 
 import numpy as np
 import pandas as pd
@@ -36,8 +37,8 @@ BLOCK = 128
 GROUP_BLOCKS = 8192
 PERCENTILE = 0.9
 MANIFEST = "shard int, path string, n_ids long, n_docs long, n_blocks long, n_exceptions long, n_bytes long"
-CACHE_LIMIT = 400_000  # words kept per worker; only speed depends on it
-SPACES = re.compile(r"^\s|\s$|\s\s")
+CACHE_LIMIT = 1_500_000  # words kept per worker; only speed depends on it
+SPACE_MEETS_SPACE = re.compile(r" \s|\s ")
 
 
 # --- block codec ---------------------------------------------------------------------------------
@@ -217,8 +218,8 @@ class WordEncoder:
     """Whole-text ids from the tokenizers library, with repeated words encoded once.
 
     The vocabulary's own splitter never joins characters across a single space that has a non-space
-    neighbour on either side, so a text is the concatenation of its space-led words. Texts with white
-    space at the ends or two in a row are handed to the library whole.
+    neighbour on either side, so a text is the concatenation of its space-led words. Texts in which a
+    space meets other white space, or an end of the text, are handed to the library whole.
     """
 
     def __init__(self, path: str):
@@ -227,57 +228,66 @@ class WordEncoder:
 
         self.tok = Tokenizer.from_file(path)
         self.tok.encode_special_tokens = True
+        self.space_led = np.zeros(self.tok.get_vocab_size(), bool)
+        for token, i in self.tok.get_vocab().items():
+            self.space_led[i] = token[0] == "\u0120"  # the byte-level alphabet's space
         self._clear()
 
     def _clear(self):
-        self.at, self.flat, self.offsets = {}, [], [0]
-        self.flat_array, self.offset_array = np.empty(0, np.uint32), np.zeros(1, np.int64)
+        self.at: dict[str, int] = {}
+        self.flat, self.offsets, self.odd = np.empty(0, np.uint32), np.zeros(1, np.int64), np.zeros(0, bool)
 
     def _learn(self, words: list[str]) -> None:
-        if len(self.at) > CACHE_LIMIT:
-            self._clear()
-        new, got = [], self.offset_array[-1]
-        for i in range(0, len(words), 20_000):
-            part = words[i: i + 20_000]
-            for w, e in zip(part, self.tok.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                ids = e.ids
-                self.at[w] = len(self.at)
-                new.extend(ids)
-                got += len(ids)
-                self.offsets.append(got)
-        self.flat_array = np.concatenate([self.flat_array, np.array(new, np.uint32)])
-        self.offset_array = np.array(self.offsets, np.int64)
+        """Encode new words, joined by spaces: a token that begins with a space begins a word."""
+        odd, plain = np.zeros(len(words), bool), words
+        if SPACE_MEETS_SPACE.search(" " + " ".join(words) + " "):
+            odd = np.fromiter((not w or w != w.strip() for w in words), bool, len(words))
+            plain = [w for w, o in zip(words, odd, strict=True) if not o]
+        texts = [" " + " ".join(plain[i: i + 1000]) for i in range(0, len(plain), 1000)]
+        got = [np.array(e.ids, np.uint32) for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
+        flat = np.concatenate([np.empty(0, np.uint32), *got])
+        begin = np.flatnonzero(self.space_led[flat])
+        if len(begin) != len(plain):
+            raise AssertionError("words and tokens do not line up")
+        size = np.zeros(len(words), np.int64)
+        size[~odd] = np.diff(np.append(begin, len(flat)))
+        n = len(self.at)
+        self.at.update(zip(words, range(n, n + len(words)), strict=True))
+        self.flat = np.concatenate([self.flat, flat])
+        self.offsets = np.concatenate([self.offsets, self.offsets[-1] + np.cumsum(size)])
+        self.odd = np.concatenate([self.odd, odd])
 
     def encode(self, texts: list[str], end_id: int) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts, each followed by ``end_id``; lengths)."""
-        split, whole = [], {}
-        for i, t in enumerate(texts):
-            if not t:
-                split.append([])
-            elif SPACES.search(t):
-                whole[i] = t
-                split.append([])
-            else:
-                head, *rest = t.split(" ")
-                split.append([head, *[" " + w for w in rest]])
-        wanted = {w for words in split for w in words}
+        parts = [t.split(" ") for t in texts]
+        heads = [p.pop(0) for p in parts]
         if len(self.at) > CACHE_LIMIT:
             self._clear()
-        if missing := [w for w in wanted if w not in self.at]:
-            self._learn(missing)
-        look = self.at.__getitem__
-        counts = np.array([len(w) for w in split], np.int64)
-        word = np.fromiter((look(w) for words in split for w in words), np.int64, int(counts.sum()))
-        size = self.offset_array[word + 1] - self.offset_array[word]
+        counts = np.fromiter(map(len, parts), np.int64, len(parts))
+        words = list(chain.from_iterable(parts))
+        word = np.fromiter(map(self.at.get, words, repeat(-1)), np.int64, len(words))
+        unknown = np.flatnonzero(word < 0)
+        if len(unknown):
+            missing = [words[i] for i in unknown.tolist()]
+            self._learn(list(dict.fromkeys(missing)))
+            word[unknown] = np.fromiter(map(self.at.__getitem__, missing), np.int64, len(missing))
+        bounds = np.concatenate([[0], np.cumsum(counts)])
+        odd = np.concatenate([[0], np.cumsum(self.odd[word])])[bounds]
+        whole = np.diff(odd) > 0
+        whole |= np.fromiter((h != h.strip() for h in heads), bool, len(heads))
+        size = self.offsets[word + 1] - self.offsets[word]
         ends = np.cumsum(size)
-        source = np.repeat(self.offset_array[word] - (ends - size), size) + np.arange(ends[-1] if len(ends) else 0)
-        ids = self.flat_array[source]
-        bounds = np.concatenate([[0], ends])[np.concatenate([[0], np.cumsum(counts)])]
+        source = np.repeat(self.offsets[word] - (ends - size), size) + np.arange(ends[-1] if len(ends) else 0)
+        ids = self.flat[source]
+        cut = np.concatenate([[0], ends])[bounds]
+        first = self.tok.encode_batch_fast([t if w else h for t, h, w in zip(texts, heads, whole, strict=True)], add_special_tokens=False)
         pieces, lengths, end = [], np.empty(len(texts), np.int64), np.array([end_id], np.uint32)
-        for i in range(len(texts)):
-            own = np.array(self.tok.encode(whole[i], add_special_tokens=False).ids, np.uint32) if i in whole else ids[bounds[i]: bounds[i + 1]]
-            pieces += [own, end]
-            lengths[i] = len(own) + 1
+        for i, e in enumerate(first):
+            own = [np.array(e.ids, np.uint32)]
+            if not whole[i]:
+                own.append(ids[cut[i]: cut[i + 1]])
+            pieces += [*own, end]
+            lengths[i] = sum(map(len, own)) + 1
         return np.concatenate(pieces) if pieces else np.empty(0, np.uint32), lengths
 
 
