@@ -5,7 +5,7 @@ from __future__ import annotations
 from summable import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, licenses, mixing, quality_rules, simhash, token_store, warc
+from . import decontaminate, licenses, mixing, quality_rules, simhash, token_store, toxicity, warc
 from .common import table
 
 
@@ -17,6 +17,10 @@ def op2_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.rules(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
@@ -50,7 +54,7 @@ FROM s LEFT JOIN f ON s.d = f.d AND s.n >= 100
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_token_ids, op2_decontaminate, op5_quality_rules, op6_mixing, op7_licenses, op9_simhash, op10_warc)}
+    return {f.__name__: f for f in (op1_token_ids, op2_decontaminate, op4_toxicity, op5_quality_rules, op6_mixing, op7_licenses, op9_simhash, op10_warc)}
 
 
 def oracle_sql() -> dict:
