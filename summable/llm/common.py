@@ -48,6 +48,21 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+def filter_rows(df: DataFrame, columns: list[str], keep) -> DataFrame:
+    """Rows of ``df``, all its columns, for which ``keep(pandas frame of columns)`` has true."""
+
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        for batch in batches:
+            for at in range(0, batch.num_rows, 512):
+                part = batch.slice(at, 512)
+                yield part.filter(pa.array(np.asarray(keep(part.select(columns).to_pandas()), bool)))
+
+    return df.mapInArrow(run, df.schema)
+
+
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """Smallest node reachable from every node of ``edges(a, b)``: rows (node, component).
 

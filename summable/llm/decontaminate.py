@@ -22,6 +22,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import filter_rows
+
 ERROR_RATE = 0.05
 MIN_PIECE = 12
 BLOCK_CHARS = 8_000_000
@@ -155,7 +157,19 @@ def leaks(docs: DataFrame, items: DataFrame, rate: float = ERROR_RATE, min_piece
     return reduce(DataFrame.unionByName, passes) if passes else spark.createDataFrame([], HIT)
 
 
-def clean(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
-    """``docs`` without the rows whose id has a leak; rows with a null id stay unless null-id rows leak."""
-    bad = leaks(docs, items, **options).select(F.col("doc_id").alias("bad_id")).distinct()
-    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["bad_id"]), "left_anti")
+def clean(docs: DataFrame, items: DataFrame, rate: float = ERROR_RATE, min_piece: int = MIN_PIECE, limit: int = BLOCK_CHARS) -> DataFrame:
+    """Rows of ``docs``, all its columns, without a leak; a filter for each block of items, no join."""
+    spark = docs.sparkSession
+
+    def without(rows, block):
+        sent = spark.sparkContext.broadcast(block)
+        held = []
+
+        def keep(part):
+            if not held:
+                held.append(Searcher(sent.value, rate, min_piece))
+            return [not held[0].search(t) for t in part["text"]]
+
+        return filter_rows(rows, ["text"], keep)
+
+    return reduce(without, item_blocks(items, limit), docs)

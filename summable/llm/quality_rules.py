@@ -20,6 +20,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import filter_rows
+
 CACHE_LIMIT = 300_000  # words kept per worker; only speed depends on it
 SYMBOLS = b"#*$%&|<>"
 SCHEMA = (
@@ -185,3 +187,9 @@ def rules(docs: DataFrame, vocabulary: str, bands: dict[str, Band] | None = None
                 yield measure_batch(batch.iloc[i: i + 512], vocabulary, bands)
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.col("lang").cast("string").alias("lang")).mapInPandas(run, SCHEMA)
+
+
+def keep(docs: DataFrame, vocabulary: str, bands: dict[str, Band] | None = None) -> DataFrame:
+    """Rows of ``docs``, all its columns, that the rules keep."""
+    bands = BANDS if bands is None else bands
+    return filter_rows(docs, ["doc_id", "text", "lang"], lambda part: measure_batch(part, vocabulary, bands)["kept"])

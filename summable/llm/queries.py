@@ -42,7 +42,7 @@ def op8_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return simhash.near_duplicates(table(spark, sf_dir, "documents")).drop("fp")
+    return simhash.near_duplicates(table(spark, sf_dir, "documents")).drop("fp", "text_hash")
 
 
 def op10_warc(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -76,14 +76,15 @@ def fingerprint(hashes: np.ndarray) -> int:
 
 
 def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
-    """(doc_id, fp) per row, fp as a signed long, over whole texts."""
+    """(doc_id, text_hash, fp) per row, fp as a signed long, over whole texts."""
 
     def run(batches):
         for batch in batches:
             fp = [signed(fingerprint(shingle_hashes(t, shingle))) if isinstance(t, str) else 0 for t in batch["text"]]
-            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "fp": np.array(fp, np.int64)})
+            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "text_hash": batch["text_hash"], "fp": np.array(fp, np.int64)})
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(run, "doc_id long, fp long")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("text_hash"))
+    return rows.mapInPandas(run, "doc_id long, text_hash long, fp long")
 
 
 def distance(fp: Column, pivot: int) -> Column:
@@ -126,7 +127,7 @@ def links(fps: DataFrame, bucket: int = BUCKET) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET) -> DataFrame:
-    """Per row of ``docs(doc_id, text)``: doc_id, fingerprint (16 hex digits), component_id, fp.
+    """Per row of ``docs(doc_id, text)``: doc_id, fingerprint (16 hex digits), component_id, fp, text_hash.
 
     ``component_id`` is the smallest id reachable over links, the document's own included.
     """
@@ -137,4 +138,17 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET) ->
     smallest = named.groupBy("c").agg(F.min("first").alias("component_id"))
     labels = named.join(smallest, "c").select("fp", "component_id")
     out = found.join(labels, "fp")
-    return out.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id", "fp")
+    return out.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id", "fp", "text_hash")
+
+
+def representatives(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET) -> DataFrame:
+    """One row of ``docs``, all its columns, of each component: that of its smallest id.
+
+    Rows are told apart by id and text; of rows that repeat entirely one stays.
+    """
+    found = near_duplicates(docs, shingle, bucket)
+    chosen = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("component_id").agg(F.min("text_hash").alias("_h"), F.count("*").alias("_n"))
+    chosen = materialise(chosen.withColumnRenamed("component_id", "_id"), "simhash-chosen")
+    same = docs["doc_id"].cast("long").eqNullSafe(F.col("_id")) & (F.xxhash64(docs["text"]) == F.col("_h"))
+    kept = docs.join(chosen.select("_id", "_h"), same, "left_semi")
+    return kept.dropDuplicates(["doc_id"]) if chosen.where("_n > 1").limit(1).count() else kept
