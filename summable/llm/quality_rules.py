@@ -32,7 +32,7 @@ SCHEMA = (
 
 @dataclass(frozen=True)
 class Band:
-    """Accepted measures. ``entropy`` bounds the token entropy in bits over the most it could be."""
+    """Accepted measures. ``entropy`` bounds the token entropy in bits over min(10, log2 of the tokens)."""
 
     chars_low: float = 1.3
     chars_high: float = 6.5
@@ -42,7 +42,7 @@ class Band:
 
 #: By language first, else by main script.
 BANDS = {
-    "en": Band(1.6, 6.5), "de": Band(1.6, 6.5), "fr": Band(1.5, 6.5), "es": Band(1.5, 6.5),
+    "en": Band(1.75, 6.5, 0.08, 0.63), "de": Band(1.75, 6.5, 0.08, 0.63), "fr": Band(1.6, 6.5, 0.08, 0.62), "es": Band(1.6, 6.5, 0.08, 0.63),
     "latin": Band(), "cyrillic": Band(1.2, 6.0), "greek": Band(0.8, 5.0, 0.3), "arabic": Band(0.6, 5.0, 0.3),
     "cjk": Band(0.3, 3.0, 0.7), "other": Band(0.2, 8.0, 1.0),
 }
