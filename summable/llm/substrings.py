@@ -42,7 +42,7 @@ from .common import materialise, shuffle_partitions
 WINDOW = 35
 GRAM = 6
 HOT = 5000
-SHARD_WORDS = 1_500_000
+SHARD_WORDS = 250_000
 
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -100,20 +100,29 @@ def find_segments(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> Da
     """Rows (doc_id, text_hash, start, n, anchor, twice, segment) of all segments, ``segment`` a hash of its words."""
 
     def run(batches):
+        digest = xxhash.xxh3_64_intdigest
         for batch in batches:
-            out = []
-            for doc_id, text_hash, text in zip(batch["doc_id"], batch["text_hash"], batch["text"], strict=True):
-                words = words_of(text)
-                first, n, anchor, twice = segments(words, window, gram)
-                if len(first):
-                    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1)
-                    line = b" ".join(words)
-                    begin = np.concatenate([[0], ends])[first].tolist()
-                    stop = (ends[first + n + window - 2] - 1).tolist()
-                    digest = [xxhash.xxh3_64_intdigest(line[a:b]) for a, b in zip(begin, stop, strict=True)]
-                    out.append(pd.DataFrame({"doc_id": pd.array([doc_id] * len(first), "Int64"), "text_hash": text_hash, "start": first.astype(np.int32), "n": n.astype(np.int32), "anchor": anchor, "twice": twice, "segment": np.array(digest, np.uint64).view(np.int64)}))
-            if out:
-                yield pd.concat(out)
+            for at in range(0, len(batch), 1000):
+                part = batch.iloc[at: at + 1000]
+                found, segment, sizes = [], [], []
+                for text in part["text"]:
+                    words = words_of(text)
+                    first, n, anchor, twice = segments(words, window, gram)
+                    sizes.append(len(first))
+                    if len(first):
+                        ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1)
+                        line = b" ".join(words)
+                        begin = np.concatenate([[0], ends])[first].tolist()
+                        stop = (ends[first + n + window - 2] - 1).tolist()
+                        segment += [digest(line[a:b]) for a, b in zip(begin, stop, strict=True)]
+                        found.append((first, n, anchor, twice))
+                if found:
+                    first, n, anchor, twice = (np.concatenate(x) for x in zip(*found, strict=True))
+                    owner = np.repeat(np.arange(len(part)), sizes)
+                    yield pd.DataFrame({
+                        "doc_id": part["doc_id"].astype("Int64").array[owner], "text_hash": part["text_hash"].to_numpy()[owner], "start": first.astype(np.int32),
+                        "n": n.astype(np.int32), "anchor": anchor, "twice": twice, "segment": np.array(segment, np.uint64).view(np.int64),
+                    })
 
     return docs.mapInPandas(run, "doc_id long, text_hash long, start int, n int, anchor long, twice boolean, segment long")
 
@@ -121,35 +130,21 @@ def find_segments(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> Da
 # --- FM-index ------------------------------------------------------------------------------------
 
 
+_BELOW = (np.uint64(1) << np.arange(64, dtype=np.uint64)) - np.uint64(1)
+
+
 class BitVector:
-    """Packed bits with ranks before each 64-bit word."""
+    """Packed bits with the number of ones before each 64-bit word."""
 
     def __init__(self, bits: np.ndarray):
         packed = np.packbits(bits, bitorder="little")
         self.words = np.concatenate([packed, np.zeros(-len(packed) % 8 + 8, np.uint8)]).view(np.uint64)
-        self.before = np.concatenate([[0], np.cumsum(np.bitwise_count(self.words), dtype=np.uint32)]).astype(np.uint32)
+        self.before = np.concatenate([[0], np.cumsum(np.bitwise_count(self.words), dtype=np.int64)])
 
     def rank(self, at: np.ndarray) -> np.ndarray:
         """Ones before positions."""
         word = at >> 6
-        part = self.words[word] & ((np.uint64(1) << (at & 63).astype(np.uint64)) - np.uint64(1))
-        return self.before[word].astype(np.int64) + np.bitwise_count(part)
-
-    def previous(self, at: np.ndarray) -> np.ndarray:
-        """Largest set position not beyond each; there must be one."""
-        return self.select(self.rank(at + 1) - 1)
-
-    def select(self, k: np.ndarray) -> np.ndarray:
-        """Position of the one with ``k`` ones before it."""
-        word = np.searchsorted(self.before, k, "right").astype(np.int64) - 1
-        rest = (k - self.before[word]).astype(np.int64)
-        bits, at = self.words[word], word << 6
-        for half in (32, 16, 8, 4, 2, 1):
-            low = np.bitwise_count(bits & ((np.uint64(1) << np.uint64(half)) - np.uint64(1))).astype(np.int64)
-            up = rest >= low
-            rest, at = np.where(up, rest - low, rest), at + half * up
-            bits = np.where(up, bits >> np.uint64(half), bits)
-        return at
+        return self.before[word] + np.bitwise_count(self.words[word] & _BELOW[at & 63])
 
 
 class WaveletTree:
@@ -167,19 +162,19 @@ class WaveletTree:
 
     def ranks(self, symbol: np.ndarray, low: np.ndarray, high: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Occurrences of each symbol before two positions, up to a constant that both share."""
+        at = np.stack([low, high])
         for i, level in enumerate(range(self.depth - 1, -1, -1)):
             one = (symbol >> level & 1).astype(bool)
-            a, b = self.levels[i].rank(low), self.levels[i].rank(high)
-            low = np.where(one, self.zeros[i] + a, low - a)
-            high = np.where(one, self.zeros[i] + b, high - b)
-        return low, high
+            ones = self.levels[i].rank(at)
+            at = np.where(one, self.zeros[i] + ones, at - ones)
+        return at[0], at[1]
 
 
 class FMIndex:
     """Index over segments of symbols >= 1; every segment is closed by the symbol 0.
 
-    Suffixes are ordered to ``window`` symbols only. ``starts`` marks where that prefix changes, which
-    is all that widening an interval back to the window's depth needs.
+    Suffixes are ordered to ``window`` symbols only. Bits mark where that prefix changes, and a list has
+    the places of these marks: all that widening an interval back to the window's depth needs.
     """
 
     def __init__(self, symbols: np.ndarray, window: int, size: int):
@@ -192,7 +187,7 @@ class FMIndex:
             depth += step
         self.order = np.argsort(rank, kind="stable")
         change = np.concatenate([[True], np.diff(rank[self.order]) != 0, [True]])
-        self.starts = BitVector(change)
+        self.marks, self.places = BitVector(change), np.flatnonzero(change)
         self.tree = WaveletTree(symbols[self.order - 1], size)  # the text is circular
         self.first = np.concatenate([[0], np.cumsum(np.bincount(symbols, minlength=size))]).astype(np.int64)
         self.base = self.tree.ranks(np.arange(size), np.zeros(size, np.int64), np.zeros(size, np.int64))[0]
@@ -205,7 +200,7 @@ class FMIndex:
 
     def widen(self, low, high):
         """The interval of all suffixes that share the window with those in [low, high)."""
-        return self.starts.previous(low), self.starts.select(self.starts.rank(high))
+        return self.places[self.marks.rank(low + 1) - 1], self.places[self.marks.rank(high)]
 
 
 def repeated(texts: list[np.ndarray], times: np.ndarray, size: int, window: int = WINDOW) -> list[np.ndarray]:
