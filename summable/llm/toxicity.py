@@ -237,7 +237,8 @@ def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     known = labels.where("doc_id IS NOT NULL AND toxic IS NOT NULL").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").cast("int").alias("label"))
     part = fold(F.col("doc_id"))
-    counted = docs.where(part.between(1, FOLDS - 2)).join(known.where(part.between(1, FOLDS - 2)), "doc_id")
+    # labels grow with the documents, so they are never broadcast: the labelled texts are shuffled at any size
+    counted = docs.where(part.between(1, FOLDS - 2)).join(known.where(part.between(1, FOLDS - 2)).hint("merge"), "doc_id")
     found = materialise(evidences(docs, *fit_model(counted.select("text", "label"))), "toxic-evidence")
     a, b = fit_curve(found.join(known.where(part == FOLDS - 1), "doc_id").select("x", "label"))
     p = F.lit(1.0) / (F.lit(1.0) + F.exp(-(F.lit(a) * F.col("x") + F.lit(b))))
