@@ -41,16 +41,14 @@ def heavy_groups(sk: DataFrame, spec: SketchSpec, threshold: float, eps: float,
 
 def sketch_udaf(spec: SketchSpec):
     """A grouped-aggregate pandas function (key, cnt) to counters: the independent check of the others."""
-    import pandas as pd
-    from pyspark.sql.functions import pandas_udf
+    from pyspark.sql.functions import PandasUDFType, pandas_udf
 
     from ..operators.sketch import sign_matrix
 
-    @pandas_udf("array<long>")
-    def sketch_agg(key: pd.Series, cnt: pd.Series) -> list:
+    def sketch_agg(key, cnt):
         return (sign_matrix(key.to_numpy(), spec) * cnt.to_numpy()).sum(axis=1).tolist()
 
-    return sketch_agg
+    return pandas_udf(sketch_agg, "array<long>", PandasUDFType.GROUPED_AGG)
 
 
 def approx_elements(updates: DataFrame, rsd: float = 0.02) -> DataFrame:
