@@ -130,7 +130,8 @@ def bind(value: Column, body) -> Column:
 def word_line(text: Column) -> Column:
     """`` w0 w1 ... `` of a text: one space before and after every word."""
     lowered = F.translate(F.coalesce(text, F.lit("")), UPPER, LOWER)
-    return F.concat(F.lit(" "), F.trim(F.regexp_replace(lowered, r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", " ")), F.lit(" "))
+    words = F.trim(F.regexp_replace(lowered, r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", " "))
+    return F.concat(F.lit(" "), F.ltrim(F.concat(words, F.lit(" "))))  # one space where there is no word
 
 
 def spaces(c: Column) -> Column:
