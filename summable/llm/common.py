@@ -48,6 +48,17 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+_held: dict = {}
+
+
+def held(key, make):
+    """A worker's one large object (a model with its cache); asking for another drops it."""
+    if key not in _held:
+        _held.clear()
+        _held[key] = make()
+    return _held[key]
+
+
 def filter_rows(df: DataFrame, columns: list[str], keep) -> DataFrame:
     """Rows of ``df``, all its columns, for which ``keep(pandas frame of columns)`` has true."""
 

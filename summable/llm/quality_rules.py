@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import filter_rows
+from .common import filter_rows, held
 
 CACHE_LIMIT = 300_000  # words kept per worker; only speed depends on it
 SYMBOLS = b"#*$%&|<>"
@@ -138,17 +138,8 @@ def duplicate_lines(raw: bytes) -> int:
     return n
 
 
-_fertility: dict[str, Fertility] = {}
-
-
-def _held(path: str) -> Fertility:
-    if path not in _fertility:
-        _fertility[path] = Fertility(path)
-    return _fertility[path]
-
-
 def measure_batch(batch: pd.DataFrame, vocabulary: str, bands: dict[str, Band]) -> pd.DataFrame:
-    fert, rows = _held(vocabulary), []
+    fert, rows = held(("fertility", vocabulary), lambda: Fertility(vocabulary)), []
     texts = [t if isinstance(t, str) else "" for t in batch["text"]]
     raws = [t.encode("utf-8", "surrogatepass") for t in texts]
     docs = [r.split() for r in raws]

@@ -30,7 +30,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import filesystem, shared_dir, shuffle_partitions
+from .common import filesystem, held, shared_dir, shuffle_partitions
 
 MAGIC = b"PFORIDS1"
 BLOCK = 128
@@ -293,13 +293,8 @@ class WordEncoder:
 
 # --- distributed write and read ------------------------------------------------------------------
 
-_encoders: dict[str, WordEncoder] = {}
-
-
 def encoder(path: str) -> WordEncoder:
-    if path not in _encoders:
-        _encoders[path] = WordEncoder(path)
-    return _encoders[path]
+    return held(("encoder", path), lambda: WordEncoder(path))
 
 
 def in_id_ranges(docs: DataFrame, shards: int) -> DataFrame:
