@@ -23,7 +23,6 @@ import os
 import re
 import struct
 import zlib
-from itertools import chain, repeat
 
 import numpy as np
 import pandas as pd
@@ -37,7 +36,7 @@ BLOCK = 128
 GROUP_BLOCKS = 8192
 PERCENTILE = 0.9
 MANIFEST = "shard int, path string, n_ids long, n_docs long, n_blocks long, n_exceptions long, n_bytes long"
-CACHE_LIMIT = 1_500_000  # words kept per worker; only speed depends on it
+CACHE_LIMIT = 1_200_000  # words kept per worker; only speed depends on it
 SPACE_MEETS_SPACE = re.compile(r" \s|\s ")
 
 
@@ -214,19 +213,96 @@ class ShardReader:
 # --- tokenising ----------------------------------------------------------------------------------
 
 
+class WordTable:
+    """Numbers of words by two 64-bit hashes: open addressing over arrays, looked up a batch at a time."""
+
+    def __init__(self, limit: int):
+        self.bits = max(10, int(2.5 * limit).bit_length())
+        size = 1 << self.bits
+        self.first, self.second, self.value = np.zeros(size, np.uint64), np.zeros(size, np.uint64), np.full(size, -1, np.int32)
+
+    def _slot(self, first: np.ndarray, step: int) -> np.ndarray:
+        return ((first * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(64 - self.bits)).astype(np.int64) + step) & ((1 << self.bits) - 1)
+
+    def find(self, first: np.ndarray, second: np.ndarray) -> np.ndarray:
+        """The words' numbers, -1 where they are new."""
+        slot = self._slot(first, 0)
+        value = self.value[slot]
+        hit = (value >= 0) & (self.first[slot] == first) & (self.second[slot] == second)
+        out = np.where(hit, value, -1)
+        todo, step = np.flatnonzero(~hit & (value >= 0)), 1
+        while len(todo):
+            slot = self._slot(first[todo], step)
+            value = self.value[slot]
+            hit = (value >= 0) & (self.first[slot] == first[todo]) & (self.second[slot] == second[todo])
+            out[todo[hit]] = value[hit]
+            todo, step = todo[~hit & (value >= 0)], step + 1
+        return out
+
+    def insert(self, first: np.ndarray, second: np.ndarray, value: np.ndarray) -> None:
+        """New, distinct words."""
+        todo, step = np.arange(len(first)), 0
+        while len(todo):
+            slot = self._slot(first[todo], step)
+            free = np.flatnonzero(self.value[slot] < 0)
+            _, own = np.unique(slot[free], return_index=True)
+            own = free[own]
+            self.first[slot[own]], self.second[slot[own]], self.value[slot[own]] = first[todo[own]], second[todo[own]], value[todo[own]]
+            todo, step = np.delete(todo, own), step + 1
+
+
+    def grown(self, limit: int) -> WordTable:
+        out, own = WordTable(limit), np.flatnonzero(self.value >= 0)
+        out.insert(self.first[own], self.second[own], self.value[own])
+        return out
+
+
+class Hasher:
+    """Polynomial hashes modulo 2^64 of all slices of a buffer, from running sums and inverse powers."""
+
+    BASES = (0xD6E8FEB86659FD93, 0xA0761D6478BD642F)
+    SALT = np.uint64(0xE7037ED1A0B428DB)
+
+    def __init__(self):
+        self.power, self.inverse = [np.ones(1, np.uint64)] * 2, [np.ones(1, np.uint64)] * 2
+
+    def _grow(self, n: int) -> None:
+        for i, base in enumerate(self.BASES):
+            for held, x in ((self.power, base), (self.inverse, pow(base, -1, 1 << 64))):
+                steps = np.full(n, x, np.uint64)
+                steps[0] = 1
+                held[i] = np.multiply.accumulate(steps)
+
+    def __call__(self, buffer: np.ndarray, start: np.ndarray, end: np.ndarray, mark: np.ndarray) -> list[np.ndarray]:
+        """Both hashes of buffer[start:end] for arrays of places; ``mark`` (0 or 1) keeps two kinds apart."""
+        if len(buffer) + 1 > len(self.power[0]):
+            self._grow(2 * len(buffer) + 1)
+        symbols, out = buffer.astype(np.uint64) + np.uint64(1), []
+        extra = ((end - start) * 2 + mark).astype(np.uint64) * self.SALT
+        for power, inverse in zip(self.power, self.inverse, strict=True):
+            total = np.zeros(len(buffer) + 1, np.uint64)
+            np.cumsum(symbols * power[: len(buffer)], out=total[1:])
+            h = (total[end] - total[start]) * inverse[start] + extra
+            out.append((h ^ h >> np.uint64(31)) * np.uint64(0x9FB21C651E98DF25))
+        return out
+
+
 class WordEncoder:
     """Whole-text ids from the tokenizers library, with repeated words encoded once.
 
     The vocabulary's own splitter never joins characters across a single space that has a non-space
     neighbour on either side, so a text is the concatenation of its space-led words. Texts in which a
     space meets other white space, or an end of the text, are handed to the library whole.
+
+    Words are found by two 64-bit hashes and their length, computed and looked up over arrays; only words
+    that are new to the worker become strings. Two words in 2^128 would be confused.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, limit: int = CACHE_LIMIT):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tok = Tokenizer.from_file(path)
+        self.tok, self.limit, self.hash = Tokenizer.from_file(path), limit, Hasher()
         self.tok.encode_special_tokens = True
         self.space_led = np.zeros(self.tok.get_vocab_size(), bool)
         for token, i in self.tok.get_vocab().items():
@@ -234,61 +310,96 @@ class WordEncoder:
         self._clear()
 
     def _clear(self):
-        self.at: dict[str, int] = {}
+        self.table = WordTable(self.limit)
         self.flat, self.offsets, self.odd = np.empty(0, np.uint32), np.zeros(1, np.int64), np.zeros(0, bool)
 
-    def _learn(self, words: list[str]) -> None:
-        """Encode new words, joined by spaces: a token that begins with a space begins a word."""
-        odd, plain = np.zeros(len(words), bool), words
-        if SPACE_MEETS_SPACE.search(" " + " ".join(words) + " "):
-            odd = np.fromiter((not w or w != w.strip() for w in words), bool, len(words))
-            plain = [w for w, o in zip(words, odd, strict=True) if not o]
+    def _tokens(self, words: list[str], head: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(ids, ids per word, odd) of new words: heads of texts each alone, others joined by spaces, as
+        a token that begins with a space begins a word."""
+        odd = np.zeros(len(words), bool)
+        if head or SPACE_MEETS_SPACE.search(" " + " ".join(words) + " "):
+            odd = np.fromiter((w != w.strip() or not (w or head) for w in words), bool, len(words))
+        plain = [w for w, o in zip(words, odd.tolist(), strict=True) if not o]
+        size = np.zeros(len(words), np.int64)
+        if head:
+            got = [np.array(e.ids, np.uint32) for e in self.tok.encode_batch_fast(plain, add_special_tokens=False)]
+            size[~odd] = [len(g) for g in got]
+            return np.concatenate([np.empty(0, np.uint32), *got]), size, odd
         texts = [" " + " ".join(plain[i: i + 1000]) for i in range(0, len(plain), 1000)]
         got = [np.array(e.ids, np.uint32) for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
         flat = np.concatenate([np.empty(0, np.uint32), *got])
         begin = np.flatnonzero(self.space_led[flat])
         if len(begin) != len(plain):
             raise AssertionError("words and tokens do not line up")
-        size = np.zeros(len(words), np.int64)
         size[~odd] = np.diff(np.append(begin, len(flat)))
-        n = len(self.at)
-        self.at.update(zip(words, range(n, n + len(words)), strict=True))
-        self.flat = np.concatenate([self.flat, flat])
-        self.offsets = np.concatenate([self.offsets, self.offsets[-1] + np.cumsum(size)])
-        self.odd = np.concatenate([self.odd, odd])
+        return flat, size, odd
+
+    def _number(self, data: bytes, start: np.ndarray, end: np.ndarray, head: np.ndarray) -> np.ndarray:
+        """Every word's number; new words are learnt."""
+        first, second = self.hash(np.frombuffer(data, np.uint8), start, end, head)
+        word = self.table.find(first, second)
+        unknown = np.flatnonzero(word < 0)
+        if len(unknown):
+            _, one, back = np.unique(first[unknown] ^ second[unknown] * np.uint64(3), return_index=True, return_inverse=True)
+            new = unknown[one]
+            new_head = head[new].astype(bool)
+            numbers = np.empty(len(new), np.int64)
+            for kind in (False, True):
+                at = np.flatnonzero(new_head == kind)
+                if len(at):
+                    words = [data[a:b].decode("utf-8", "surrogatepass") for a, b in zip(start[new[at]].tolist(), end[new[at]].tolist(), strict=True)]
+                    flat, size, odd = self._tokens(words, kind)
+                    numbers[at] = len(self.odd) + np.arange(len(at))
+                    self.flat = np.concatenate([self.flat, flat])
+                    self.offsets = np.concatenate([self.offsets, self.offsets[-1] + np.cumsum(size)])
+                    self.odd = np.concatenate([self.odd, odd])
+            if (len(self.odd) + len(new)) > 0.7 * len(self.table.value):
+                self.table = self.table.grown(2 * (len(self.odd) + len(new)))
+            self.table.insert(first[new], second[new], numbers.astype(np.int32))
+            word[unknown] = numbers[back.reshape(-1)]
+        return word
 
     def encode(self, texts: list[str], end_id: int) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts, each followed by ``end_id``; lengths)."""
-        parts = [t.split(" ") for t in texts]
-        heads = [p.pop(0) for p in parts]
-        if len(self.at) > CACHE_LIMIT:
+        if not texts:
+            return np.empty(0, np.uint32), np.empty(0, np.int64)
+        if len(self.odd) > self.limit:
             self._clear()
-        counts = np.fromiter(map(len, parts), np.int64, len(parts))
-        words = list(chain.from_iterable(parts))
-        word = np.fromiter(map(self.at.get, words, repeat(-1)), np.int64, len(words))
-        unknown = np.flatnonzero(word < 0)
-        if len(unknown):
-            missing = [words[i] for i in unknown.tolist()]
-            self._learn(list(dict.fromkeys(missing)))
-            word[unknown] = np.fromiter(map(self.at.__getitem__, missing), np.int64, len(missing))
-        bounds = np.concatenate([[0], np.cumsum(counts)])
-        odd = np.concatenate([[0], np.cumsum(self.odd[word])])[bounds]
-        whole = np.diff(odd) > 0
-        whole |= np.fromiter((h != h.strip() for h in heads), bool, len(heads))
+        data = b"\xff".join([t.encode("utf-8", "surrogatepass") for t in texts]) + b"\xff"  # a byte that UTF-8 has not
+        buffer = np.frombuffer(data, np.uint8)
+        end = np.flatnonzero((buffer == 32) | (buffer == 255))
+        start = np.concatenate([[0], end[:-1] + 1])
+        last = buffer[end] == 255
+        head = np.concatenate([[True], last[:-1]])
+        if len(end) > self.limit // 2:  # more words than the cache is made for: half the texts at a time
+            half = len(texts) // 2
+            if half:
+                a, b = self.encode(texts[:half], end_id), self.encode(texts[half:], end_id)
+                return np.concatenate([a[0], b[0]]), np.concatenate([a[1], b[1]])
+        word = self._number(data, start, end, head.astype(np.int64))
+        doc_end = np.flatnonzero(last) + 1
+        bounds = np.concatenate([[0], doc_end])
+        whole = np.diff(np.concatenate([[0], np.cumsum(self.odd[word])])[bounds]) > 0
         size = self.offsets[word + 1] - self.offsets[word]
-        ends = np.cumsum(size)
-        source = np.repeat(self.offsets[word] - (ends - size), size) + np.arange(ends[-1] if len(ends) else 0)
-        ids = self.flat[source]
+        # one place after each document's last word takes the end id
+        room = size + last
+        ends = np.cumsum(room)
+        source = np.repeat(self.offsets[word] - (ends - room), room)
+        source += np.arange(len(source))
+        at_end = ends[doc_end - 1] - 1
+        source[at_end] = 0
+        ids = self.flat[source] if len(self.flat) else np.zeros(len(source), np.uint32)
+        ids[at_end] = end_id
         cut = np.concatenate([[0], ends])[bounds]
-        first = self.tok.encode_batch_fast([t if w else h for t, h, w in zip(texts, heads, whole, strict=True)], add_special_tokens=False)
-        pieces, lengths, end = [], np.empty(len(texts), np.int64), np.array([end_id], np.uint32)
-        for i, e in enumerate(first):
-            own = [np.array(e.ids, np.uint32)]
-            if not whole[i]:
-                own.append(ids[cut[i]: cut[i + 1]])
-            pieces += [*own, end]
-            lengths[i] = sum(map(len, own)) + 1
-        return np.concatenate(pieces) if pieces else np.empty(0, np.uint32), lengths
+        lengths = np.diff(cut)
+        if whole.any():
+            which = np.flatnonzero(whole)
+            got = self.tok.encode_batch_fast([texts[i] for i in which.tolist()], add_special_tokens=False)
+            pieces = np.split(ids, cut[1:-1])
+            for i, e in zip(which.tolist(), got, strict=True):
+                pieces[i] = np.array([*e.ids, end_id], np.uint32)
+            ids, lengths = np.concatenate(pieces), np.array([len(x) for x in pieces], np.int64)
+        return ids, lengths
 
 
 # --- distributed write and read ------------------------------------------------------------------
