@@ -820,6 +820,41 @@ def ev_asof_plan(spark, d):
     return R.as_of(u, plans).groupBy("groups").agg(F.count("*").alias("n"))
 
 
+@query(f"WITH u AS ({TOK_SQL}), t AS (SELECT sum(cnt)::BIGINT AS total FROM u GROUP BY element) SELECT count(*)::BIGINT AS elements, sum(total)::BIGINT AS mass, min(total) AS least, max(total) AS most, round(avg(total), 6) AS mean, round(stddev(total), 6) AS deviation, round(variance(total), 4) AS variance, median(total)::DOUBLE AS median, count(*) FILTER (total = 1)::BIGINT AS single FROM t")
+def total_statistics(spark, d):
+    return R.total_statistics(U.tokens(spark, d))
+
+
+@query("SELECT source, lang, count(*)::BIGINT AS documents FROM documents GROUP BY ROLLUP (source, lang)")
+def rollup_counts(spark, d):
+    return R.rollup_counts(U.load_table(spark, d, "documents"))
+
+
+@query("SELECT source, lang, count(*)::BIGINT AS documents FROM documents GROUP BY GROUPING SETS ((source), (lang))")
+def grouping_sets(spark, d):
+    return R.grouping_sets_counts(U.load_table(spark, d, "documents"))
+
+
+@query("SELECT lang, quality, count(*)::BIGINT AS documents FROM documents JOIN labels USING (doc_id) GROUP BY lang, quality")
+def labelled_documents(spark, d):
+    return R.labelled(U.load_table(spark, d, "documents"), U.load_table(spark, d, "labels"))
+
+
+@query("""SELECT event_type, count(*)::BIGINT AS n, round(sum(round(value * 100)::BIGINT) / 100, 2) AS value FROM events WHERE event_type IN ('click', 'view', 'purchase') AND value BETWEEN 10 AND 90 AND props LIKE '%"k"%' GROUP BY event_type""")
+def filtered_mass(spark, d):
+    return R.filtered_mass(U.load_table(spark, d, "events"))
+
+
+@query(f"WITH u AS ({TOK_SQL}), p AS (SELECT DISTINCT node, element FROM u WHERE node < 20) SELECT x.node AS a, y.node AS b, count(*)::BIGINT AS shared FROM p x JOIN p y ON x.element = y.element AND x.node < y.node GROUP BY ALL")
+def shared_tokens(spark, d):
+    return R.shared_tokens(U.tokens(spark, d))
+
+
+@query(pick(O.sketch_ctes(PLANT_SQL, SPEC), f"SELECT grp, {O.f2_sql(SPEC)} AS f2_hat FROM sk ORDER BY f2_hat DESC, grp LIMIT 5"))
+def top_groups(spark, d):
+    return R.top_groups(S.estimate_f2(S.sketch_total(U.planted(spark, d), SPEC), SPEC))
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The heavy part by the two-phase protocol, with its exact total and both size estimates."""
     u, t = plant(spark, sf_dir)

@@ -88,3 +88,46 @@ def unpivot_counters(sk: DataFrame, z: int) -> DataFrame:
     """Counters wide to long: (grp, at, value)."""
     wide = sk.select("grp", *[F.get("counters", F.lit(i)).alias(f"c{i}") for i in range(z)])
     return wide.unpivot("grp", [f"c{i}" for i in range(z)], "at", "value")
+
+
+def total_statistics(updates: DataFrame) -> DataFrame:
+    """One row: how the totals are spread."""
+    t = totals(updates)
+    return t.agg(
+        F.count("*").alias("elements"), F.sum("total").alias("mass"), F.min("total").alias("least"), F.max("total").alias("most"), F.round(F.avg("total"), 6).alias("mean"),
+        F.round(F.stddev("total"), 6).alias("deviation"), F.round(F.variance("total"), 4).alias("variance"), F.median("total").alias("median"), F.count_if(F.col("total") == 1).alias("single"),
+    )
+
+
+def rollup_counts(docs: DataFrame) -> DataFrame:
+    """(source, lang, documents) for each pair, each source and all."""
+    return docs.rollup("source", "lang").agg(F.count("*").alias("documents"))
+
+
+def grouping_sets_counts(docs: DataFrame) -> DataFrame:
+    """(source, lang, documents) for each source and each language, not for pairs."""
+    return docs.groupingSets([["source"], ["lang"]], "source", "lang").agg(F.count("*").alias("documents"))
+
+
+def labelled(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """(lang, quality, documents): documents joined with their labels; both grow, so the join shuffles ids only."""
+    return docs.select("doc_id", "lang").join(labels.select("doc_id", "quality"), "doc_id").groupBy("lang", "quality").agg(F.count("*").alias("documents"))
+
+
+def filtered_mass(events: DataFrame) -> DataFrame:
+    """(event_type, n, value) of events that pass a list, a range and a pattern."""
+    kept = events.where(F.col("event_type").isin("click", "view", "purchase") & F.col("value").between(10, 90) & F.col("props").like('%"k"%'))
+    return kept.groupBy("event_type").agg(F.count("*").alias("n"), F.round(F.sum(F.round(F.col("value") * 100).cast("long")) / 100, 2).alias("value"))
+
+
+def shared_tokens(updates: DataFrame, top: int = 20) -> DataFrame:
+    """(a, b, shared): pairs of the first ``top`` nodes and how many elements both hold (a self join on elements)."""
+    pairs = updates.where(F.col("node") < top).select("node", "element").distinct()
+    x, y = pairs.alias("x"), pairs.alias("y")
+    joined = x.join(y, (F.col("x.element") == F.col("y.element")) & (F.col("x.node") < F.col("y.node")))
+    return joined.groupBy(F.col("x.node").alias("a"), F.col("y.node").alias("b")).agg(F.count("*").alias("shared"))
+
+
+def top_groups(verdict: DataFrame, k: int = 5) -> DataFrame:
+    """The ``k`` groups with the largest estimates: a bounded sort in each task, then one of what is left."""
+    return verdict.select("grp", "f2_hat").orderBy(F.desc("f2_hat"), "grp").limit(k)

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -171,6 +173,35 @@ def adaptive_windows(updates: DataFrame, fine: SketchSpec, choices: list[int], k
     return S.estimate_f2(folded, fine).select("window_start", F.col("chosen").alias("groups"), "grp", "f2_hat", "mass")
 
 
+def stream_adaptive(updates: DataFrame, spec: SketchSpec, k: int, share: float, lam: float, length: str = "1 day", eps: float = 0.5, beta: float = 9.0) -> DataFrame:
+    """(window_start, groups, grp, f2_hat, mass) of a stream whose next windows are sized by the last ones.
+
+    Each micro-batch is planned with the mean mass of the ``k`` newest windows before it, so the number
+    of groups is a literal of its plan; the first batch uses the specification's. Batches should hold
+    whole windows. The history is what earlier batches wrote, read back.
+    """
+    spark = updates.sparkSession
+    path = shared_dir(spark, "adaptive")
+    factor = lam**2 * beta * (1 + eps) / (1 - eps)
+
+    def put(batch, number):
+        groups = spec.groups
+        if number:
+            seen = spark.read.parquet(*[f"{path}/rows/b={i}" for i in range(number)])
+            masses = seen.groupBy("window_start").agg(F.sum("mass").alias("m")).orderBy(F.desc("window_start")).limit(k)
+            now = batch.agg(F.sum("cnt").alias("m"), F.count_distinct(F.window("ts", length)).alias("w")).first()
+            mean = masses.agg(F.avg("m").alias("m")).first()["m"]
+            if mean and now["m"]:
+                groups = max(1, math.ceil(factor * mean / (share * now["m"] / now["w"])))
+        own = spec.with_groups(groups)
+        est = S.estimate_f2(windowed_sketch(batch, own, length), own).drop("counters", "updates")
+        est.withColumn("groups", F.lit(groups)).write.mode("overwrite").parquet(f"{path}/rows/b={number}")
+
+    q = updates.writeStream.foreachBatch(put).option("checkpointLocation", f"{path}/check").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.read.parquet(f"{path}/rows").select("window_start", "groups", "grp", "f2_hat", "mass")
+
+
 def event_stream(spark: SparkSession, sf_dir: str, files: int = 4) -> DataFrame:
     """The events table replayed in time order as a stream."""
     table = load_table(spark, sf_dir, "events")

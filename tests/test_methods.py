@@ -189,3 +189,12 @@ def test_interval_poll_and_tree_step(spark, timed):
     assert ST.stream_poll(a, timed, small).count() > 0
     tree = spark.createDataFrame([(0, 9), (1, 9), (2, 9)], "node long, parent long")
     assert {r["node"] for r in ST.stream_tree(S.sketch_nodes(timed, small), tree).collect()} == {9}
+
+
+def test_next_batches_are_sized_by_the_last_ones(spark, timed):
+    small = SketchSpec(groups=30, width=4, seed=1)
+    stream = ST.read_updates_stream(spark, ST.replay(timed, "ts", 4), timed.schema)
+    out = ST.stream_adaptive(stream, small, 2, 0.3, 1 / 3)
+    sizes = {r["groups"] for r in out.select("groups").distinct().collect()}
+    assert 30 in sizes and len(sizes) > 1
+    assert out.agg({"mass": "sum"}).first()[0] == 600
