@@ -19,8 +19,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import materialise
-from .licenses import bind
+from .common import bind, materialise
 
 MARGINS = ("source", "lang", "topic")
 ALPHA = 0.7
@@ -144,11 +143,10 @@ def mix(docs: DataFrame, targets=None, alpha: float = ALPHA, share: float = SHAR
 
 def select_documents(docs: DataFrame, targets=None, alpha: float = ALPHA, share: float = SHARE, salt: str = SALT) -> DataFrame:
     """The drawn rows of ``docs``, all its columns."""
-    chance = calibrated(measure(docs), targets, alpha, share)
-    chance = chance.select(*[F.col(m).alias(f"_{m}") for m in MARGINS], F.col("probability").alias("_p"))
-    on = (F.coalesce(docs["source"].cast("string"), F.lit("")) == F.col("_source")) & (F.coalesce(docs["lang"].cast("string"), F.lit("")) == F.col("_lang")) & (topic_of(docs["text"]) == F.col("_topic"))
-    out = docs.join(F.broadcast(chance), on, "left")
-    return out.where(uniform(docs["doc_id"], salt) < F.coalesce("_p", F.lit(1.0))).select(*[docs[c] for c in docs.columns])
+    chance = F.broadcast(calibrated(measure(docs), targets, alpha, share)).alias("c")
+    cell = {"source": F.coalesce(F.col("d.source").cast("string"), F.lit("")), "lang": F.coalesce(F.col("d.lang").cast("string"), F.lit("")), "topic": topic_of(F.col("d.text"))}
+    out = docs.alias("d").join(chance, [cell[m] == F.col(f"c.{m}") for m in MARGINS], "left")
+    return out.where(uniform(F.col("d.doc_id"), salt) < F.coalesce("c.probability", F.lit(1.0))).select("d.*")
 
 
 def oracle(alpha: float = ALPHA, share: float = SHARE, rounds: int = ROUNDS, salt: str = SALT) -> str:

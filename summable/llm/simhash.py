@@ -23,6 +23,8 @@ rows share their fingerprint; null ids take part, and are never a component's id
 from __future__ import annotations
 
 import hashlib
+import math
+import random
 from itertools import combinations
 
 import numpy as np
@@ -30,8 +32,9 @@ import pandas as pd
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
-from .common import connected_components, materialise
+from .common import connected_components, materialise, release
 
 SEED = 42
 DISTANCE = 2
@@ -39,6 +42,11 @@ BUCKET = 16
 BLOCK_MASKS = [0xFFFF << (16 * i) for i in range(4)]
 PIVOTS_PER_BLOCK = 16
 FILTER_PIVOTS = 24
+WIDE = 4  # words of a longer fingerprint, for similar texts
+SIMILARITY = 0.8
+TABLES = 48
+NEIGHBOURS = 3
+SLACK = 1.0
 
 
 def references(n: int, purpose: str) -> list[int]:
@@ -75,16 +83,31 @@ def fingerprint(hashes: np.ndarray) -> int:
     return int(np.packbits(bits, bitorder="little").view(np.uint64)[0])
 
 
-def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
-    """(doc_id, text_hash, fp) per row, fp as a signed long, over whole texts."""
+def wide_fingerprint(hashes: np.ndarray) -> list[int]:
+    """Four fingerprints from remixed hashes: 256 bits whose distance estimates the angle of two texts."""
+    out = []
+    for i in range(WIDE):
+        h = (hashes ^ np.uint64(references(WIDE, "remix")[i])) * np.uint64(0x9E3779B97F4A7C15)
+        out.append(signed(fingerprint((h ^ h >> np.uint64(32)) * np.uint64(0xD6E8FEB86659FD93))))
+    return out
+
+
+def fingerprints(docs: DataFrame, shingle: int = 3, wide_shingle: int | None = None) -> DataFrame:
+    """(doc_id, text_hash, fp[, w0, w1, w2, w3]) per row as signed longs, over whole texts."""
+    wide = [f"w{i}" for i in range(WIDE)] if wide_shingle else []
 
     def run(batches):
+        release()
         for batch in batches:
             fp = [signed(fingerprint(shingle_hashes(t, shingle))) if isinstance(t, str) else 0 for t in batch["text"]]
-            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "text_hash": batch["text_hash"], "fp": np.array(fp, np.int64)})
+            more = {}
+            if wide:
+                rows = np.array([wide_fingerprint(shingle_hashes(t, wide_shingle)) if isinstance(t, str) else [0] * WIDE for t in batch["text"]], np.int64).reshape(-1, WIDE)
+                more = {w: rows[:, i] for i, w in enumerate(wide)}
+            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "text_hash": batch["text_hash"], "fp": np.array(fp, np.int64), **more})
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("text_hash"))
-    return rows.mapInPandas(run, "doc_id long, text_hash long, fp long")
+    return rows.mapInPandas(run, ", ".join(["doc_id long, text_hash long, fp long", *[f"{w} long" for w in wide]]))
 
 
 def distance(fp: Column, pivot: int) -> Column:
@@ -126,29 +149,83 @@ def links(fps: DataFrame, bucket: int = BUCKET) -> DataFrame:
     return near.unionByName(spokes).distinct()
 
 
+def with_components(found: DataFrame, bucket: int = BUCKET) -> DataFrame:
+    """``found(doc_id, fp, ...)`` with ``component_id``, the smallest id reachable over links."""
+    classes = materialise(found.groupBy("fp").agg(F.min("doc_id").alias("first")), "simhash-classes")
+    group = connected_components(links(classes.select("fp"), bucket))
+    named = classes.join(group, classes["fp"] == group["node"], "left").select("fp", F.coalesce("component", "fp").alias("c"), "first")
+    smallest = named.groupBy("c").agg(F.min("first").alias("component_id"))
+    return found.join(named.join(smallest, "c").select("fp", "component_id"), "fp")
+
+
 def near_duplicates(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET) -> DataFrame:
     """Per row of ``docs(doc_id, text)``: doc_id, fingerprint (16 hex digits), component_id, fp, text_hash.
 
     ``component_id`` is the smallest id reachable over links, the document's own included.
     """
-    found = materialise(fingerprints(docs, shingle), "simhash")
-    classes = materialise(found.groupBy("fp").agg(F.min("doc_id").alias("first")), "simhash-classes")
-    group = connected_components(links(classes.select("fp"), bucket))
-    named = classes.join(group, classes["fp"] == group["node"], "left").select("fp", F.coalesce("component", "fp").alias("c"), "first")
-    smallest = named.groupBy("c").agg(F.min("first").alias("component_id"))
-    labels = named.join(smallest, "c").select("fp", "component_id")
-    out = found.join(labels, "fp")
+    out = with_components(materialise(fingerprints(docs, shingle), "simhash"), bucket)
     return out.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id", "fp", "text_hash")
 
 
-def representatives(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET) -> DataFrame:
-    """One row of ``docs``, all its columns, of each component: that of its smallest id.
+# --- similar texts: longer fingerprints ----------------------------------------------------------
+
 
-    Rows are told apart by id and text; of rows that repeat entirely one stays.
+def distance_for(similarity: float) -> int:
+    """Differing bits of 256 at which two sets of equal size have this Jaccard similarity on average,
+    and one standard deviation more, so that most pairs at the limit are found."""
+    angle = math.acos(2 * similarity / (1 + similarity)) / math.pi
+    return round(64 * WIDE * angle + math.sqrt(64 * WIDE * angle * (1 - angle)) * SLACK)
+
+
+def similar_links(rows: DataFrame, similarity: float = SIMILARITY, tables: int = TABLES) -> DataFrame:
+    """Edges (a, b) between rows (id, w0..w3), one row for each distinct fingerprint, that are similar.
+
+    A table's key is a fingerprint's bits under a random mask, that is its coordinates to the pivots of
+    these single bits. Masks have log2(rows) bits, so a key holds a few fingerprints at any size. Each
+    row meets the ``NEIGHBOURS`` before it in its key's order, which costs the same for a hot key; pairs
+    pass the coordinate filter, then the distance. A probabilistic index: recall is measured in tests.
+    """
+    n = max(2, rows.count())
+    bits = min(48, max(8, math.ceil(math.log2(n))))
+    keys = []
+    for t in range(tables):
+        places = random.Random(f"table{t}").sample(range(64 * WIDE), bits)
+        masks = [signed(sum(1 << (p % 64) for p in places if p // 64 == i)) for i in range(WIDE)]
+        keys.append(F.xxhash64(F.lit(t), *[F.col(f"w{i}").bitwiseAND(F.lit(m)) for i, m in enumerate(masks) if m]))
+    wide = [f"w{i}" for i in range(WIDE)]
+    dealt = rows.select("id", *wide, F.explode(F.array(*keys)).alias("key"))
+    order = W.partitionBy("key").orderBy(*wide)
+    limit = distance_for(similarity)
+    pairs = dealt.select("id", *wide, F.array(*[F.lag(F.struct("id", *wide), k).over(order) for k in range(1, NEIGHBOURS + 1)]).alias("before"))
+    met = pairs.select("id", *wide, F.explode("before").alias("o")).where("o IS NOT NULL")
+    pivots = [references(WIDE, f"wide{k}") for k in range(6)]
+
+    def to_pivot(of, pivot):
+        return sum((F.bit_count(of(f"w{i}").bitwiseXOR(F.lit(signed(p)))) for i, p in enumerate(pivot)), F.lit(0))
+
+    apart = F.greatest(*[F.abs(to_pivot(F.col, p) - to_pivot(lambda w: F.col(f"o.{w}"), p)) for p in pivots])
+    differ = sum((F.bit_count(F.col(w).bitwiseXOR(F.col(f"o.{w}"))) for w in wide), F.lit(0))
+    return met.where(apart <= limit).where(differ <= limit).select(F.col("id").alias("a"), F.col("o.id").alias("b")).distinct()
+
+
+def representatives(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET, similarity: float | None = SIMILARITY, wide_shingle: int = 5) -> DataFrame:
+    """One row of ``docs``, all its columns, of each group: that of its smallest id.
+
+    Groups are the components of the contract's links and, with ``similarity``, of texts whose
+    ``wide_shingle``-word shingles have an estimated Jaccard similarity of that or more. Everything is
+    decided on fingerprints; the texts are read once and shuffled once. Rows are told apart by id and
+    text; of rows that repeat entirely one stays.
     """
-    found = near_duplicates(docs, shingle, bucket)
+    found = with_components(materialise(fingerprints(docs, shingle, wide_shingle if similarity else None), "simhash"), bucket)
+    if similarity:
+        found = materialise(found, "simhash-rows")
+        wide = [f"w{i}" for i in range(WIDE)]
+        classes = materialise(found.where("component_id IS NOT NULL").groupBy(*wide).agg(F.min("component_id").alias("id")), "simhash-wide")
+        inside = found.join(classes, wide).where("component_id <> id").select(F.col("component_id").alias("a"), F.col("id").alias("b")).distinct()
+        group = connected_components(inside.unionByName(similar_links(classes, similarity)))
+        found = found.join(group, found["component_id"] == group["node"], "left").withColumn("component_id", F.coalesce("component", "component_id"))
     chosen = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("component_id").agg(F.min("text_hash").alias("_h"), F.count("*").alias("_n"))
     chosen = materialise(chosen.withColumnRenamed("component_id", "_id"), "simhash-chosen")
-    same = docs["doc_id"].cast("long").eqNullSafe(F.col("_id")) & (F.xxhash64(docs["text"]) == F.col("_h"))
-    kept = docs.join(chosen.select("_id", "_h"), same, "left_semi")
+    same = F.col("d.doc_id").cast("long").eqNullSafe(F.col("c._id")) & (F.xxhash64("d.text") == F.col("c._h"))
+    kept = docs.alias("d").join(chosen.select("_id", "_h").alias("c"), same, "left_semi")
     return kept.dropDuplicates(["doc_id"]) if chosen.where("_n > 1").limit(1).count() else kept

@@ -20,6 +20,7 @@ SF = "/root/testdata/sf0.001"
 BPE, PIECES = _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("piece_bpe_32k.model")
 ODD = [None, "", " ", "  two  spaces ", "\n\n x\n", "a b\n c  d", "tab\tand  nbsp  wide", "<|endoftext|> it's  don't", "ß É \U0001f600 漢字", "x" * 3000, "one two three"]
 DOC = "doc_id long, text string, lang string, source string, n_chars long, fp string, kept string"
+CLASHING = ("_id", "_h", "component_id", "key", "probability", "topic", "text_hash", "shard", "n_words", "score", "label", "anchor")
 
 
 @pytest.fixture(scope="module")
@@ -28,7 +29,9 @@ def odd(spark):
     rows = [(i, t, "en" if i % 2 else None, None if i % 3 else "s", None, "f", "k") for i, t in enumerate(ODD)]
     rows += [(3, ODD[3], None, None, 1, None, None), (3, "other text", "de", "s", 1, None, None), (None, "no id here", "en", "s", 1, None, None)]
     rows += [(50, "word " * 20_000, "en", "s", 1, None, None)]
-    return spark.createDataFrame(rows, DOC)
+    from pyspark.sql import functions as F
+
+    return spark.createDataFrame(rows, DOC).withColumns({c: F.lit(c) for c in CLASHING})
 
 
 @pytest.fixture(scope="module")
@@ -420,3 +423,24 @@ def test_op9_odd_rows_and_representatives(spark, odd):
     parts = {(r["component_id"]) for r in rows}
     assert kept.count() == len(parts)
     assert simhash.near_duplicates(odd.limit(0)).count() == 0
+
+
+def test_similar_texts_are_found_and_others_left(spark):
+    rng = random.Random(11)
+    vocab = [f"w{i}" for i in range(4000)]
+    rows, near = [], []
+    for i in range(300):
+        w = rng.choices(vocab, k=300)
+        rows.append((2 * i, " ".join(w)))
+        if i % 3 == 0:  # six changed words leave a Jaccard similarity of about 0.82
+            for at in rng.sample(range(300), 6):
+                w[at] = rng.choice(vocab)
+            rows.append((2 * i + 1, " ".join(w)))
+            near.append(2 * i + 1)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    sets = {d: set(simhash.shingle_hashes(t, 5).tolist()) for d, t in rows}
+    wanted = [d for d in near if len(sets[d] & sets[d - 1]) / len(sets[d] | sets[d - 1]) >= 0.8]
+    kept = {r["doc_id"] for r in simhash.representatives(df).collect()}
+    assert {d for d, _ in rows if d % 2 == 0} <= kept
+    assert len([d for d in wanted if d not in kept]) >= 0.9 * len(wanted) > 20
+    assert kept <= {r["doc_id"] for r in simhash.representatives(df, similarity=None).collect()}
