@@ -5,7 +5,8 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+import numpy as np
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -13,6 +14,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def bind(value: Column, body) -> Column:
+    """``body`` of a value that is computed once, however often ``body`` names it."""
+    return F.transform(F.array(value), body)[0]
+
+
 def shared_dir(spark: SparkSession, label: str) -> str:
     """A new folder below ``spark.checkpoint.dir``, which driver and executors share.
 
@@ -48,6 +54,45 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+class Hasher:
+    """Polynomial hashes modulo 2^64 of all slices of a buffer, from running sums and inverse powers."""
+
+    BASES = (0xD6E8FEB86659FD93, 0xA0761D6478BD642F)
+    SALT = np.uint64(0xE7037ED1A0B428DB)
+
+    def __init__(self):
+        self.power, self.inverse = [np.ones(1, np.uint64)] * 2, [np.ones(1, np.uint64)] * 2
+
+    def _grow(self, n: int) -> None:
+        for i, base in enumerate(self.BASES):
+            for held, x in ((self.power, base), (self.inverse, pow(base, -1, 1 << 64))):
+                steps = np.full(n, x, np.uint64)
+                steps[0] = 1
+                held[i] = np.multiply.accumulate(steps)
+
+    def __call__(self, buffer: np.ndarray, start: np.ndarray, end: np.ndarray, mark: np.ndarray) -> list[np.ndarray]:
+        """Both hashes of buffer[start:end] for arrays of places; ``mark`` (0 or 1) keeps two kinds apart."""
+        if len(buffer) + 1 > len(self.power[0]):
+            self._grow(2 * len(buffer) + 1)
+        symbols, out = buffer.astype(np.uint64) + np.uint64(1), []
+        extra = ((end - start) * 2 + mark).astype(np.uint64) * self.SALT
+        for power, inverse in zip(self.power, self.inverse, strict=True):
+            total = np.zeros(len(buffer) + 1, np.uint64)
+            np.cumsum(symbols * power[: len(buffer)], out=total[1:])
+            h = (total[end] - total[start]) * inverse[start] + extra
+            out.append((h ^ h >> np.uint64(31)) * np.uint64(0x9FB21C651E98DF25))
+        return out
+
+    def over(self, values: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """Hashes of values[start:end] for arrays of places, the values being hashes themselves."""
+        if len(values) + 1 > len(self.power[0]):
+            self._grow(2 * len(values) + 1)
+        total = np.zeros(len(values) + 1, np.uint64)
+        np.cumsum(values * self.power[1][: len(values)], out=total[1:])
+        h = (total[end] - total[start]) * self.inverse[1][start] + (end - start).astype(np.uint64) * self.SALT
+        return (h ^ h >> np.uint64(31)) * np.uint64(0x9FB21C651E98DF25)
+
+
 _held: dict = {}
 
 
@@ -59,11 +104,15 @@ def held(key, make):
     return _held[key]
 
 
+def release() -> None:
+    """Drop what the worker holds for another operator; workers outlive queries."""
+    _held.clear()
+
+
 def filter_rows(df: DataFrame, columns: list[str], keep) -> DataFrame:
     """Rows of ``df``, all its columns, for which ``keep(pandas frame of columns)`` has true."""
 
     def run(batches):
-        import numpy as np
         import pyarrow as pa
 
         for batch in batches:

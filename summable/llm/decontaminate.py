@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import filter_rows
+from .common import filter_rows, release
 
 ERROR_RATE = 0.05
 MIN_PIECE = 12
@@ -145,6 +145,7 @@ def leaks(docs: DataFrame, items: DataFrame, rate: float = ERROR_RATE, min_piece
         held = []
 
         def run(batches):
+            release()
             if not held:
                 held.append(Searcher(sent.value, rate, min_piece))
             for batch in batches:
@@ -167,6 +168,7 @@ def clean(docs: DataFrame, items: DataFrame, rate: float = ERROR_RATE, min_piece
 
         def keep(part):
             if not held:
+                release()
                 held.append(Searcher(sent.value, rate, min_piece))
             return [not held[0].search(t) for t in part["text"]]
 

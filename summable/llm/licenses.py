@@ -20,6 +20,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import bind
+
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: What splits words, as in the contract: everything ASCII but letters and digits.
 WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
@@ -122,11 +124,6 @@ def rules() -> list[Rule]:
 INTERVALS = "array<struct<b:int,e:int,p:int,l:string>>"
 
 
-def bind(value: Column, body) -> Column:
-    """``body`` of a value that is computed once, however often ``body`` names it."""
-    return F.transform(F.array(value), body)[0]
-
-
 def word_line(text: Column) -> Column:
     """`` w0 w1 ... `` of a text: one space before and after every word."""
     lowered = F.translate(F.coalesce(text, F.lit("")), UPPER, LOWER)

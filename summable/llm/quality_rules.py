@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from .common import filter_rows, held
 
-CACHE_LIMIT = 300_000  # words kept per worker; only speed depends on it
+CACHE_LIMIT = 200_000  # words kept per worker; only speed depends on it
 SYMBOLS = b"#*$%&|<>"
 SCHEMA = (
     "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, kept boolean,"

@@ -29,7 +29,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import filesystem, held, shared_dir, shuffle_partitions
+from .common import Hasher, bind, filesystem, held, shared_dir, shuffle_partitions
 
 MAGIC = b"PFORIDS1"
 BLOCK = 128
@@ -257,36 +257,6 @@ class WordTable:
         return out
 
 
-class Hasher:
-    """Polynomial hashes modulo 2^64 of all slices of a buffer, from running sums and inverse powers."""
-
-    BASES = (0xD6E8FEB86659FD93, 0xA0761D6478BD642F)
-    SALT = np.uint64(0xE7037ED1A0B428DB)
-
-    def __init__(self):
-        self.power, self.inverse = [np.ones(1, np.uint64)] * 2, [np.ones(1, np.uint64)] * 2
-
-    def _grow(self, n: int) -> None:
-        for i, base in enumerate(self.BASES):
-            for held, x in ((self.power, base), (self.inverse, pow(base, -1, 1 << 64))):
-                steps = np.full(n, x, np.uint64)
-                steps[0] = 1
-                held[i] = np.multiply.accumulate(steps)
-
-    def __call__(self, buffer: np.ndarray, start: np.ndarray, end: np.ndarray, mark: np.ndarray) -> list[np.ndarray]:
-        """Both hashes of buffer[start:end] for arrays of places; ``mark`` (0 or 1) keeps two kinds apart."""
-        if len(buffer) + 1 > len(self.power[0]):
-            self._grow(2 * len(buffer) + 1)
-        symbols, out = buffer.astype(np.uint64) + np.uint64(1), []
-        extra = ((end - start) * 2 + mark).astype(np.uint64) * self.SALT
-        for power, inverse in zip(self.power, self.inverse, strict=True):
-            total = np.zeros(len(buffer) + 1, np.uint64)
-            np.cumsum(symbols * power[: len(buffer)], out=total[1:])
-            h = (total[end] - total[start]) * inverse[start] + extra
-            out.append((h ^ h >> np.uint64(31)) * np.uint64(0x9FB21C651E98DF25))
-        return out
-
-
 class WordEncoder:
     """Whole-text ids from the tokenizers library, with repeated words encoded once.
 
@@ -416,16 +386,16 @@ def in_id_ranges(docs: DataFrame, shards: int) -> DataFrame:
     """
     cuts = docs.agg(F.percentile_approx("doc_id", [i / shards for i in range(1, shards)], 10_000).alias("c")).first()["c"] if shards > 1 else []
     cuts = sorted(set(cuts or []))
-    shard = F.lit(0)
-    if cuts:
-        literal = F.array(*[F.lit(c).cast("long") for c in cuts])
-        shard = F.coalesce(_rank(literal, len(cuts)), F.lit(0))
-    return docs.withColumn("shard", shard.cast("int")).repartitionById(max(1, len(cuts) + 1), F.col("shard")).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
+    shard = F.coalesce(_rank(cuts), F.lit(0)) if cuts else F.lit(0)
+    return docs.withColumn("shard", shard.cast("int")).repartitionById(len(cuts) + 1, F.col("shard")).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
 
 
-def _rank(cuts, n: int):
-    """Number of cut points below ``doc_id``: a step function over a sorted literal array."""
-    return F.aggregate(cuts, F.lit(0), lambda a, c: a + (c < F.col("doc_id")).cast("int"))
+def _rank(cuts: list[int]):
+    """Number of sorted cut points below ``doc_id``: first by strides of their number's root, then inside one."""
+    stride = max(1, int(len(cuts) ** 0.5))
+    below = lambda values: F.aggregate(values, F.lit(0), lambda n, c: n + (c < F.col("doc_id")).cast("int"))
+    listed = lambda values: F.array(*[F.lit(c).cast("long") for c in values]) if values else F.array().cast("array<long>")
+    return bind(below(listed(cuts[stride - 1:: stride])) * stride, lambda at: at + below(F.slice(listed(cuts), at + 1, stride)))
 
 
 def write_shards(docs: DataFrame, out: str, vocabulary: str, end_id: int = 0, shards: int | None = None) -> DataFrame:

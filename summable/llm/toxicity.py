@@ -25,7 +25,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import filesystem, materialise, shared_dir
+from .common import filesystem, materialise, release, shared_dir
 
 ORDER = 4
 BITS = 12
@@ -196,6 +196,7 @@ def evidences(docs: DataFrame, seen: str, backoff: str, order: int = ORDER) -> D
     held: list = []
 
     def run(batches):
+        release()
         if not held:
             held.extend(Lookup(*load_table(p)) for p in (seen, backoff))
         for batch in batches:
