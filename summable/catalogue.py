@@ -707,7 +707,6 @@ def ev_poll_interval(spark, d):
 @query()
 def ev_alarm_changes(spark, d):
     """Raised and cleared alarms of a replayed stream: state of one flag a group."""
-    spark.conf.set("spark.sql.session.timeZone", spark.conf.get("spark.sql.session.timeZone"))
     from .sources.storage import shared_dir
 
     days = ST.windowed_sketch(U.events(spark, d), SMALL, "1 day")

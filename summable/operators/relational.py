@@ -60,17 +60,27 @@ def day_changes(updates: DataFrame, k: int = 3) -> DataFrame:
     return mass_by_day(updates).select("day", "mass", F.lag("mass").over(w).alias("before"), F.lead("mass").over(w).alias("after"), F.sum("mass").over(w).alias("running"), F.round(F.avg("mass").over(w.rowsBetween(-k, -1)), 6).alias("expected"))
 
 
-def as_of(updates: DataFrame, plans: DataFrame) -> DataFrame:
-    """Each update with the newest plan (ts, groups) at or before its time: union and last value.
+def as_of(updates: DataFrame, plans: DataFrame, limit: int = 100_000) -> DataFrame:
+    """Each update with the groups of the newest plan (ts, groups) at or before its time.
 
-    The window is by element, so the plans are repeated for each element's range of one sort, never
-    joined row by row. Plans are few (one a period).
+    Plans are one a period. Their number is checked, then all are one row that is broadcast, so updates
+    are neither shuffled nor sorted.
     """
-    both = updates.select("ts", "element", "cnt", F.lit(None).cast("long").alias("groups"), F.lit(1).alias("kind")).unionByName(
-        plans.crossJoin(updates.select("element").distinct()).select("ts", "element", F.lit(None).cast("long").alias("cnt"), F.col("groups").cast("long").alias("groups"), F.lit(0).alias("kind"))
-    )
-    w = W.partitionBy("element").orderBy("ts", "kind").rowsBetween(W.unboundedPreceding, 0)
-    return both.select("ts", "element", "cnt", "kind", F.last("groups", ignorenulls=True).over(w).alias("groups")).where("kind = 1").drop("kind")
+    if (n := plans.count()) > limit:
+        raise ValueError(f"{n} plans; use as_of_by_key")
+    row = plans.agg(F.sort_array(F.collect_list(F.struct("ts", F.col("groups").cast("long").alias("groups")))).alias("plans"))
+    newest = F.array_max(F.filter("plans", lambda p: p["ts"] <= F.col("ts")))
+    return updates.crossJoin(F.broadcast(row)).select(*updates.columns, newest["groups"].alias("groups"))
+
+
+def as_of_by_key(updates: DataFrame, plans: DataFrame, key: str) -> DataFrame:
+    """The same with plans (key, ts, groups) of their own for every key: one sort of both, then the last value."""
+    rest = [c for c in updates.columns if c not in (key, "ts")]
+    left = updates.select(key, "ts", F.struct(*rest).alias("u"), F.lit(None).cast("long").alias("groups"), F.lit(1).alias("kind"))
+    right = plans.select(key, "ts", F.lit(None).cast(left.schema["u"].dataType).alias("u"), F.col("groups").cast("long").alias("groups"), F.lit(0).alias("kind"))
+    w = W.partitionBy(key).orderBy("ts", "kind").rowsBetween(W.unboundedPreceding, 0)
+    found = left.unionByName(right).select(key, "ts", "u", "kind", F.last("groups", ignorenulls=True).over(w).alias("groups"))
+    return found.where("kind = 1").select(key, "ts", "u.*", "groups")
 
 
 def cube_mass(docs: DataFrame) -> DataFrame:

@@ -43,6 +43,10 @@ def test_as_of_takes_the_newest_plan(spark):
     u = spark.createDataFrame([("2024-01-01 05:00:00", 1, 1), ("2024-01-02 05:00:00", 1, 1), ("2023-01-01 00:00:00", 2, 1)], "t string, element int, cnt long").select(F.col("t").cast("timestamp").alias("ts"), "element", "cnt")
     p = spark.createDataFrame([("2024-01-01 00:00:00", 10), ("2024-01-02 00:00:00", 20)], "t string, groups long").select(F.col("t").cast("timestamp").alias("ts"), "groups")
     assert [r["groups"] for r in R.as_of(u, p).orderBy("ts").collect()] == [None, 10, 20]
+    keyed = p.crossJoin(u.select("element").distinct())
+    assert [(r["element"], r["groups"]) for r in R.as_of_by_key(u, keyed, "element").orderBy("ts").collect()] == [(2, None), (1, 10), (1, 20)]
+    with pytest.raises(ValueError):
+        R.as_of(u, p, limit=1)
 
 
 def test_shared_folder_is_the_clusters(spark):
