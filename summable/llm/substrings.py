@@ -19,7 +19,7 @@ An anchor with more than ``HOT`` distinct segments (a passage shared by very man
 kept together: its segments are cut into single windows that are dealt by their own hash.
 
 Words are compared as they are. A hash collision of anchors costs time, not results; equal segments are
-recognised by 64 bits of XXH3 of their words and their length.
+recognised by a 64-bit hash of their words' 64-bit hashes and of their number.
 
 Defined cases: null and empty texts have no words and the hash of the empty string; texts shorter than
 a window keep all words; rows that repeat count as occurrences of one another. Rows are told apart by
@@ -33,11 +33,10 @@ import zlib
 
 import numpy as np
 import pandas as pd
-import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, shuffle_partitions
+from .common import Hasher, materialise, release, shuffle_partitions
 
 WINDOW = 35
 GRAM = 6
@@ -54,18 +53,6 @@ def words_of(text) -> list[bytes]:
 
 # --- segments ------------------------------------------------------------------------------------
 
-_hashes: dict[bytes, int] = {}
-
-
-def word_hashes(words: list[bytes]) -> np.ndarray:
-    if len(_hashes) > 600_000:
-        _hashes.clear()
-    new = set(words).difference(_hashes)
-    digest = xxhash.xxh3_64_intdigest
-    _hashes.update(zip(new, map(digest, new)))
-    return np.fromiter(map(_hashes.__getitem__, words), np.uint64, len(words))
-
-
 def sliding_min(values: np.ndarray, width: int) -> np.ndarray:
     """Minimum of every run of ``width`` values: two running minima over blocks."""
     n = len(values) - width + 1
@@ -76,53 +63,60 @@ def sliding_min(values: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(behind[:n], ahead[width - 1: width - 1 + n])
 
 
-def segments(words: list[bytes], window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(first window, windows, anchor, whether the anchor occurs twice inside) of the runs of windows with one anchor."""
-    if len(words) < window:
-        return (np.empty(0, np.int64),) * 3 + (np.empty(0, bool),)
-    h = word_hashes(words)
-    n = len(h) - gram + 1
-    run = h[:n].copy()
+def word_spans(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(bytes of all texts, places where each word starts and ends, its text's number)."""
+    buffer = np.frombuffer(b"\xff".join(texts) + b"\xff", np.uint8)  # a byte that UTF-8 has not
+    blank = (buffer == 32) | (buffer == 255) | ((buffer >= 9) & (buffer <= 13))
+    edge = np.diff(np.concatenate([[True], blank]).astype(np.int8))
+    start, end = np.flatnonzero(edge == -1), np.flatnonzero(edge == 1)
+    return buffer, start, end, np.searchsorted(np.flatnonzero(buffer == 255), start)
+
+
+def segments(texts: list[bytes], hasher: Hasher, window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, ...]:
+    """Runs of windows with one anchor in each of the texts, all computed over arrays.
+
+    Returns text number, first window (a word's place in its text), windows, anchor, whether the anchor
+    occurs twice inside, and a hash of the words.
+    """
+    buffer, start, end, owner = word_spans(texts)
+    if len(start) < window:
+        return (np.empty(0, np.int64),) * 4 + (np.empty(0, bool), np.empty(0, np.int64))
+    h = hasher(buffer, start, end, np.zeros(len(start), np.int64))[0]
+    run = h[: len(h) - gram + 1].copy()
     for i in range(1, gram):
-        run = (run ^ (run >> np.uint64(29))) * _MIX + h[i: i + n]
+        run = (run ^ (run >> np.uint64(29))) * _MIX + h[i: i + len(run)]
     run = (run ^ (run >> np.uint64(32))) * _MIX
     low = sliding_min(run, window - gram + 1)
-    first = np.flatnonzero(np.concatenate([[True], low[1:] != low[:-1]]))
-    n = np.diff(np.append(first, len(low)))
+    inside = owner[: len(low)] == owner[window - 1:]  # windows of one text
+    fresh = np.concatenate([[True], (low[1:] != low[:-1]) | (owner[1: len(low)] != owner[: len(low) - 1]) | ~inside[:-1]]) & inside
+    first = np.flatnonzero(fresh)
+    if not len(first):
+        return (np.empty(0, np.int64),) * 4 + (np.empty(0, bool), np.empty(0, np.int64))
+    n = np.bincount(np.cumsum(fresh)[inside] - 1, minlength=len(first))
     size = n + window - gram  # anchors' places in a segment
     offset = np.cumsum(size) - size
     place = np.repeat(first - offset, size) + np.arange(int(size.sum()))
     twice = np.add.reduceat(run[place] == np.repeat(low[first], size), offset) > 1
-    return first, n, low[first].view(np.int64), twice
+    stop = first + n + window - 1
+    segment = hasher.over(h, first, stop)
+    base = np.searchsorted(owner, np.arange(len(texts)))
+    return owner[first], first - base[owner[first]], n, low[first].view(np.int64), twice, segment.view(np.int64)
 
 
 def find_segments(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
     """Rows (doc_id, text_hash, start, n, anchor, twice, segment) of all segments, ``segment`` a hash of its words."""
 
     def run(batches):
-        digest = xxhash.xxh3_64_intdigest
+        release()
+        hasher = Hasher()
         for batch in batches:
-            for at in range(0, len(batch), 1000):
-                part = batch.iloc[at: at + 1000]
-                found, segment, sizes = [], [], []
-                for text in part["text"]:
-                    words = words_of(text)
-                    first, n, anchor, twice = segments(words, window, gram)
-                    sizes.append(len(first))
-                    if len(first):
-                        ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1)
-                        line = b" ".join(words)
-                        begin = np.concatenate([[0], ends])[first].tolist()
-                        stop = (ends[first + n + window - 2] - 1).tolist()
-                        segment += [digest(line[a:b]) for a, b in zip(begin, stop, strict=True)]
-                        found.append((first, n, anchor, twice))
-                if found:
-                    first, n, anchor, twice = (np.concatenate(x) for x in zip(*found, strict=True))
-                    owner = np.repeat(np.arange(len(part)), sizes)
-                    yield pd.DataFrame({
-                        "doc_id": part["doc_id"].astype("Int64").array[owner], "text_hash": part["text_hash"].to_numpy()[owner], "start": first.astype(np.int32),
-                        "n": n.astype(np.int32), "anchor": anchor, "twice": twice, "segment": np.array(segment, np.uint64).view(np.int64),
-                    })
+            for at in range(0, len(batch), 500):
+                part = batch.iloc[at: at + 500]
+                owner, first, n, anchor, twice, segment = segments([t.encode("utf-8", "surrogatepass") if isinstance(t, str) else b"" for t in part["text"]], hasher, window, gram)
+                yield pd.DataFrame({
+                    "doc_id": part["doc_id"].astype("Int64").array[owner], "text_hash": part["text_hash"].to_numpy()[owner], "start": first.astype(np.int32),
+                    "n": n.astype(np.int32), "anchor": anchor, "twice": twice, "segment": segment,
+                })
 
     return docs.mapInPandas(run, "doc_id long, text_hash long, start int, n int, anchor long, twice boolean, segment long")
 
@@ -252,10 +246,10 @@ def search_shards(pieces: DataFrame, window: int = WINDOW) -> DataFrame:
     """(segment, found) over ``pieces(shard, segment, shift, words, times)``: repeated windows by shard."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        split = [bytes(w).split() for w in pdf["words"]]
-        number = {w: i + 1 for i, w in enumerate({w for words in split for w in words})}
-        texts = [np.fromiter(map(number.__getitem__, words), np.int64, len(words)) for words in split]
-        found = repeated(texts, pdf["times"].to_numpy(np.int64), len(number) + 1, window)
+        buffer, start, end, owner = word_spans([bytes(w) for w in pdf["words"]])
+        number = np.unique(Hasher()(buffer, start, end, np.zeros(len(start), np.int64))[0], return_inverse=True)[1].reshape(-1) + 1
+        texts = np.split(number, np.cumsum(np.bincount(owner, minlength=len(pdf)))[:-1])
+        found = repeated(texts, pdf["times"].to_numpy(np.int64), int(number.max()) + 1, window)
         keep = [i for i, at in enumerate(found) if len(at)]
         shift = pdf["shift"].to_numpy()
         return pd.DataFrame({"segment": pdf["segment"].to_numpy()[keep], "found": [intervals(found[i] + shift[i]) for i in keep]})
