@@ -150,12 +150,13 @@ def links(fps: DataFrame, bucket: int = BUCKET) -> DataFrame:
 
 
 def with_components(found: DataFrame, bucket: int = BUCKET) -> DataFrame:
-    """``found(doc_id, fp, ...)`` with ``component_id``, the smallest id reachable over links."""
+    """``found(doc_id, fp, ...)`` with ``c``, the component's smallest fingerprint, and ``component_id``, the
+    smallest id reachable over links."""
     classes = materialise(found.groupBy("fp").agg(F.min("doc_id").alias("first")), "simhash-classes")
     group = connected_components(links(classes.select("fp"), bucket))
     named = classes.join(group, classes["fp"] == group["node"], "left").select("fp", F.coalesce("component", "fp").alias("c"), "first")
     smallest = named.groupBy("c").agg(F.min("first").alias("component_id"))
-    return found.join(named.join(smallest, "c").select("fp", "component_id"), "fp")
+    return found.join(named.join(smallest, "c").select("fp", "c", "component_id"), "fp")
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET) -> DataFrame:
@@ -209,7 +210,8 @@ def similar_links(rows: DataFrame, similarity: float = SIMILARITY, tables: int =
 
 
 def representatives(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET, similarity: float | None = SIMILARITY, wide_shingle: int = 5) -> DataFrame:
-    """One row of ``docs``, all its columns, of each group: that of its smallest id.
+    """One row of ``docs``, all its columns, of each group: that of its smallest id (null after all
+    others), of equal ids that of the smallest hash of its text.
 
     Groups are the components of the contract's links and, with ``similarity``, of texts whose
     ``wide_shingle``-word shingles have an estimated Jaccard similarity of that or more. Everything is
@@ -220,12 +222,13 @@ def representatives(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET, sim
     if similarity:
         found = materialise(found, "simhash-rows")
         wide = [f"w{i}" for i in range(WIDE)]
-        classes = materialise(found.where("component_id IS NOT NULL").groupBy(*wide).agg(F.min("component_id").alias("id")), "simhash-wide")
-        inside = found.join(classes, wide).where("component_id <> id").select(F.col("component_id").alias("a"), F.col("id").alias("b")).distinct()
+        classes = materialise(found.groupBy(*wide).agg(F.min("c").alias("id")), "simhash-wide")
+        inside = found.join(classes, wide).where("c <> id").select(F.col("c").alias("a"), F.col("id").alias("b")).distinct()
         group = connected_components(inside.unionByName(similar_links(classes, similarity)))
-        found = found.join(group, found["component_id"] == group["node"], "left").withColumn("component_id", F.coalesce("component", "component_id"))
-    chosen = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("component_id").agg(F.min("text_hash").alias("_h"), F.count("*").alias("_n"))
-    chosen = materialise(chosen.withColumnRenamed("component_id", "_id"), "simhash-chosen")
-    same = F.col("d.doc_id").cast("long").eqNullSafe(F.col("c._id")) & (F.xxhash64("d.text") == F.col("c._h"))
+        found = found.join(group, found["c"] == group["node"], "left").withColumn("c", F.coalesce("component", "c"))
+    rows = found.groupBy("c", "doc_id", "text_hash").agg(F.count("*").alias("n"))
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_hash", "n")).alias("first")
+    chosen = materialise(rows.groupBy("c").agg(first).select(F.col("first.doc_id").alias("_id"), F.col("first.text_hash").alias("_h"), F.col("first.n").alias("_n")), "simhash-chosen")
+    same = F.col("d.doc_id").cast("long").eqNullSafe(F.col("c._id")) & F.xxhash64("d.text").eqNullSafe(F.col("c._h"))
     kept = docs.alias("d").join(chosen.select("_id", "_h").alias("c"), same, "left_semi")
-    return kept.dropDuplicates(["doc_id"]) if chosen.where("_n > 1").limit(1).count() else kept
+    return kept.dropDuplicates(["doc_id", "text"]) if chosen.where("_n > 1").limit(1).count() else kept

@@ -425,6 +425,16 @@ def test_op9_odd_rows_and_representatives(spark, odd):
     assert simhash.near_duplicates(odd.limit(0)).count() == 0
 
 
+def test_representatives_of_rows_without_ids_or_with_equal_ids(spark):
+    texts = [" ".join(random.Random(i).choices([f"v{j}" for j in range(999)], k=40)) for i in range(6)]
+    rows = [(None, texts[0]), (None, texts[1]), (None, texts[1]), (7, texts[2]), (7, texts[3]), (None, texts[3]), (9, texts[4]), (8, texts[4])]
+    df = spark.createDataFrame(rows, "doc_id int, text string")
+    want = {(None, texts[0]), (None, texts[1]), (7, texts[2]), (7, texts[3]), (8, texts[4])}
+    for similarity in (None, 0.8):
+        kept = [tuple(r) for r in simhash.representatives(df, similarity=similarity).collect()]
+        assert len(kept) == len(want) and set(kept) == want
+
+
 def test_similar_texts_are_found_and_others_left(spark):
     rng = random.Random(11)
     vocab = [f"w{i}" for i in range(4000)]
