@@ -23,18 +23,18 @@ rows share their fingerprint; null ids take part, and are never a component's id
 from __future__ import annotations
 
 import hashlib
-import math
-import random
+from fractions import Fraction
 from itertools import combinations
 
 import numpy as np
 import pandas as pd
+import pyarrow.dataset as ds
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import connected_components, materialise, release
+from .common import connected_components, filesystem, materialise, release, shared_dir
 
 SEED = 42
 DISTANCE = 2
@@ -42,11 +42,9 @@ BUCKET = 16
 BLOCK_MASKS = [0xFFFF << (16 * i) for i in range(4)]
 PIVOTS_PER_BLOCK = 16
 FILTER_PIVOTS = 24
-WIDE = 4  # words of a longer fingerprint, for similar texts
 SIMILARITY = 0.8
-TABLES = 48
-NEIGHBOURS = 3
-SLACK = 1.0
+FREQUENT = 1_000_000  # shingles that are put last
+CROWD = 32
 
 
 def references(n: int, purpose: str) -> list[int]:
@@ -83,31 +81,28 @@ def fingerprint(hashes: np.ndarray) -> int:
     return int(np.packbits(bits, bitorder="little").view(np.uint64)[0])
 
 
-def wide_fingerprint(hashes: np.ndarray) -> list[int]:
-    """Four fingerprints from remixed hashes: 256 bits whose distance estimates the angle of two texts."""
-    out = []
-    for i in range(WIDE):
-        h = (hashes ^ np.uint64(references(WIDE, "remix")[i])) * np.uint64(0x9E3779B97F4A7C15)
-        out.append(signed(fingerprint((h ^ h >> np.uint64(32)) * np.uint64(0xD6E8FEB86659FD93))))
-    return out
+def fingerprints(docs: DataFrame, shingle: int = 3, set_shingle: int | None = None) -> DataFrame:
+    """(doc_id, text_hash, fp[, u, s]) per row as signed longs, over whole texts.
 
-
-def fingerprints(docs: DataFrame, shingle: int = 3, wide_shingle: int | None = None) -> DataFrame:
-    """(doc_id, text_hash, fp[, w0, w1, w2, w3]) per row as signed longs, over whole texts."""
-    wide = [f"w{i}" for i in range(WIDE)] if wide_shingle else []
+    ``s`` has the distinct hashes of ``set_shingle`` words in rising order, ``u`` names this set; both are
+    null without words.
+    """
 
     def run(batches):
         release()
         for batch in batches:
-            fp = [signed(fingerprint(shingle_hashes(t, shingle))) if isinstance(t, str) else 0 for t in batch["text"]]
-            more = {}
-            if wide:
-                rows = np.array([wide_fingerprint(shingle_hashes(t, wide_shingle)) if isinstance(t, str) else [0] * WIDE for t in batch["text"]], np.int64).reshape(-1, WIDE)
-                more = {w: rows[:, i] for i, w in enumerate(wide)}
-            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64"), "text_hash": batch["text_hash"], "fp": np.array(fp, np.int64), **more})
+            for at in range(0, len(batch), 1024):
+                part = batch.iloc[at: at + 1024]
+                fp = [signed(fingerprint(shingle_hashes(t, shingle))) if isinstance(t, str) else 0 for t in part["text"]]
+                out = {"doc_id": part["doc_id"].astype("Int64"), "text_hash": part["text_hash"], "fp": np.array(fp, np.int64)}
+                if set_shingle:
+                    sets = [np.unique(shingle_hashes(t, set_shingle).view(np.int64)) if isinstance(t, str) else () for t in part["text"]]
+                    out["u"] = pd.array([signed(xxhash.xxh64_intdigest(x.tobytes(), SEED)) if len(x) else None for x in sets], "Int64")
+                    out["s"] = pd.Series([x if len(x) else None for x in sets], part.index, object)
+                yield pd.DataFrame(out, index=part.index)
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("text_hash"))
-    return rows.mapInPandas(run, ", ".join(["doc_id long, text_hash long, fp long", *[f"{w} long" for w in wide]]))
+    return rows.mapInPandas(run, "doc_id long, text_hash long, fp long" + (", u long, s array<long>" if set_shingle else ""))
 
 
 def distance(fp: Column, pivot: int) -> Column:
@@ -168,63 +163,145 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET) ->
     return out.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id", "fp", "text_hash")
 
 
-# --- similar texts: longer fingerprints ----------------------------------------------------------
+# --- similar texts: sets of shingles -------------------------------------------------------------
+#
+# Every set is put into one order shared by all, frequent shingles last. Two sets whose Jaccard similarity
+# is t or more share a shingle among the first n - ceil(t n) + 1 of each, so pairs that meet on one of
+# these are all that can count. The order decides the cost only, never which pairs are found.
 
 
-def distance_for(similarity: float) -> int:
-    """Differing bits of 256 at which two sets of equal size have this Jaccard similarity on average,
-    and one standard deviation more, so that most pairs at the limit are found."""
-    angle = math.acos(2 * similarity / (1 + similarity)) / math.pi
-    return round(64 * WIDE * angle + math.sqrt(64 * WIDE * angle * (1 - angle)) * SLACK)
+def frequent_shingles(sets: DataFrame, chunk: int = 4096, share: int = 2000, most: int = FREQUENT) -> str:
+    """Path of the table (t, n) of frequent shingles: those on at least 3 and one in ``share`` of some
+    ``chunk`` sets of a task, up to ``most`` of them."""
 
+    def run(batches):
+        release()
+        parts, held, seen = [], 0, set()
 
-def similar_links(rows: DataFrame, similarity: float = SIMILARITY, tables: int = TABLES) -> DataFrame:
-    """Edges (a, b) between rows (id, w0..w3), one row for each distinct fingerprint, that are similar.
+        def counted():
+            t, n = np.unique(np.concatenate(parts), return_counts=True)
+            often = n >= max(3, held / share)
+            return pd.DataFrame({"t": t[often], "n": n[often]})
 
-    A table's key is a fingerprint's bits under a random mask, that is its coordinates to the pivots of
-    these single bits. Masks have log2(rows) bits, so a key holds a few fingerprints at any size. Each
-    row meets the ``NEIGHBOURS`` before it in its key's order, which costs the same for a hot key; pairs
-    pass the coordinate filter, then the distance. A probabilistic index: recall is measured in tests.
+        for batch in batches:
+            for u, s in zip(batch["u"], batch["s"], strict=True):
+                if u not in seen:
+                    seen.add(u)
+                    parts.append(s)
+                    held += 1
+                if held == chunk:
+                    yield counted()
+                    parts, held, seen = [], 0, set()
+        if held:
+            yield counted()
+
+    found = sets.mapInPandas(run, "t long, n long").groupBy("t").agg(F.sum("n").alias("n"))
+    path = shared_dir(sets.sparkSession, "simhash-frequent")
+    found.orderBy(F.desc("n"), "t").limit(most).write.parquet(path)
+    return path
+
+
+def prefixes(sets: DataFrame, frequent: str, similarity: Fraction) -> DataFrame:
+    """(t, u, n, i, q): the first shingles of every set, its size, the place, and its number of rare ones."""
+    above, below = similarity.numerator, similarity.denominator
+
+    def run(batches):
+        release()
+        fs, place = filesystem(frequent)
+        table = ds.dataset(place, filesystem=fs, format="parquet").to_table(["t", "n"])
+        order = np.argsort(table["t"].to_numpy())
+        often, counts = np.append(table["t"].to_numpy()[order], np.iinfo(np.int64).max), np.append(table["n"].to_numpy()[order], 0)
+        last = set()
+        for batch in batches:
+            out = []
+            for u, s in zip(batch["u"], batch["s"], strict=True):
+                if u in last:
+                    continue
+                last.add(u)
+                at = np.minimum(np.searchsorted(often, s), len(often) - 1)
+                rank = np.where(often[at] == s, counts[at], 0)
+                n = len(s)
+                first = np.lexsort((s, rank))[: n + above * n // -below + 1]
+                out.append((s[first], np.full(len(first), u), np.full(len(first), n), np.arange(len(first)), np.full(len(first), (rank == 0).sum())))
+            if len(last) > 100_000:
+                last.clear()
+            if out:
+                yield pd.DataFrame(dict(zip("tuniq", map(np.concatenate, zip(*out, strict=True)), strict=True)))
+
+    return sets.mapInPandas(run, "t long, u long, n int, i int, q int")
+
+
+def promising(x: str, y: str, similarity: Fraction) -> Column:
+    """Sizes, and what is left of both sets from the places of the shared shingle on, allow the similarity."""
+    above, below = similarity.numerator, similarity.denominator
+    nx, ny = F.col(f"{x}.n"), F.col(f"{y}.n")
+    sizes = (nx * below >= ny * above) & (ny * below >= nx * above)
+    return sizes & (F.least(nx - F.col(f"{x}.i"), ny - F.col(f"{y}.i")) * (above + below) >= (nx + ny) * above)
+
+
+def verified(pairs: DataFrame, sets: DataFrame, similarity: Fraction) -> DataFrame:
+    """Those of ``pairs(a, b)`` whose sets have this Jaccard similarity or more, counted on all their shingles."""
+    pairs = materialise(pairs.distinct(), "simhash-pairs")
+    wanted = pairs.select(F.explode(F.array("a", "b")).alias("u")).distinct()
+    held = sets.join(wanted, "u").groupBy("u").agg(F.first("s").alias("s"))  # both joins reuse its exchange
+    both = pairs.join(held.select(F.col("u").alias("a"), F.col("s").alias("sa")), "a").join(held.select(F.col("u").alias("b"), F.col("s").alias("sb")), "b")
+    shared = F.size(F.array_intersect("sa", "sb"))
+    enough = shared * (similarity.numerator + similarity.denominator) >= (F.size("sa") + F.size("sb")) * similarity.numerator
+    return materialise(both.where(enough).select("a", "b"), "simhash-similar")
+
+
+def similar_links(rows: DataFrame, sets: DataFrame, similarity: float = SIMILARITY, crowd: int = CROWD) -> DataFrame:
+    """Edges (a, b) that keep all connections of the sets ``sets(u, s)`` with a Jaccard similarity of
+    ``similarity`` or more; ``rows(u, c)`` names the group c that a set is in already.
+
+    Shingles that at most ``crowd`` sets meet on give all their pairs. Of the others, all sets are first
+    compared with the one that has the fewest rare shingles; where they then still are in several groups,
+    the pairs of different groups are compared too, dealt by salt. No pair is left out.
     """
-    n = max(2, rows.count())
-    bits = min(48, max(8, math.ceil(math.log2(n))))
-    keys = []
-    for t in range(tables):
-        places = random.Random(f"table{t}").sample(range(64 * WIDE), bits)
-        masks = [signed(sum(1 << (p % 64) for p in places if p // 64 == i)) for i in range(WIDE)]
-        keys.append(F.xxhash64(F.lit(t), *[F.col(f"w{i}").bitwiseAND(F.lit(m)) for i, m in enumerate(masks) if m]))
-    wide = [f"w{i}" for i in range(WIDE)]
-    dealt = rows.select("id", *wide, F.explode(F.array(*keys)).alias("key"))
-    order = W.partitionBy("key").orderBy(*wide)
-    limit = distance_for(similarity)
-    pairs = dealt.select("id", *wide, F.array(*[F.lag(F.struct("id", *wide), k).over(order) for k in range(1, NEIGHBOURS + 1)]).alias("before"))
-    met = pairs.select("id", *wide, F.explode("before").alias("o")).where("o IS NOT NULL")
-    pivots = [references(WIDE, f"wide{k}") for k in range(6)]
-
-    def to_pivot(of, pivot):
-        return sum((F.bit_count(of(f"w{i}").bitwiseXOR(F.lit(signed(p)))) for i, p in enumerate(pivot)), F.lit(0))
-
-    apart = F.greatest(*[F.abs(to_pivot(F.col, p) - to_pivot(lambda w: F.col(f"o.{w}"), p)) for p in pivots])
-    differ = sum((F.bit_count(F.col(w).bitwiseXOR(F.col(f"o.{w}"))) for w in wide), F.lit(0))
-    return met.where(apart <= limit).where(differ <= limit).select(F.col("id").alias("a"), F.col("o.id").alias("b")).distinct()
-
-
-def representatives(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET, similarity: float | None = SIMILARITY, wide_shingle: int = 5) -> DataFrame:
+    t = Fraction(str(similarity))
+    met = prefixes(sets, frequent_shingles(sets), t)
+    several = F.count("*").over(W.partitionBy("t"))
+    shared = met.withColumn("k", several).where("k > 1").drop("k").dropDuplicates(["t", "u"])
+    shared = materialise(shared.withColumn("k", several).where("k > 1").join(rows, "u"), "simhash-shared")
+    few, many = shared.where(F.col("k") <= crowd), shared.where(F.col("k") > crowd)
+    apart = (F.col("x.t") == F.col("y.t")) & (F.col("x.c") != F.col("y.c"))
+    pair = F.least("x.u", "y.u").alias("a"), F.greatest("x.u", "y.u").alias("b")
+    near = few.alias("x").join(few.alias("y"), apart & (F.col("x.u") < F.col("y.u")) & promising("x", "y", t)).select(*pair)
+    hub = many.groupBy("t").agg(F.min(F.struct("q", "u", "n", "i", "c")).alias("h")).select("t", "h.*")
+    star = many.alias("x").join(hub.alias("y"), apart & promising("x", "y", t)).select(*pair)
+    edges = verified(near.unionByName(star), sets, t)
+    named = edges.join(rows.select(F.col("u").alias("a"), F.col("c").alias("ca")), "a").join(rows.select(F.col("u").alias("b"), F.col("c").alias("cb")), "b")
+    edges = materialise(named.select(F.col("ca").alias("a"), F.col("cb").alias("b")), "simhash-edges")
+    group = connected_components(edges)
+    left = many.join(group, many["c"] == group["node"], "left").withColumn("g", F.coalesce("component", "c")).drop("node", "component")
+    split = left.groupBy("t").agg(F.min("g").alias("low"), F.max("g").alias("high")).where("low <> high").select("t")
+    left = materialise(left.join(split, "t"), "simhash-crowds")
+    salts = F.ceil(F.col("k") / crowd).cast("int")
+    dealt = left.withColumn("salt", F.pmod(F.xxhash64("u"), salts).cast("int"))
+    copied = left.withColumn("salt", F.explode(F.sequence(F.lit(0), salts - 1)))
+    other = (F.col("x.t") == F.col("y.t")) & (F.col("x.salt") == F.col("y.salt")) & (F.col("x.u") < F.col("y.u")) & (F.col("x.g") != F.col("y.g"))
+    rest = verified(dealt.alias("x").join(copied.alias("y"), other & promising("x", "y", t)).select(*pair), sets, t)
+    rest = rest.join(rows.select(F.col("u").alias("a"), F.col("c").alias("ca")), "a").join(rows.select(F.col("u").alias("b"), F.col("c").alias("cb")), "b")
+    return edges.unionByName(rest.select(F.col("ca").alias("a"), F.col("cb").alias("b")))
+
+
+def representatives(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET, similarity: float | None = SIMILARITY, set_shingle: int = 5) -> DataFrame:
     """One row of ``docs``, all its columns, of each group: that of its smallest id (null after all
     others), of equal ids that of the smallest hash of its text.
 
-    Groups are the components of the contract's links and, with ``similarity``, of texts whose
-    ``wide_shingle``-word shingles have an estimated Jaccard similarity of that or more. Everything is
-    decided on fingerprints; the texts are read once and shuffled once. Rows are told apart by id and
-    text; of rows that repeat entirely one stays.
+    Groups are the components of the contract's links and, with ``similarity``, of texts whose sets of
+    ``set_shingle``-word shingles have a Jaccard similarity of that or more: all such pairs, and no others.
+    The texts are read once and shuffled once. Rows are told apart by id and text; of rows that repeat
+    entirely one stays.
     """
-    found = with_components(materialise(fingerprints(docs, shingle, wide_shingle if similarity else None), "simhash"), bucket)
+    read = materialise(fingerprints(docs, shingle, set_shingle if similarity else None), "simhash")
+    found = with_components(read.drop("s"), bucket)
     if similarity:
         found = materialise(found, "simhash-rows")
-        wide = [f"w{i}" for i in range(WIDE)]
-        classes = materialise(found.groupBy(*wide).agg(F.min("c").alias("id")), "simhash-wide")
-        inside = found.join(classes, wide).where("c <> id").select(F.col("c").alias("a"), F.col("id").alias("b")).distinct()
-        group = connected_components(inside.unionByName(similar_links(classes, similarity)))
+        classes = materialise(found.where("u IS NOT NULL").groupBy("u").agg(F.min("c").alias("c")), "simhash-sets")
+        inside = found.join(classes.withColumnRenamed("c", "first"), "u").where("c <> first").select(F.col("c").alias("a"), F.col("first").alias("b")).distinct()
+        sets = read.where("u IS NOT NULL").select("u", "s")
+        group = connected_components(inside.unionByName(similar_links(classes, sets, similarity)))
         found = found.join(group, found["c"] == group["node"], "left").withColumn("c", F.coalesce("component", "c"))
     rows = found.groupBy("c", "doc_id", "text_hash").agg(F.count("*").alias("n"))
     first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_hash", "n")).alias("first")

@@ -435,6 +435,55 @@ def test_representatives_of_rows_without_ids_or_with_equal_ids(spark):
         assert len(kept) == len(want) and set(kept) == want
 
 
+def similar_groups(sets):
+    """Smallest member of every group of sets that are linked at a Jaccard similarity of 0.8 or more."""
+    first = {d: d for d in sets}
+
+    def find(d):
+        while first[d] != d:
+            d = first[d]
+        return d
+
+    ids = sorted(sets)
+    for i, a in enumerate(ids):
+        for b in ids[:i]:
+            if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+                x, y = sorted((find(a), find(b)))
+                first[y] = x
+    return {find(d) for d in ids}
+
+
+@pytest.mark.parametrize("crowd", [32, 3])
+def test_similar_links_lose_no_group(spark, crowd):
+    rng = random.Random(12)
+    vocab, rows = [f"w{i}" for i in range(3000)], []
+    frame = rng.choices(vocab, k=60)  # hot: 80 texts are this frame and words of their own, in chains of copies
+    for i in range(80):
+        w = frame + rng.choices(vocab, k=20 + 4 * (i % 8))
+        for _ in range(3):
+            rows.append((len(rows), " ".join(w)))
+            at = rng.randrange(60, len(w))
+            w = w[:at] + [rng.choice(vocab)] + w[at + 1:]
+    sets = {d: set(simhash.shingle_hashes(t, 5).tolist()) for d, t in rows}
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    read = simhash.fingerprints(df, 3, 5).select("doc_id", "u", "s").toPandas()
+    name = dict(zip(read["u"], read["doc_id"], strict=True))
+    s = spark.createDataFrame([(int(u), [int(v) for v in x]) for u, x in zip(read["u"], read["s"], strict=True)], "u long, s array<long>")
+    links = simhash.similar_links(s.select("u", "u").toDF("u", "c").distinct(), s, crowd=crowd).collect()
+    assert all(5 * len(sets[name[a]] & sets[name[b]]) >= 4 * len(sets[name[a]] | sets[name[b]]) for a, b in links)
+    first = {d: d for d in name.values()}
+
+    def find(d):
+        while first[d] != d:
+            d = first[d]
+        return d
+
+    for a, b in links:
+        x, y = sorted((find(name[a]), find(name[b])))
+        first[y] = x
+    assert {find(d) for d in first} == similar_groups({d: sets[d] for d in first})
+
+
 def test_similar_texts_are_found_and_others_left(spark):
     rng = random.Random(11)
     vocab = [f"w{i}" for i in range(4000)]
