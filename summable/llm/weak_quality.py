@@ -61,7 +61,7 @@ def varied_words(d):
 
 
 def sober_case(d):
-    letters = sum(map(str.isalpha, d["text"][:4000])) if d["n"] < 50 else sum(map(str.isalpha, d["text"]))
+    letters = any(map(str.isalpha, d["text"]))
     upper = sum(map(str.isupper, d["words"]))
     return _band(upper / d["n"], 0.15, 0.5) if letters else -1
 
