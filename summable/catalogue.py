@@ -846,6 +846,11 @@ def filtered_mass(spark, d):
 
 @query(f"WITH u AS ({TOK_SQL}), p AS (SELECT DISTINCT node, element FROM u WHERE node < 20) SELECT x.node AS a, y.node AS b, count(*)::BIGINT AS shared FROM p x JOIN p y ON x.element = y.element AND x.node < y.node GROUP BY ALL")
 def shared_tokens(spark, d):
+    return R.shared_tokens(U.tokens(spark, d), top=20)
+
+
+@query()
+def shared_tokens_all(spark, d):
     return R.shared_tokens(U.tokens(spark, d))
 
 

@@ -5,6 +5,7 @@ from summable.model import SketchSpec
 from summable.operators import baselines as B
 from summable.operators import detect as D
 from summable.operators import metrics as M
+from summable.operators import relational as R
 from summable.operators import sizing as Z
 from summable.operators import sketch as S
 from summable.operators import topology as T
@@ -198,3 +199,11 @@ def test_next_batches_are_sized_by_the_last_ones(spark, timed):
     sizes = {r["groups"] for r in out.select("groups").distinct().collect()}
     assert 30 in sizes and len(sizes) > 1
     assert out.agg({"mass": "sum"}).first()[0] == 600
+
+
+def test_shared_tokens_of_all_nodes(spark):
+    rows = [(n, e) for n in (0, 3, 19, 20, 57, 99) for e in range(40) if e % (n % 5 + 2) == 0] * 2
+    got = {(r["a"], r["b"]): r["shared"] for r in R.shared_tokens(spark.createDataFrame(rows, "node int, element long")).collect()}
+    held = {n: {e for m, e in rows if m == n} for n, _ in rows}
+    assert got == {(a, b): len(held[a] & held[b]) for a in held for b in held if a < b and held[a] & held[b]}
+    assert (20, 99) in got
