@@ -10,9 +10,9 @@ Counts cover all training rows; the model is a table in shared storage, made wit
 that each worker loads. Its size is checked: beyond ``MAX_ENTRIES`` the models are refitted at the next
 lower order, down to two, where the folded alphabet bounds the table at 4096 squared.
 
-Labels are learnt from rows with ``crc32(doc_id) % 5 <> 0``: remainders 1 to 3 give the counts and 4 the
-curve, so the curve sees evidence of texts that are not in the counts. Labels, lang, source and id are
-no inputs of a score.
+Labels are learnt from rows with ``crc32(doc_id) % 5 <> 0``. The curve is fitted to remainder 4 by models
+that count 1 to 3, so it sees evidence of texts that are not in the counts; the scores come from models
+that count 1 to 4. Labels, lang, source and id are no inputs of a score.
 
 Defined cases: null and empty texts have evidence zero; a null id is held out; several labels of one
 id count as toxic if any is; without training rows of both classes every score is the toxic share.
@@ -239,8 +239,11 @@ def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
     known = labels.where("doc_id IS NOT NULL AND toxic IS NOT NULL").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").cast("int").alias("label"))
     part = fold(F.col("doc_id"))
     # labels grow with the documents, so they are never broadcast: the labelled texts are shuffled at any size
-    counted = docs.where(part.between(1, FOLDS - 2)).join(known.where(part.between(1, FOLDS - 2)).hint("merge"), "doc_id")
-    found = materialise(evidences(docs, *fit_model(counted.select("text", "label"))), "toxic-evidence")
-    a, b = fit_curve(found.join(known.where(part == FOLDS - 1), "doc_id").select("x", "label"))
+    learnt = docs.where(part > 0).join(known.where(part > 0).hint("merge"), "doc_id")
+    learnt = materialise(learnt.select("text", "label", part.alias("part")), "toxic-learnt")
+    kept_out = learnt.where(F.col("part") == FOLDS - 1).select(F.col("label").cast("long").alias("doc_id"), "text")
+    unseen = evidences(kept_out, *fit_model(learnt.where(F.col("part") < FOLDS - 1).select("text", "label")))
+    a, b = fit_curve(unseen.select("x", F.col("doc_id").cast("int").alias("label")))
+    found = materialise(evidences(docs, *fit_model(learnt.select("text", "label"))), "toxic-evidence")
     p = F.lit(1.0) / (F.lit(1.0) + F.exp(-(F.lit(a) * F.col("x") + F.lit(b))))
     return found.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), p.alias("score"), (p >= 0.5).cast("int").alias("predicted"), F.col("x").alias("evidence"), F.col("mean").alias("mean_difference"))

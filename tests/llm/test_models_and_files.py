@@ -35,6 +35,13 @@ def test_op3_recovers_accuracies_and_classes():
     assert (weak_quality.pattern_votes(ids) == patterns).all()
 
 
+def test_op3_letters_count_wherever_they_stand():
+    text = "1" * 5000 + " plain words"
+    facts = {"text": text, "words": text.split(), "n": 3}
+    assert weak_quality.sober_case(facts) == 1
+    assert weak_quality.sober_case({"text": "1" * 5000, "words": ["1" * 5000], "n": 1}) == -1
+
+
 def test_op3_agrees_with_labels_it_never_saw(spark):
     got = queries.op3_weak_quality(spark, LARGER).toPandas()
     m = got.merge(pd.read_parquet(f"{LARGER}/labels.parquet"), on="doc_id")
@@ -125,6 +132,18 @@ def test_op4_lookup_and_order_fallback(spark):
     assert toxicity.fit_model(df, limit=5)[2] == 2
 
 
+def test_op4_counts_every_row_that_may_be_learnt_from(spark):
+    rows, labels = toy(200)
+    rows, labels = [(i, t.replace("zonkquat", "stone").replace("vexplod", "stone")) for i, t in rows], dict(labels)
+    ids = spark.createDataFrame([(i,) for i, _ in rows], "doc_id long")
+    fold = {r["doc_id"]: r["f"] for r in ids.select("doc_id", toxicity.fold(ids["doc_id"]).alias("f")).collect()}
+    marked = [(i, t + " quorvix" if labels[i] and fold[i] == 4 else t) for i, t in rows]  # in remainder 4 only
+    marked += [(1000 + k, "green quorvix river") for k in range(5)] + [(2000 + k, "green stone river") for k in range(5)]
+    got = toxicity.score(spark.createDataFrame(marked, "doc_id long, text string"), spark.createDataFrame(list(labels.items()), "doc_id long, toxic int"))
+    x = {r["doc_id"]: r["evidence"] for r in got.collect()}
+    assert x[1000] > 0.5 > x[2000]
+
+
 def test_op4_odd_rows(spark):
     docs = spark.createDataFrame([(1, None), (None, "text"), (2, ""), (2, "ab"), (3, "x" * 50_000)], "doc_id long, text string")
     none = spark.createDataFrame([], "doc_id long, toxic int")
