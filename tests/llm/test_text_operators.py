@@ -503,3 +503,20 @@ def test_similar_texts_are_found_and_others_left(spark):
     assert {d for d, _ in rows if d % 2 == 0} <= kept
     assert len([d for d in wanted if d not in kept]) >= 0.9 * len(wanted) > 20
     assert kept <= {r["doc_id"] for r in simhash.representatives(df, similarity=None).collect()}
+
+
+def test_only_texts_of_the_similarity_are_grouped(spark):
+    rng = random.Random(13)
+    vocab = [f"w{i}" for i in range(4000)]
+    rows, stay = [], set()
+    for i in range(120):
+        w = rng.choices(vocab, k=300)
+        rows.append((2 * i, " ".join(w)))
+        for at in rng.sample(range(300), 5 + i % 6):  # about 0.71 to 0.85
+            w[at] = rng.choice(vocab)
+        rows.append((2 * i + 1, " ".join(w)))
+    sets = {d: set(simhash.shingle_hashes(t, 5).tolist()) for d, t in rows}
+    fps = {d: brute_fingerprint(t) for d, t in rows}
+    linked = {d for d, _ in rows if d % 2 and ((fps[d] ^ fps[d - 1]).bit_count() <= 2 or 5 * len(sets[d] & sets[d - 1]) >= 4 * len(sets[d] | sets[d - 1]))}
+    kept = {r["doc_id"] for r in simhash.representatives(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert 20 < len(linked) < 100 and kept == {d for d, _ in rows} - linked
