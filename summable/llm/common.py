@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from hashlib import blake2b
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -22,10 +23,14 @@ def bind(value: Column, body) -> Column:
 def shared_dir(spark: SparkSession, label: str) -> str:
     """A new folder below ``spark.checkpoint.dir``, which driver and executors share.
 
-    Only where that setting is absent (a local test session) is a temporary folder used.
+    Where that setting is absent a temporary folder is used in a local session, whose driver and executor
+    are one process; any other session is refused.
     """
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
+            raise RuntimeError(f"spark.checkpoint.dir is not set; executors of {master} need a shared folder")
         base = "file://" + tempfile.mkdtemp(prefix="shared-")
         spark.conf.set("spark.checkpoint.dir", base)
     return f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex}"
@@ -36,7 +41,17 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     spark = df.sparkSession
     path = shared_dir(spark, label)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.table_path = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete materialised tables that nothing reads any more."""
+    for df in tables:
+        jvm, spark = df.sparkSession._jvm, df.sparkSession
+        path = jvm.org.apache.hadoop.fs.Path(df.table_path)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def filesystem(uri: str):
@@ -54,43 +69,50 @@ def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-class Hasher:
-    """Polynomial hashes modulo 2^64 of all slices of a buffer, from running sums and inverse powers."""
-
-    BASES = (0xD6E8FEB86659FD93, 0xA0761D6478BD642F)
-    SALT = np.uint64(0xE7037ED1A0B428DB)
-
-    def __init__(self):
-        self.power, self.inverse = [np.ones(1, np.uint64)] * 2, [np.ones(1, np.uint64)] * 2
-
-    def _grow(self, n: int) -> None:
-        for i, base in enumerate(self.BASES):
-            for held, x in ((self.power, base), (self.inverse, pow(base, -1, 1 << 64))):
-                steps = np.full(n, x, np.uint64)
-                steps[0] = 1
-                held[i] = np.multiply.accumulate(steps)
-
-    def __call__(self, buffer: np.ndarray, start: np.ndarray, end: np.ndarray, mark: np.ndarray) -> list[np.ndarray]:
-        """Both hashes of buffer[start:end] for arrays of places; ``mark`` (0 or 1) keeps two kinds apart."""
-        if len(buffer) + 1 > len(self.power[0]):
-            self._grow(2 * len(buffer) + 1)
-        symbols, out = buffer.astype(np.uint64) + np.uint64(1), []
-        extra = ((end - start) * 2 + mark).astype(np.uint64) * self.SALT
-        for power, inverse in zip(self.power, self.inverse, strict=True):
-            total = np.zeros(len(buffer) + 1, np.uint64)
-            np.cumsum(symbols * power[: len(buffer)], out=total[1:])
-            h = (total[end] - total[start]) * inverse[start] + extra
-            out.append((h ^ h >> np.uint64(31)) * np.uint64(0x9FB21C651E98DF25))
-        return out
-
-    def over(self, values: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
-        """Hashes of values[start:end] for arrays of places, the values being hashes themselves."""
-        if len(values) + 1 > len(self.power[0]):
-            self._grow(2 * len(values) + 1)
-        total = np.zeros(len(values) + 1, np.uint64)
-        np.cumsum(values * self.power[1][: len(values)], out=total[1:])
-        h = (total[end] - total[start]) * self.inverse[1][start] + (end - start).astype(np.uint64) * self.SALT
-        return (h ^ h >> np.uint64(31)) * np.uint64(0x9FB21C651E98DF25)
+_KEEP = np.array([0] + [(1 << (8 * n)) - 1 for n in range(1, 9)], np.uint64)  # the first n bytes of eight
+LONG = 16
+
+
+def word_keys(buffer: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(first, second, length) of the words buffer[start:end], equal only for equal words.
+
+    Words of up to 16 bytes are their own two numbers; longer ones have a 128-bit BLAKE2 digest instead.
+    """
+    size = end - start
+    lanes = np.ndarray(len(buffer) + 8, "<u8", np.concatenate([buffer, np.zeros(16, np.uint8)]), strides=(1,))
+    first = lanes[start] & _KEEP[np.minimum(size, 8)]
+    second = lanes[np.minimum(start + 8, len(buffer))] & _KEEP[np.clip(size - 8, 0, 8)]
+    far = np.flatnonzero(size > LONG)
+    if len(far):
+        data = memoryview(np.ascontiguousarray(buffer))
+        digests = b"".join([blake2b(data[a:b], digest_size=16).digest() for a, b in zip(start[far].tolist(), end[far].tolist(), strict=True)])
+        first[far], second[far] = np.frombuffer(digests, "<u8").reshape(-1, 2).T
+    return first, second, size
+
+
+def mixed(*parts: np.ndarray) -> np.ndarray:
+    """A 64-bit hash of rows of numbers, for places in tables and orders, never for identity."""
+    out = np.zeros(len(parts[0]), np.uint64)
+    for x in parts:
+        out = (out ^ out >> np.uint64(29)) * np.uint64(0x9E3779B97F4A7C15) + x.astype(np.uint64)
+        out = (out ^ out >> np.uint64(31)) * np.uint64(0xD6E8FEB86659FD93)
+    return out ^ out >> np.uint64(32)
+
+
+def numbered(*parts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(number of every row among the distinct rows, an index of each distinct row); rows are compared whole."""
+    _, index, number = np.unique(mixed(*parts), return_index=True, return_inverse=True)
+    number = number.reshape(-1)
+    if any((x[index][number] != x).any() for x in parts):  # different rows with one hash
+        order = np.lexsort(parts)
+        change = np.zeros(len(order), bool)
+        for x in parts:
+            change[1:] |= x[order][1:] != x[order][:-1]
+        change[:1] = True
+        number = np.empty(len(order), np.int64)
+        number[order] = np.cumsum(change) - 1
+        index = order[change]
+    return number, index
 
 
 _held: dict = {}
@@ -142,7 +164,8 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         down = large.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
         small_low = down.groupBy("u").agg(F.min("v").alias("m"))
         small = down.join(small_low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
-        pairs = materialise(small.unionByName(small_low.select("u", F.col("m").alias("v"))).distinct(), "cc")
+        before, pairs = pairs, materialise(small.unionByName(small_low.select("u", F.col("m").alias("v"))).distinct(), "cc")
+        discard(before)
         state = pairs.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")).first()
         if last == (state["n"], state["h"]):
             break

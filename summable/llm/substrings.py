@@ -16,10 +16,12 @@ anchors, so
 5. documents collect the reports of their segments, and drop the covered words.
 
 An anchor with more than ``HOT`` distinct segments (a passage shared by very many documents) is not
-kept together: its segments are cut into single windows that are dealt by their own hash.
+kept together: its segments are cut into single windows, equal windows are added up before they are dealt
+by their own digest, and what a shard reports goes back to the segments that hold the window over salted
+copies, so no task gets a row for each segment of a passage.
 
-Words are compared as they are. A hash collision of anchors costs time, not results; equal segments are
-recognised by a 64-bit hash of their words' 64-bit hashes and of their number.
+Words are told apart by ``word_keys``; segments and single windows by 128-bit BLAKE2 digests of their
+words' keys. Anchors are plain hashes: a collision there costs time, not results.
 
 Defined cases: null and empty texts have no words and the hash of the empty string; texts shorter than
 a window keep all words; rows that repeat count as occurrences of one another. Rows are told apart by
@@ -29,18 +31,19 @@ a window keep all words; rows that repeat count as occurrences of one another. R
 from __future__ import annotations
 
 import hashlib
-import zlib
+from hashlib import blake2b
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Hasher, materialise, release, shuffle_partitions
+from .common import discard, materialise, mixed, numbered, release, shuffle_partitions, word_keys
 
 WINDOW = 35
 GRAM = 6
-HOT = 5000
+HOT = 400
+SALTS = 32
 SHARD_WORDS = 250_000
 
 _MIX = np.uint64(0x9E3779B97F4A7C15)
@@ -72,16 +75,24 @@ def word_spans(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray,
     return buffer, start, end, np.searchsorted(np.flatnonzero(buffer == 255), start)
 
 
-def segments(texts: list[bytes], hasher: Hasher, window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, ...]:
+def digests(rows: np.ndarray, first: np.ndarray, stop: np.ndarray) -> np.ndarray:
+    """(runs, 2) signed 64-bit halves of the digests of rows[first:stop]."""
+    joined = b"".join([blake2b(rows[a:b], digest_size=16).digest() for a, b in zip(first.tolist(), stop.tolist(), strict=True)])
+    return np.frombuffer(joined, "<i8").reshape(-1, 2)
+
+
+def segments(texts: list[bytes], window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, ...]:
     """Runs of windows with one anchor in each of the texts, all computed over arrays.
 
     Returns text number, first window (a word's place in its text), windows, anchor, whether the anchor
-    occurs twice inside, and a hash of the words.
+    occurs twice inside, and the digests of the words.
     """
     buffer, start, end, owner = word_spans(texts)
+    none = (np.empty(0, np.int64),) * 4 + (np.empty(0, bool), np.empty((0, 2), np.int64))
     if len(start) < window:
-        return (np.empty(0, np.int64),) * 4 + (np.empty(0, bool), np.empty(0, np.int64))
-    h = hasher(buffer, start, end, np.zeros(len(start), np.int64))[0]
+        return none
+    keys = word_keys(buffer, start, end)
+    h = mixed(*keys)
     run = h[: len(h) - gram + 1].copy()
     for i in range(1, gram):
         run = (run ^ (run >> np.uint64(29))) * _MIX + h[i: i + len(run)]
@@ -91,34 +102,32 @@ def segments(texts: list[bytes], hasher: Hasher, window: int = WINDOW, gram: int
     fresh = np.concatenate([[True], (low[1:] != low[:-1]) | (owner[1: len(low)] != owner[: len(low) - 1]) | ~inside[:-1]]) & inside
     first = np.flatnonzero(fresh)
     if not len(first):
-        return (np.empty(0, np.int64),) * 4 + (np.empty(0, bool), np.empty(0, np.int64))
+        return none
     n = np.bincount(np.cumsum(fresh)[inside] - 1, minlength=len(first))
     size = n + window - gram  # anchors' places in a segment
     offset = np.cumsum(size) - size
     place = np.repeat(first - offset, size) + np.arange(int(size.sum()))
     twice = np.add.reduceat(run[place] == np.repeat(low[first], size), offset) > 1
-    stop = first + n + window - 1
-    segment = hasher.over(h, first, stop)
+    rows = np.stack([k.view(np.int64) for k in keys], 1)
     base = np.searchsorted(owner, np.arange(len(texts)))
-    return owner[first], first - base[owner[first]], n, low[first].view(np.int64), twice, segment.view(np.int64)
+    return owner[first], first - base[owner[first]], n, low[first].view(np.int64), twice, digests(rows, first, first + n + window - 1)
 
 
 def find_segments(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
-    """Rows (doc_id, text_hash, start, n, anchor, twice, segment) of all segments, ``segment`` a hash of its words."""
+    """Rows (doc_id, text_hash, start, n, anchor, twice, seg_a, seg_b) of all segments; the last two are its digest."""
 
     def run(batches):
         release()
-        hasher = Hasher()
         for batch in batches:
             for at in range(0, len(batch), 500):
                 part = batch.iloc[at: at + 500]
-                owner, first, n, anchor, twice, segment = segments([t.encode("utf-8", "surrogatepass") if isinstance(t, str) else b"" for t in part["text"]], hasher, window, gram)
+                owner, first, n, anchor, twice, digest = segments([t.encode("utf-8", "surrogatepass") if isinstance(t, str) else b"" for t in part["text"]], window, gram)
                 yield pd.DataFrame({
                     "doc_id": part["doc_id"].astype("Int64").array[owner], "text_hash": part["text_hash"].to_numpy()[owner], "start": first.astype(np.int32),
-                    "n": n.astype(np.int32), "anchor": anchor, "twice": twice, "segment": segment,
+                    "n": n.astype(np.int32), "anchor": anchor, "twice": twice, "seg_a": digest[:, 0], "seg_b": digest[:, 1],
                 })
 
-    return docs.mapInPandas(run, "doc_id long, text_hash long, start int, n int, anchor long, twice boolean, segment long")
+    return docs.mapInPandas(run, "doc_id long, text_hash long, start int, n int, anchor long, twice boolean, seg_a long, seg_b long")
 
 
 # --- FM-index ------------------------------------------------------------------------------------
@@ -242,43 +251,66 @@ def intervals(at: np.ndarray) -> list[int]:
 # --- distributed ---------------------------------------------------------------------------------
 
 
+PIECE = "deal long, seg_a long, seg_b long, words binary, times long"
+SEGMENT = ["seg_a", "seg_b"]
+
+
 def search_shards(pieces: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(segment, found) over ``pieces(shard, segment, shift, words, times)``: repeated windows by shard."""
+    """(seg_a, seg_b, found) over ``pieces(shard, seg_a, seg_b, words, times)``: repeated windows by shard."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         buffer, start, end, owner = word_spans([bytes(w) for w in pdf["words"]])
-        number = np.unique(Hasher()(buffer, start, end, np.zeros(len(start), np.int64))[0], return_inverse=True)[1].reshape(-1) + 1
+        number = numbered(*word_keys(buffer, start, end))[0] + 1
         texts = np.split(number, np.cumsum(np.bincount(owner, minlength=len(pdf)))[:-1])
         found = repeated(texts, pdf["times"].to_numpy(np.int64), int(number.max()) + 1, window)
         keep = [i for i, at in enumerate(found) if len(at)]
-        shift = pdf["shift"].to_numpy()
-        return pd.DataFrame({"segment": pdf["segment"].to_numpy()[keep], "found": [intervals(found[i] + shift[i]) for i in keep]})
+        return pd.DataFrame({"seg_a": pdf["seg_a"].to_numpy()[keep], "seg_b": pdf["seg_b"].to_numpy()[keep], "found": [intervals(found[i]) for i in keep]})
 
-    return pieces.groupBy("shard").applyInPandas(run, "segment long, found array<int>")
+    return pieces.groupBy("shard").applyInPandas(run, "seg_a long, seg_b long, found array<int>")
 
 
-def cut_out(docs: DataFrame, wanted: DataFrame, window: int = WINDOW) -> DataFrame:
-    """The words of wanted segments (doc_id, text_hash, start, n, segment, ...) from their documents."""
-    lists = wanted.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("start", "n", "segment", "anchor", "times", "hot")).alias("wanted"))
+def with_texts(docs: DataFrame, wanted: DataFrame, *columns: str) -> DataFrame:
+    """(text, wanted): every document that wanted rows (doc_id, text_hash, ...) point at, with those rows."""
+    lists = wanted.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct(*columns)).alias("wanted"))
     a, b = docs.alias("a"), lists.alias("b")
-    joined = a.join(b, F.col("a.doc_id").eqNullSafe(F.col("b.doc_id")) & (F.col("a.text_hash") == F.col("b.text_hash"))).select("a.text", "b.wanted")
+    return a.join(b, F.col("a.doc_id").eqNullSafe(F.col("b.doc_id")) & (F.col("a.text_hash") == F.col("b.text_hash"))).select("a.text", "b.wanted")
+
+
+def cut_out(docs: DataFrame, wanted: DataFrame, window: int = WINDOW) -> DataFrame:
+    """The words of wanted segments from one document each."""
 
     def run(batches):
         for batch in batches:
             rows = []
+            for text, asked in zip(batch["text"], batch["wanted"], strict=True):
+                words = words_of(text)
+                rows += [(w["anchor"], w["seg_a"], w["seg_b"], b" ".join(words[int(w["start"]): int(w["start"]) + int(w["n"]) + window - 1]), w["times"]) for w in asked]
+            yield pd.DataFrame(rows, columns=["deal", "seg_a", "seg_b", "words", "times"])
+
+    return with_texts(docs, wanted, "start", "n", "seg_a", "seg_b", "anchor", "times").mapInPandas(run, PIECE)
+
+
+def cut_windows(docs: DataFrame, wanted: DataFrame, window: int = WINDOW) -> DataFrame:
+    """(win_a, win_b, words, seg_a, seg_b, shift, times): the single windows of wanted segments. In a batch,
+    words come with the first of equal windows only."""
+
+    def run(batches):
+        for batch in batches:
+            rows, met = [], set()
             for text, asked in zip(batch["text"], batch["wanted"], strict=True):
                 words = words_of(text)
                 for w in asked:
-                    start, n = int(w["start"]), int(w["n"])
-                    if w["hot"]:
-                        for i in range(n):
-                            line = b" ".join(words[start + i: start + i + window])
-                            rows.append((zlib.crc32(line), w["segment"], i, line, w["times"]))
-                    else:
-                        rows.append((w["anchor"], w["segment"], 0, b" ".join(words[start: start + n + window - 1]), w["times"]))
-            yield pd.DataFrame(rows, columns=["deal", "segment", "shift", "words", "times"])
+                    own = words[int(w["start"]): int(w["start"]) + int(w["n"]) + window - 1]
+                    buffer, start, end, _ = word_spans([b" ".join(own)])
+                    keys = np.stack([k.view(np.int64) for k in word_keys(buffer, start, end)], 1)
+                    first = np.arange(int(w["n"]))
+                    for i, name in enumerate(map(tuple, digests(keys, first, first + window).tolist())):
+                        line = None if name in met else b" ".join(own[i: i + window])
+                        met.add(name)
+                        rows.append((*name, line, w["seg_a"], w["seg_b"], i, w["times"]))
+            yield pd.DataFrame(rows, columns=["win_a", "win_b", "words", "seg_a", "seg_b", "shift", "times"])
 
-    return joined.mapInPandas(run, "deal long, segment long, shift int, words binary, times long")
+    return with_texts(docs, wanted, "start", "n", "seg_a", "seg_b", "times").mapInPandas(run, "win_a long, win_b long, words binary, seg_a long, seg_b long, shift int, times long")
 
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, hot: int = HOT, keep_text: bool = False) -> DataFrame:
@@ -288,20 +320,31 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, hot:
     found = materialise(find_segments(docs, window, gram), "segments")
     anchors = found.groupBy("anchor").agg(F.count("*").alias("seen"), F.max("twice").alias("twice")).where("seen > 1 OR twice").select("anchor")
     shared = materialise(found.drop("twice").join(anchors, "anchor"), "shared-segments")
+    discard(found)
     one = F.min(F.struct("text_hash", "doc_id", "start", "n")).alias("at")
-    distinct = shared.groupBy("segment", "anchor").agg(one, F.count("*").alias("times"))
+    distinct = shared.groupBy(*SEGMENT, "anchor").agg(one, F.count("*").alias("times"))
     kinds = distinct.groupBy("anchor").agg(F.count("*").alias("kinds"))
     hot_anchors = kinds.where(F.col("kinds") > hot).select("anchor", F.lit(True).alias("hot"))
-    wanted = distinct.join(hot_anchors, "anchor", "left").select("at.*", "segment", "anchor", "times", F.coalesce("hot", F.lit(False)).alias("hot"))
+    wanted = distinct.join(hot_anchors, "anchor", "left").select("at.*", *SEGMENT, "anchor", "times", F.coalesce("hot", F.lit(False)).alias("hot"))
     wanted = materialise(wanted, "wanted-segments")
-    total = wanted.agg(F.sum(F.when(F.col("hot"), F.col("n") * window).otherwise(F.col("n") + window - 1)).alias("w")).first()["w"] or 0
+    windows = materialise(cut_windows(docs, wanted.where("hot"), window), "hot-windows")
+    merged = windows.groupBy(F.col("win_a").alias("seg_a"), F.col("win_b").alias("seg_b")).agg(F.max("words").alias("words"), F.sum("times").alias("times"))
+    merged = materialise(merged.select(F.col("seg_a").alias("deal"), *SEGMENT, "words", "times"), "merged-windows")
+    whole = wanted.where("NOT hot")
+    total = (whole.agg(F.sum(F.col("n") + window - 1).alias("w")).first()["w"] or 0) + merged.count() * window
     shards = max(shuffle_partitions(spark), int(total // SHARD_WORDS) + 1)
-    pieces = cut_out(docs, wanted, window).withColumn("shard", F.pmod(F.xxhash64("deal"), F.lit(shards)).cast("int"))
+    pieces = cut_out(docs, whole, window).unionByName(merged).withColumn("shard", F.pmod(F.xxhash64("deal"), F.lit(shards)).cast("int"))
     reports = materialise(search_shards(pieces.drop("deal"), window), "repeats")
-    marks = shared.join(reports, "segment").select("doc_id", "text_hash", "start", "found")
+    # reported windows go back to their segments: copies for every salt, so a window of many segments is spread
+    salt = F.pmod(F.xxhash64(*SEGMENT, "shift"), F.lit(SALTS)).cast("int")
+    told = reports.select(F.col("seg_a").alias("win_a"), F.col("seg_b").alias("win_b"), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    again = windows.drop("words", "times").withColumn("salt", salt).join(told, ["win_a", "win_b", "salt"], "left_semi")
+    again = again.groupBy(*SEGMENT).agg(F.flatten(F.sort_array(F.collect_list(F.array("shift", "shift")))).alias("found"))
+    marks = shared.join(reports.unionByName(again), SEGMENT).select("doc_id", "text_hash", "start", "found")
     marks = marks.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("start", "found")).alias("marks"))
     a, b = docs.alias("a"), marks.alias("b")
     both = a.join(b, F.col("a.doc_id").eqNullSafe(F.col("b.doc_id")) & (F.col("a.text_hash") == F.col("b.text_hash")), "left").select("a.doc_id", "a.text", "b.marks")
+    discard(wanted, merged)
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + (", kept string" if keep_text else "")
 
     def run(batches):

@@ -29,7 +29,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Hasher, bind, filesystem, held, shared_dir, shuffle_partitions
+from .common import bind, filesystem, held, mixed, numbered, shared_dir, shuffle_partitions, word_keys
 
 MAGIC = b"PFORIDS1"
 BLOCK = 128
@@ -214,46 +214,47 @@ class ShardReader:
 
 
 class WordTable:
-    """Numbers of words by two 64-bit hashes: open addressing over arrays, looked up a batch at a time."""
+    """Numbers of words by their keys: open addressing over arrays, looked up a batch at a time."""
 
     def __init__(self, limit: int):
         self.bits = max(10, int(2.5 * limit).bit_length())
         size = 1 << self.bits
-        self.first, self.second, self.value = np.zeros(size, np.uint64), np.zeros(size, np.uint64), np.full(size, -1, np.int32)
+        self.keys = np.zeros(size, np.uint64), np.zeros(size, np.uint64), np.zeros(size, np.int64)
+        self.value = np.full(size, -1, np.int32)
 
-    def _slot(self, first: np.ndarray, step: int) -> np.ndarray:
-        return ((first * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(64 - self.bits)).astype(np.int64) + step) & ((1 << self.bits) - 1)
+    def _home(self, key: tuple) -> np.ndarray:
+        return (mixed(*key) >> np.uint64(64 - self.bits)).astype(np.int64)
 
-    def find(self, first: np.ndarray, second: np.ndarray) -> np.ndarray:
+    def find(self, key: tuple) -> np.ndarray:
         """The words' numbers, -1 where they are new."""
-        slot = self._slot(first, 0)
-        value = self.value[slot]
-        hit = (value >= 0) & (self.first[slot] == first) & (self.second[slot] == second)
-        out = np.where(hit, value, -1)
-        todo, step = np.flatnonzero(~hit & (value >= 0)), 1
+        home = self._home(key)
+        out, todo, step = np.full(len(home), -1, np.int32), np.arange(len(home)), 0
         while len(todo):
-            slot = self._slot(first[todo], step)
+            slot = (home[todo] + step) & ((1 << self.bits) - 1)
             value = self.value[slot]
-            hit = (value >= 0) & (self.first[slot] == first[todo]) & (self.second[slot] == second[todo])
+            hit = value >= 0
+            for held, asked in zip(self.keys, key, strict=True):
+                hit &= held[slot] == asked[todo]
             out[todo[hit]] = value[hit]
             todo, step = todo[~hit & (value >= 0)], step + 1
         return out
 
-    def insert(self, first: np.ndarray, second: np.ndarray, value: np.ndarray) -> None:
+    def insert(self, key: tuple, value: np.ndarray) -> None:
         """New, distinct words."""
-        todo, step = np.arange(len(first)), 0
+        home, todo, step = self._home(key), np.arange(len(value)), 0
         while len(todo):
-            slot = self._slot(first[todo], step)
+            slot = (home[todo] + step) & ((1 << self.bits) - 1)
             free = np.flatnonzero(self.value[slot] < 0)
             _, own = np.unique(slot[free], return_index=True)
             own = free[own]
-            self.first[slot[own]], self.second[slot[own]], self.value[slot[own]] = first[todo[own]], second[todo[own]], value[todo[own]]
+            for held, given in zip(self.keys, key, strict=True):
+                held[slot[own]] = given[todo[own]]
+            self.value[slot[own]] = value[todo[own]]
             todo, step = np.delete(todo, own), step + 1
 
-
     def grown(self, limit: int) -> WordTable:
         out, own = WordTable(limit), np.flatnonzero(self.value >= 0)
-        out.insert(self.first[own], self.second[own], self.value[own])
+        out.insert(tuple(k[own] for k in self.keys), self.value[own])
         return out
 
 
@@ -262,18 +263,19 @@ class WordEncoder:
 
     The vocabulary's own splitter never joins characters across a single space that has a non-space
     neighbour on either side, so a text is the concatenation of its space-led words. Texts in which a
-    space meets other white space, or an end of the text, are handed to the library whole.
+    space meets other white space, or an end of the text, are handed to the library whole, and so are
+    texts that hold one of the vocabulary's added tokens.
 
-    Words are found by two 64-bit hashes and their length, computed and looked up over arrays; only words
-    that are new to the worker become strings. Two words in 2^128 would be confused.
+    Words are told apart by ``word_keys``, looked up over arrays; only words that are new to the worker
+    become strings.
     """
 
     def __init__(self, path: str, limit: int = CACHE_LIMIT):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tok, self.limit, self.hash = Tokenizer.from_file(path), limit, Hasher()
-        self.tok.encode_special_tokens = True
+        self.tok, self.limit = Tokenizer.from_file(path), limit
+        self.added = [t.content for t in self.tok.get_added_tokens_decoder().values()]
         self.space_led = np.zeros(self.tok.get_vocab_size(), bool)
         for token, i in self.tok.get_vocab().items():
             self.space_led[i] = token[0] == "\u0120"  # the byte-level alphabet's space
@@ -306,11 +308,12 @@ class WordEncoder:
 
     def _number(self, data: bytes, start: np.ndarray, end: np.ndarray, head: np.ndarray) -> np.ndarray:
         """Every word's number; new words are learnt."""
-        first, second = self.hash(np.frombuffer(data, np.uint8), start, end, head)
-        word = self.table.find(first, second)
+        first, second, size = word_keys(np.frombuffer(data, np.uint8), start, end)
+        key = first, second, 2 * size + head
+        word = self.table.find(key)
         unknown = np.flatnonzero(word < 0)
         if len(unknown):
-            _, one, back = np.unique(first[unknown] ^ second[unknown] * np.uint64(3), return_index=True, return_inverse=True)
+            back, one = numbered(*[k[unknown] for k in key])
             new = unknown[one]
             new_head = head[new].astype(bool)
             numbers = np.empty(len(new), np.int64)
@@ -318,15 +321,15 @@ class WordEncoder:
                 at = np.flatnonzero(new_head == kind)
                 if len(at):
                     words = [data[a:b].decode("utf-8", "surrogatepass") for a, b in zip(start[new[at]].tolist(), end[new[at]].tolist(), strict=True)]
-                    flat, size, odd = self._tokens(words, kind)
+                    flat, lengths, odd = self._tokens(words, kind)
                     numbers[at] = len(self.odd) + np.arange(len(at))
                     self.flat = np.concatenate([self.flat, flat])
-                    self.offsets = np.concatenate([self.offsets, self.offsets[-1] + np.cumsum(size)])
+                    self.offsets = np.concatenate([self.offsets, self.offsets[-1] + np.cumsum(lengths)])
                     self.odd = np.concatenate([self.odd, odd])
             if (len(self.odd) + len(new)) > 0.7 * len(self.table.value):
                 self.table = self.table.grown(2 * (len(self.odd) + len(new)))
-            self.table.insert(first[new], second[new], numbers.astype(np.int32))
-            word[unknown] = numbers[back.reshape(-1)]
+            self.table.insert(tuple(k[new] for k in key), numbers.astype(np.int32))
+            word[unknown] = numbers[back]
         return word
 
     def encode(self, texts: list[str], end_id: int) -> tuple[np.ndarray, np.ndarray]:
@@ -335,7 +338,8 @@ class WordEncoder:
             return np.empty(0, np.uint32), np.empty(0, np.int64)
         if len(self.odd) > self.limit:
             self._clear()
-        data = b"\xff".join([t.encode("utf-8", "surrogatepass") for t in texts]) + b"\xff"  # a byte that UTF-8 has not
+        special = np.fromiter((any(x in t for x in self.added) for t in texts), bool, len(texts))
+        data = b"\xff".join([b"" if x else t.encode("utf-8", "surrogatepass") for t, x in zip(texts, special.tolist(), strict=True)]) + b"\xff"  # a byte that UTF-8 has not
         buffer = np.frombuffer(data, np.uint8)
         end = np.flatnonzero((buffer == 32) | (buffer == 255))
         start = np.concatenate([[0], end[:-1] + 1])
@@ -349,7 +353,7 @@ class WordEncoder:
         word = self._number(data, start, end, head.astype(np.int64))
         doc_end = np.flatnonzero(last) + 1
         bounds = np.concatenate([[0], doc_end])
-        whole = np.diff(np.concatenate([[0], np.cumsum(self.odd[word])])[bounds]) > 0
+        whole = special | (np.diff(np.concatenate([[0], np.cumsum(self.odd[word])])[bounds]) > 0)
         size = self.offsets[word + 1] - self.offsets[word]
         # one place after each document's last word takes the end id
         room = size + last

@@ -19,6 +19,16 @@ from summable.llm import decontaminate, licenses, mixing, quality_rules, queries
 SF = "/root/testdata/sf0.001"
 BPE, PIECES = _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("piece_bpe_32k.model")
 ODD = [None, "", " ", "  two  spaces ", "\n\n x\n", "a b\n c  d", "tab\tand  nbsp  wide", "<|endoftext|> it's  don't", "ß É \U0001f600 漢字", "x" * 3000, "one two three"]
+
+
+
+def thue_morse(n, low="a", high="b"):
+    return "".join((low, high)[bin(i).count("1") % 2] for i in range(n))
+
+
+#: Words that every polynomial hash modulo a power of two confuses, short prefixes of one another, and added tokens.
+TWINS = [f"{lead} {thue_morse(n, *kind)} end" for n in (1024, 2048) for kind in ("ab", "ba") for lead in ("x", "")]
+TWINS += ["abcdefgh abcdefgh\0 abcdefgh\0\0", "sixteen-bytes-16 sixteen-bytes-16\0 seventeen-bytes17", "hello <|endoftext|> world", "a<|endoftext|>b <|endoftext|>"]
 DOC = "doc_id long, text string, lang string, source string, n_chars long, fp string, kept string"
 CLASHING = ("_id", "_h", "component_id", "key", "probability", "topic", "text_hash", "shard", "n_words", "score", "label", "anchor")
 
@@ -55,15 +65,14 @@ def reference_ids(text):
     from tokenizers import Tokenizer
 
     tok = reference_ids.tok = getattr(reference_ids, "tok", None) or Tokenizer.from_file(BPE)
-    tok.encode_special_tokens = True
     return tok.encode(text or "", add_special_tokens=False).ids + [0]
 
 
 def test_words_encode_as_whole_texts():
     enc = token_store.WordEncoder(BPE)
-    alphabet = [" ", "  ", "\n", "\t", "a", "the", "'s", "1", "!", "É", " ", "漢", "\x1c", "<|endoftext|>"]
+    alphabet = [" ", "  ", "\n", "\t", "a", "the", "'s", "1", "!", "É", " ", "漢", "\x1c", "<|endoftext|>", "<|endof", "text|>"]
     rng = random.Random(3)
-    texts = [t or "" for t in ODD] + ["".join(rng.choices(alphabet, k=rng.randrange(1, 14))) for _ in range(3000)]
+    texts = [t or "" for t in ODD] + TWINS + ["".join(rng.choices(alphabet, k=rng.randrange(1, 14))) for _ in range(3000)]
     ids, lengths = enc.encode(texts, 0)
     at = 0
     for t, n in zip(texts, lengths.tolist(), strict=True):
@@ -322,6 +331,8 @@ def test_op8_against_brute_force(spark, hot):
             w[len(w) // 2: len(w) // 2] = passage[a: a + rng.randrange(3, 30)]
         rows.append((i, " ".join(w)))
     rows += [(90, "x " * 60), (91, "a b c " * 20), (92, rows[3][1]), (92, rows[3][1]), (93, None), (94, ""), (None, " ".join(passage[:30]))]
+    # different words that a polynomial hash takes for one, in texts that are equal but for them
+    rows += [(100 + i, " ".join(["p q r s t u v w", thue_morse(2048, *kind), "q r s t u v w p"])) for i, kind in enumerate(("ab", "ba"))]
     df = spark.createDataFrame(rows, "doc_id long, text string")
     got = Counter(tuple(r) for r in substrings.remove_repeats(df, window=8, gram=3, hot=hot).collect())
     assert got == kept_words(rows, 8)
