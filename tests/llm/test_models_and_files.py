@@ -247,6 +247,6 @@ def test_pipeline_stages(spark):
     assert clean == {i for i in left if not search.search(rows[i]["text"])}
     four = stage["mixture"](spark, three, SF)
     drawn = {r["doc_id"] for r in four.collect()}
-    assert drawn == {r["doc_id"] for r in mixing.mix(three, share=0.95, alpha=0.9).collect() if r["selected"]}
-    assert 0.85 * len(clean) <= len(drawn) <= len(clean) and four.columns == docs.columns
+    assert drawn == {r["doc_id"] for r in mixing.mix(three, alpha=0.95).collect() if r["selected"]}
+    assert 0.5 * len(clean) <= len(drawn) <= len(clean) and four.columns == docs.columns
     assert {r["doc_id"] for r in corpus_pipeline.run(spark, SF).collect()} == drawn
