@@ -30,8 +30,9 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """A draw whose tokens hold the tempered source, language and topic marginals."""
-    return mixing.select_documents(docs, share=0.95, alpha=0.9)
+    """A draw whose expected tokens hold the tempered source, language and topic marginals, as large as they
+    allow."""
+    return mixing.select_documents(docs, alpha=0.95)
 
 
 def token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
