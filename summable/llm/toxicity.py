@@ -1,21 +1,31 @@
-"""Toxicity by two class-conditional Kneser-Ney models over characters.
+"""Toxicity by two class-conditional Kneser-Ney models over words.
 
-One model for each label, of order four. A class's own discounted counts back off to continuation
-counts that both classes share, so an expression that is rare in both gets nearly the same probability
-from both and does not move a score. What is compared are length-normalised log-likelihoods: of the
-whole text, and of every passage of ``WINDOW`` characters, whose largest difference is the text's
-evidence. A logistic curve fitted to the training rows' evidence turns it into a score.
+A word's context is its document: counts are numbers of documents, so a text that repeats itself counts
+once. A class's own discounted counts back off to counts that both classes share (in how many documents of
+either class the word stands), so an expression that is rare in both gets the same ratio as one that was
+never seen and does not move a score. What is compared are length-normalised log-likelihoods: of the whole
+text, and of every passage of ``WINDOW`` words, whose largest difference is the passage evidence. A
+logistic curve over both, fitted to training rows, turns them into a score.
 
-Counts cover all training rows; the model is a table in shared storage, made with built-in functions,
-that each worker loads. Its size is checked: beyond ``MAX_ENTRIES`` the models are refitted at the next
-lower order, down to two, where the folded alphabet bounds the table at 4096 squared.
+Histories of one and more words, and of three characters, were measured on held-out rows in place of
+this model and found fewer toxic texts: a class with few texts has few histories, and their weights drown
+the words' own.
 
-Labels are learnt from rows with ``crc32(doc_id) % 5 <> 0``. The curve is fitted to remainder 4 by models
-that count 1 to 3, so it sees evidence of texts that are not in the counts; the scores come from models
-that count 1 to 4. Labels, lang, source and id are no inputs of a score.
+Counts cover all training rows. The model is a table in shared storage, made with built-in functions, in
+pages of at most about ``PAGE`` words; it holds the words with more than ``DISCOUNT`` documents in a class,
+for all others the ratio is one constant. A worker keeps a model of one page; of several it loads one after
+another for each chunk of texts, so the model may grow beyond a worker's memory and nothing else changes.
+
+Labels are learnt from rows with ``crc32(doc_id) % 5 <> 0``. The curve is fitted to remainder 4 by a model
+that counts 1 to 3, so it sees evidence of texts that are not in the counts; the scores come from a model
+that counts 1 to 4. Labels, lang, source and id are no inputs of a score.
+
+Words are runs of letters and digits after lower-casing; every character of the scripts written without
+spaces from U+3000 to U+9FFF is a word of its own.
 
 Defined cases: null and empty texts have evidence zero; a null id is held out; several labels of one
-id count as toxic if any is; without training rows of both classes every score is the toxic share.
+id count as toxic if any is; without training rows of both classes every score is the toxic share; a text
+of fewer words than a passage has their sum over the passage's length.
 """
 
 from __future__ import annotations
@@ -25,14 +35,14 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import filesystem, materialise, release, shared_dir
+from .common import discard, filesystem, held, materialise, mixed, release, shared_dir, word_keys
 
-ORDER = 4
-BITS = 12
-WINDOW = 12
-MAX_ENTRIES = 6_000_000
-BINS = 2048
-LOW, HIGH = -4.0, 8.0
+DISCOUNT = 3
+WINDOW = 2
+PAGE = 4_000_000
+CHUNK = 16_000_000  # characters scored together
+BINS = 256
+LOW, HIGH = -8.0, 8.0
 FOLDS = 5
 
 
@@ -44,95 +54,97 @@ def held_out(doc_id: Column) -> Column:
     return fold(doc_id) == 0
 
 
-# --- n-grams -------------------------------------------------------------------------------------
+# --- words ---------------------------------------------------------------------------------------
+
+_LETTER = np.array([chr(b).isalnum() if b < 128 else b != 255 for b in range(256)])
+
 
+def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """(a 64-bit hash of every word, the number of its text), in order."""
+    joined = b"\xff".join([t.lower().encode("utf-8", "surrogatepass") for t in texts]) + b"\xff"
+    buffer = np.frombuffer(joined, np.uint8)
+    letter = _LETTER[buffer]
+    for lead, size in ((0xC2, 2), (0xE2, 3)):  # signs and punctuation of U+0080 to U+00BF and U+2000 to U+2FFF
+        at = np.flatnonzero(buffer == lead)
+        for i in range(size):
+            letter[at + i] = False
+    alone = np.flatnonzero((buffer >= 0xE3) & (buffer <= 0xE9))
+    begin = letter & ~np.concatenate([[False], letter[:-1]])
+    begin[alone] = True
+    begin[alone + 3] |= letter[alone + 3]
+    start = np.flatnonzero(begin)
+    cuts = np.flatnonzero(begin | ~letter)
+    end = cuts[np.searchsorted(cuts, start, "right")]
+    return mixed(*word_keys(buffer, start, end)).view(np.int64), np.searchsorted(np.flatnonzero(buffer == 255), start)
 
-def grams(text: str, order: int = ORDER) -> np.ndarray:
-    """Keys of all runs of ``order`` characters; a character is 12 bits (code points from 2048 are folded)."""
-    code = np.frombuffer((" " + text.lower() + " ").encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64)
-    code = np.where(code < 2048, code, 2048 + code % 2048)
-    n = len(code) - order + 1
-    if n < 1:
-        return np.empty(0, np.int64)
-    key = code[:n]
-    for i in range(1, order):
-        key = key << BITS | code[i: i + n]
-    return key
 
+COUNTS = "key long, toxic long, ordinary long, toxic_last long, ordinary_last long"
 
-def count_grams(rows: DataFrame, order: int = ORDER) -> DataFrame:
-    """(key, toxic, ordinary) over ``rows(text, label)``: pre-aggregated in each batch, then summed."""
+
+def count_words(rows: DataFrame) -> DataFrame:
+    """In how many documents of ``rows(text, label, last)`` each word stands, by label and by whether the
+    row is of the last fold: pre-aggregated in each batch, then summed."""
 
     def run(batches):
+        release()
         for batch in batches:
-            out = []
-            for label in (0, 1):
-                keys = [grams(t, order) for t, y in zip(batch["text"], batch["label"], strict=True) if y == label and isinstance(t, str)]
-                if keys:
-                    k, n = np.unique(np.concatenate(keys), return_counts=True)
-                    out.append(pd.DataFrame({"key": k, "toxic": n * label, "ordinary": n * (1 - label)}))
-            if out:
-                yield pd.concat(out)
+            kept = batch[batch["text"].notna()]
+            kind = 2 * kept["last"].to_numpy(bool) + ~kept["label"].to_numpy().astype(bool)
+            key, owner = word_hashes(kept["text"].tolist())
+            order = np.lexsort((owner, key))
+            key, owner = key[order], owner[order]
+            once = np.ones(len(key), bool)
+            once[1:] = (key[1:] != key[:-1]) | (owner[1:] != owner[:-1])
+            words, number = np.unique(key[once], return_inverse=True)
+            n = np.bincount(4 * number.reshape(-1) + kind[owner[once]], minlength=4 * len(words)).reshape(-1, 4)
+            yield pd.DataFrame({"key": words, "toxic": n[:, 0], "ordinary": n[:, 1], "toxic_last": n[:, 2], "ordinary_last": n[:, 3]})
 
-    return rows.mapInPandas(run, "key long, toxic long, ordinary long").groupBy("key").agg(F.sum("toxic").alias("toxic"), F.sum("ordinary").alias("ordinary"))
+    columns = ("toxic", "ordinary", "toxic_last", "ordinary_last")
+    return rows.mapInPandas(run, COUNTS).groupBy("key").agg(*[F.sum(c).alias(c) for c in columns])
 
 
 # --- model ---------------------------------------------------------------------------------------
 
 
-def discount(counts: DataFrame, name: str) -> float:
-    """Absolute discount n1 / (n1 + 2 n2) of a column of counts."""
-    r = counts.agg(F.count_if(F.col(name) == 1).alias("a"), F.count_if(F.col(name) == 2).alias("b")).first()
-    return min(0.95, max(0.1, r["a"] / (r["a"] + 2 * r["b"]))) if r["a"] else 0.1
-
-
-def shared_backoff(grams_: DataFrame, order: int) -> DataFrame:
-    """(key, p): continuation probability of the last character of keys of ``order - 1`` characters.
-
-    How many different characters precede the key in either class, discounted, down to a uniform
-    distribution over the characters seen.
-    """
-    mask = (1 << (BITS * (order - 1))) - 1
-    types = grams_.groupBy(F.col("key").bitwiseAND(F.lit(mask)).alias("key")).agg(F.count("*").alias("c"))
-    if order == 2:
-        seen = types.agg(F.sum("c").alias("total"), F.count("*").alias("kinds"))
-        return types.crossJoin(F.broadcast(seen)).select("key", ((F.col("c") - 0.5 + F.lit(0.5)) / F.col("total")).alias("p"))
-    types = materialise(types, f"toxic-types{order}")
-    d = discount(types, "c")
-    context = types.groupBy(F.shiftright("key", BITS).alias("h")).agg(F.sum("c").alias("total"), F.count("*").alias("kinds"))
-    lower = shared_backoff(types.select("key"), order - 1).select(F.col("key").alias("k"), F.col("p").alias("q"))
-    low_mask = (1 << (BITS * (order - 2))) - 1
-    full = types.withColumn("h", F.shiftright("key", BITS)).join(context, "h")
-    full = full.join(lower, F.col("key").bitwiseAND(F.lit(low_mask)) == F.col("k"))
-    return full.select("key", ((F.greatest(F.col("c") - d, F.lit(0.0)) + d * F.col("kinds") * F.col("q")) / F.col("total")).alias("p"))
-
-
-def fit_model(rows: DataFrame, order: int = ORDER, limit: int = MAX_ENTRIES) -> tuple[str, str, int]:
-    """Paths of the tables (key, diff): toxic less ordinary log-probability for seen runs of characters,
-    and of the backoff weights for their contexts; and the order."""
-    spark = rows.sparkSession
-    counts = materialise(count_grams(rows, order), "toxic-counts")
-    if order > 2 and counts.count() > limit:
-        return fit_model(rows, order - 1, limit)
-    shared = shared_backoff(counts.select("key"), order).select(F.col("key").alias("k"), F.col("p").alias("q"))
-    classes = ("toxic", "ordinary")
-    d = {c: discount(counts, c) for c in classes}
-    aggs = [x for c in classes for x in (F.sum(c).alias(f"{c}_n"), F.count_if(F.col(c) > 0).alias(f"{c}_k"))]
-    context = counts.groupBy(F.shiftright("key", BITS).alias("h")).agg(*aggs)
-    for c in classes:
-        context = context.withColumn(f"{c}_w", F.when(F.col(f"{c}_n") > 0, d[c] * F.col(f"{c}_k") / F.col(f"{c}_n")).otherwise(1.0))
-    context = materialise(context, "toxic-contexts")
-    full = counts.withColumn("h", F.shiftright("key", BITS)).join(context, "h")
-    full = full.join(shared, F.col("key").bitwiseAND(F.lit((1 << (BITS * (order - 1))) - 1)) == F.col("k"))
-
-    def logp(c):
-        own = F.greatest(F.col(c) - d[c], F.lit(0.0)) / F.greatest(F.col(f"{c}_n"), F.lit(1))
-        return F.log(own + F.col(f"{c}_w") * F.col("q"))
-
-    seen, backoff = shared_dir(spark, "toxic-model"), shared_dir(spark, "toxic-backoff")
-    full.select("key", (logp("toxic") - logp("ordinary")).cast("float").alias("diff")).write.parquet(seen)
-    context.select(F.col("h").alias("key"), F.log(F.col("toxic_w") / F.col("ordinary_w")).cast("float").alias("diff")).write.parquet(backoff)
-    return seen, backoff, order
+class Model:
+    """A written table (page, key, diff), its number of pages, and the ratio of all words that it lacks."""
+
+    def __init__(self, path: str, pages: int, base: float):
+        self.path, self.pages, self.base = path, pages, base
+
+    def page(self, i: int) -> Lookup:
+        import pyarrow.dataset as ds
+
+        fs, place = filesystem(f"{self.path}/page={i}")
+        data = ds.dataset(place, filesystem=fs, format="parquet").to_table(["key", "diff"])
+        return Lookup(data["key"].to_numpy(), data["diff"].to_numpy())
+
+    def __call__(self, keys: np.ndarray) -> np.ndarray:
+        """Differences of the words' log-probabilities, toxic less ordinary."""
+        out = np.full(len(keys), self.base, np.float32)
+        for i in range(self.pages):
+            table = held(("toxic", self.path), lambda: self.page(0)) if self.pages == 1 else self.page(i)
+            value, found = table(keys)
+            out[found] = value[found]
+        return out
+
+
+def fit_model(counts: DataFrame, toxic: Column, ordinary: Column, page: int = PAGE) -> Model:
+    """The model of ``counts`` with the two classes' numbers of documents."""
+    own = counts.select("key", toxic.cast("double").alias("t"), ordinary.cast("double").alias("o"))
+    least = lambda c: F.sum(F.least(F.col(c), F.lit(float(DISCOUNT))))
+    kept = (F.col("t") > DISCOUNT) | (F.col("o") > DISCOUNT)
+    n = own.agg(F.sum("t").alias("t"), F.sum("o").alias("o"), least("t").alias("dt"), least("o").alias("do"), F.count_if(kept).alias("k")).first()
+    if not (n["t"] and n["o"]):
+        return Model("", 0, 0.0)
+    back = {"t": n["dt"] / n["t"], "o": n["do"] / n["o"]}
+    shared = (F.col("t") + F.col("o")) / (n["t"] + n["o"])
+    logp = lambda c: F.log(F.greatest(F.col(c) - DISCOUNT, F.lit(0.0)) / n[c] + back[c] * shared)
+    pages = -(-n["k"] // page)
+    path = shared_dir(counts.sparkSession, "toxic-model")
+    table = own.where(kept).select("key", (logp("t") - logp("o")).cast("float").alias("diff"), F.pmod(F.xxhash64("key"), F.lit(max(1, pages))).alias("page"))
+    table.write.partitionBy("page").parquet(path)
+    return Model(path, pages, float(np.log(back["t"] / back["o"])))
 
 
 class Lookup:
@@ -172,78 +184,88 @@ class Lookup:
         return out, found
 
 
-def load_table(uri: str) -> tuple[np.ndarray, np.ndarray]:
-    import pyarrow.dataset as ds
-
-    fs, place = filesystem(uri)
-    data = ds.dataset(place, filesystem=fs, format="parquet").to_table()
-    return data["key"].to_numpy(), data["diff"].to_numpy()
+# --- scores --------------------------------------------------------------------------------------
 
 
-# --- scores --------------------------------------------------------------------------------------
+def evidence(diff: np.ndarray, owner: np.ndarray, texts: int, window: int = WINDOW) -> tuple[np.ndarray, np.ndarray]:
+    """Of every text the largest mean difference over a passage, and the whole text's mean."""
+    diff = diff.astype(np.float64)
+    size = np.bincount(owner, minlength=texts)
+    total = np.bincount(owner, diff, texts)
+    best = np.where(size < window, total / window, -np.inf)
+    if len(diff) >= window:
+        sums = sum(diff[i: len(diff) - window + 1 + i] for i in range(window)) / window
+        inside = owner[: len(sums)] == owner[window - 1:]
+        np.maximum.at(best, owner[: len(sums)][inside], sums[inside])
+    return best, total / np.maximum(size, 1)
 
 
-def evidence(differences: np.ndarray, window: int = WINDOW) -> float:
-    """Largest mean difference over a passage of ``window`` characters (a shorter text: its sum / window)."""
-    if len(differences) < window:
-        return float(differences.sum() / window)
-    total = np.cumsum(np.concatenate([np.zeros(1), differences]))
-    return float((total[window:] - total[:-window]).max() / window)
+def chunks(texts: list, limit: int = CHUNK):
+    """(first, last) of runs of texts of about ``limit`` characters."""
+    first, size = 0, 0
+    for i, t in enumerate(texts):
+        size += len(t)
+        if size >= limit:
+            yield first, i + 1
+            first, size = i + 1, 0
+    if first < len(texts):
+        yield first, len(texts)
 
 
-def evidences(docs: DataFrame, seen: str, backoff: str, order: int = ORDER) -> DataFrame:
-    """(doc_id, x, mean) of every row: passage evidence and the whole text's mean difference."""
-    held: list = []
+def evidences(docs: DataFrame, model: Model, *keep: str) -> DataFrame:
+    """(keep..., x, mean) of every row of ``docs(keep..., text)``: passage evidence and the text's mean."""
 
     def run(batches):
-        release()
-        if not held:
-            held.extend(Lookup(*load_table(p)) for p in (seen, backoff))
+        if not model.pages == 1:
+            release()
         for batch in batches:
-            rows = []
-            for doc_id, text in zip(batch["doc_id"], batch["text"], strict=True):
-                keys = grams(text, order) if isinstance(text, str) else np.empty(0, np.int64)
-                diff, found = held[0](keys)
-                miss = np.flatnonzero(~found)
-                if len(miss):
-                    diff[miss] = held[1](keys[miss] >> BITS)[0]
-                rows.append((doc_id, evidence(diff), float(diff.mean()) if len(diff) else 0.0))
-            yield pd.DataFrame(rows, columns=["doc_id", "x", "mean"]).astype({"doc_id": "Int64"})
-
-    return docs.mapInPandas(run, "doc_id long, x double, mean double")
-
-
-def fit_curve(rows: DataFrame) -> tuple[float, float]:
-    """Slope and offset of the logistic curve over ``rows(x, label)``, from a histogram of fixed size."""
-    at = F.least(F.lit(BINS - 1), F.greatest(F.lit(0), ((F.col("x") - LOW) / (HIGH - LOW) * BINS).cast("int")))
-    table = rows.groupBy(at.alias("b"), "label").agg(F.count("*").alias("n")).collect()
-    x = np.array([LOW + (r["b"] + 0.5) * (HIGH - LOW) / BINS for r in table])
+            texts = [t if isinstance(t, str) else "" for t in batch["text"]]
+            x, mean = np.zeros(len(texts)), np.zeros(len(texts))
+            for a, b in chunks(texts):
+                key, owner = word_hashes(texts[a:b])
+                x[a:b], mean[a:b] = evidence(model(key), owner, b - a)
+            out = batch[list(keep)].copy()
+            out["x"], out["mean"] = x, mean
+            yield out
+
+    rows = docs.select(*keep, "text")
+    return rows.mapInPandas(run, ", ".join(f"{c} {t}" for c, t in rows.dtypes if c != "text") + ", x double, mean double")
+
+
+def fit_curve(rows: DataFrame) -> tuple[float, float, float]:
+    """Weights of passage evidence and mean, and the offset, of the logistic curve over
+    ``rows(x, mean, label)``, from a histogram of fixed size."""
+    at = lambda c: F.least(F.lit(BINS - 1), F.greatest(F.lit(0), ((F.col(c) - LOW) / (HIGH - LOW) * BINS).cast("int")))
+    table = rows.groupBy(at("x").alias("x"), at("mean").alias("m"), "label").agg(F.count("*").alias("n"), F.avg("x").alias("ax"), F.avg("mean").alias("am")).orderBy("x", "m", "label").collect()
     y, n = np.array([r["label"] for r in table], float), np.array([r["n"] for r in table], float)
     if len(set(y)) < 2:
         share = float((y * n).sum() / n.sum()) if len(y) else 0.0
-        return 0.0, float(np.log((share + 1e-9) / (1 - share + 1e-9)))
-    design, w = np.stack([x, np.ones_like(x)], 1), np.zeros(2)
-    ridge = np.diag([0.05, 1e-6])
+        return 0.0, 0.0, float(np.log((share + 1e-9) / (1 - share + 1e-9)))
+    design = np.array([[r["ax"], r["am"], 1.0] for r in table]).clip([LOW, LOW, 1], [HIGH, HIGH, 1])
+    w, ridge = np.zeros(3), np.diag([0.05, 0.05, 1e-6])
     for _ in range(100):
         p = 1 / (1 + np.exp(-np.clip(design @ w, -40, 40)))
         step = np.linalg.solve((design * (n * p * (1 - p))[:, None]).T @ design + ridge, design.T @ (n * (y - p)) - ridge @ w)
         w = w + np.clip(step, -5, 5)
         if np.abs(step).max() < 1e-9:
             break
-    return float(w[0]), float(w[1])
+    return float(w[0]), float(w[1]), float(w[2])
 
 
-def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
+def score(docs: DataFrame, labels: DataFrame, page: int = PAGE) -> DataFrame:
     """Per row of ``docs(doc_id, text)``: doc_id, held_out, score, predicted, evidence, mean_difference."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     known = labels.where("doc_id IS NOT NULL AND toxic IS NOT NULL").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").cast("int").alias("label"))
     part = fold(F.col("doc_id"))
     # labels grow with the documents, so they are never broadcast: the labelled texts are shuffled at any size
     learnt = docs.where(part > 0).join(known.where(part > 0).hint("merge"), "doc_id")
-    learnt = materialise(learnt.select("text", "label", part.alias("part")), "toxic-learnt")
-    kept_out = learnt.where(F.col("part") == FOLDS - 1).select(F.col("label").cast("long").alias("doc_id"), "text")
-    unseen = evidences(kept_out, *fit_model(learnt.where(F.col("part") < FOLDS - 1).select("text", "label")))
-    a, b = fit_curve(unseen.select("x", F.col("doc_id").cast("int").alias("label")))
-    found = materialise(evidences(docs, *fit_model(learnt.select("text", "label"))), "toxic-evidence")
-    p = F.lit(1.0) / (F.lit(1.0) + F.exp(-(F.lit(a) * F.col("x") + F.lit(b))))
+    learnt = materialise(learnt.select("text", "label", (part == FOLDS - 1).alias("last")), "toxic-learnt")
+    counts = materialise(count_words(learnt), "toxic-counts")
+    early = fit_model(counts, F.col("toxic"), F.col("ordinary"), page)
+    a, b, c = fit_curve(evidences(learnt.where("last"), early, "label"))
+    model = fit_model(counts, F.col("toxic") + F.col("toxic_last"), F.col("ordinary") + F.col("ordinary_last"), page)
+    discard(learnt, counts)
+    clipped = lambda v: F.greatest(F.lit(LOW), F.least(F.lit(HIGH), F.col(v)))
+    p = F.lit(1.0) / (F.lit(1.0) + F.exp(-(F.lit(a) * clipped("x") + F.lit(b) * clipped("mean") + F.lit(c))))
+    found = evidences(docs, model, "doc_id")
     return found.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), p.alias("score"), (p >= 0.5).cast("int").alias("predicted"), F.col("x").alias("evidence"), F.col("mean").alias("mean_difference"))

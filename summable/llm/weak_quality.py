@@ -24,7 +24,7 @@ from .common import materialise
 
 SAMPLE = 6000
 BUCKETS = 4096
-ROUNDS = 200
+ROUNDS = 500
 #: Frequent function words of the languages covered.
 FUNCTION_WORDS = frozenset(
     "the of and to in is it that for was on are with as be at by this a an "
@@ -109,25 +109,27 @@ def pattern_votes(ids: np.ndarray) -> np.ndarray:
     return np.stack(digits[::-1], axis=1)
 
 
-#: Prior belief about any labeller: vote probabilities (bad, abstain, good) on bad and on good documents.
-PRIOR = np.array([[0.35, 0.15, 0.5], [0.01, 0.14, 0.85]])
-PRIOR_WEIGHT = 0.3  # of the documents of a class
+#: Belief about any labeller before it is seen: chance that a vote is (bad, good) on bad and on good
+#: documents, worth ``PSEUDO`` documents of each class whatever their number.
+PRIOR = np.array([[0.4, 0.6], [0.01, 0.99]])
+PSEUDO = 5.0
 
 
 def expectation_maximisation(patterns: np.ndarray, counts: np.ndarray, rounds: int = ROUNDS) -> tuple[float, np.ndarray, np.ndarray]:
     """(share of good, vote probabilities[labeller, class, vote], posterior of good for each pattern).
 
-    Labellers are independent given the class. The prior says what a labeller is for: it rarely calls a
-    good document bad. It keeps the classes from settling on another split, such as short and long.
+    Labellers are independent given the class. An abstention says nothing: the probabilities are of votes
+    that are cast, so the classes cannot settle on short against long texts, which differ in who abstains.
+    The start, a document is good unless a labeller objects, says which class is which.
     """
-    hot = np.stack([(patterns == v).astype(float) for v in (-1, 0, 1)], axis=2)
+    cast = np.stack([(patterns == v).astype(float) for v in (-1, 1)], axis=2)
     good = 1 / (1 + np.exp(-(2.0 - 3.0 * (patterns < 0).sum(axis=1))))
     for _ in range(rounds):
         weight = np.stack([counts * (1 - good), counts * good])
         share = (weight[1].sum() + 1) / (counts.sum() + 2)
-        tally = np.einsum("cp,plv->lcv", weight, hot) + (PRIOR_WEIGHT * weight.sum(axis=1)[:, None] + 1) * PRIOR
+        tally = np.einsum("cp,plv->lcv", weight, cast) + PSEUDO * PRIOR
         table = tally / tally.sum(axis=2, keepdims=True)
-        logp = np.einsum("plv,lcv->pc", hot, np.log(table)) + np.log([1 - share, share])
+        logp = np.einsum("plv,lcv->pc", cast, np.log(table)) + np.log([1 - share, share])
         new = 1 / (1 + np.exp(np.clip(logp[:, 0] - logp[:, 1], -60, 60)))
         done = np.abs(new - good).max() < 1e-10
         good = new
@@ -136,10 +138,10 @@ def expectation_maximisation(patterns: np.ndarray, counts: np.ndarray, rounds: i
     return float(share), table, good
 
 
-def accuracies(share: float, table: np.ndarray) -> np.ndarray:
-    """Probability that a labeller is right when it votes."""
-    right = share * table[:, 1, 2] + (1 - share) * table[:, 0, 0]
-    return right / (right + share * table[:, 1, 0] + (1 - share) * table[:, 0, 2])
+def accuracies(patterns: np.ndarray, counts: np.ndarray, posterior: np.ndarray) -> np.ndarray:
+    """Estimated probability that a labeller is right when it votes (NaN for one that never does)."""
+    right = (counts * posterior) @ (patterns > 0) + (counts * (1 - posterior)) @ (patterns < 0)
+    return right / np.where((votes := counts @ (patterns != 0)) > 0, votes, np.nan)
 
 
 def buckets(text) -> np.ndarray:

@@ -17,24 +17,60 @@ SF, LARGER = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
 # --- 3: weak labels ------------------------------------------------------------------------------
 
 
-def test_op3_recovers_accuracies_and_classes():
+@pytest.mark.parametrize("n", [2_000, 100_000])
+def test_op3_recovers_accuracies_and_classes(n):
     rng = np.random.default_rng(1)
-    n = 20_000
-    good = rng.random(n) < 0.85
+    good = rng.random(n) < 0.7
     cols = []
-    for right_bad in (0.6, 0.5, 0.4, 0.3, 0.5, 0.2, 0.4, 0.3):
-        v = np.where(good, np.where(rng.random(n) < 0.01, -1, 1), np.where(rng.random(n) < right_bad, -1, 1))
+    for wrong_good, right_bad in ((0.05, 0.9), (0.1, 0.8), (0.02, 0.7), (0.15, 0.85), (0.05, 0.6), (0.1, 0.9), (0.03, 0.75), (0.08, 0.8)):
+        v = np.where(good, np.where(rng.random(n) < wrong_good, -1, 1), np.where(rng.random(n) < right_bad, -1, 1))
         cols.append(np.where(rng.random(n) < 0.1, 0, v))
     votes = np.stack(cols, 1)
     patterns, inverse, counts = np.unique(votes, axis=0, return_inverse=True, return_counts=True)
     share, table, post = weak_quality.expectation_maximisation(patterns, counts.astype(float))
-    assert share == pytest.approx(0.85, abs=0.05)
+    assert share == pytest.approx(0.7, abs=0.03)
     assert ((post[inverse.reshape(-1)] >= 0.5) == good).mean() > 0.97
-    assert (weak_quality.accuracies(share, table) > 0.7).all()
+    truth = np.where(good, 1, -1)[:, None]
+    right = (votes == truth).sum(axis=0) / (votes != 0).sum(axis=0)
+    assert np.abs(weak_quality.accuracies(patterns, counts.astype(float), post) - right).max() < 0.02
     ids = np.array([weak_quality.pattern_id(tuple(p)) for p in patterns])
     assert (weak_quality.pattern_votes(ids) == patterns).all()
 
 
+def test_op3_against_a_fit_over_documents(spark):
+    """Posteriors of whole texts by a plain loop over documents; ties get equal results."""
+    rows = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{SF}/documents.parquet").collect()]
+    votes = [weak_quality.votes(t) for _, t in rows]
+    good = [1 / (1 + np.exp(-(2.0 - 3.0 * v.count(-1)))) for v in votes]
+    for _ in range(weak_quality.ROUNDS):
+        share = (sum(good) + 1) / (len(good) + 2)
+        chance = []
+        for k in range(len(votes[0])):
+            cell = {(c, x): weak_quality.PSEUDO * weak_quality.PRIOR[c][int(x > 0)] for c in (0, 1) for x in (-1, 1)}
+            for v, g in zip(votes, good, strict=True):
+                if v[k]:
+                    cell[0, v[k]] += 1 - g
+                    cell[1, v[k]] += g
+            chance.append({(c, x): cell[c, x] / (cell[c, -1] + cell[c, 1]) for c, x in cell})
+        new = []
+        for v in votes:
+            p = [np.log(1 - share), np.log(share)]
+            for k, x in enumerate(v):
+                if x:
+                    p = [p[c] + np.log(chance[k][c, x]) for c in (0, 1)]
+            new.append(1 / (1 + np.exp(min(60, max(-60, p[0] - p[1])))))
+        done = max(abs(x - y) for x, y in zip(new, good, strict=True)) < 1e-10
+        good = new
+        if done:
+            break
+    got = {r["doc_id"]: r for r in weak_quality.classify(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for (i, t), v, g in zip(rows, votes, good, strict=True):
+        assert got[i]["posterior"] == pytest.approx(g, abs=1e-6) and got[i]["votes"] == "".join("-0+"[x + 1] for x in v)
+    by_text = {}
+    for i, t in rows:
+        assert by_text.setdefault(t, got[i]["score"]) == got[i]["score"] and got[i]["good"] == (got[i]["score"] >= 0.5)
+
+
 def test_op3_letters_count_wherever_they_stand():
     text = "1" * 5000 + " plain words"
     facts = {"text": text, "words": text.split(), "n": 3}
@@ -45,7 +81,7 @@ def test_op3_letters_count_wherever_they_stand():
 def test_op3_agrees_with_labels_it_never_saw(spark):
     got = queries.op3_weak_quality(spark, LARGER).toPandas()
     m = got.merge(pd.read_parquet(f"{LARGER}/labels.parquet"), on="doc_id")
-    assert ((m.score >= 0.5) == (m.quality == 1)).mean() > 0.93
+    assert ((m.score >= 0.5) == (m.quality == 1)).mean() > 0.95
     assert m[m.quality == 1].good.mean() > 0.97
     odd = spark.createDataFrame([(1, None), (None, ""), (2, "a"), (2, "a"), (3, "word " * 5000)], "doc_id long, text string")
     assert weak_quality.classify(odd).count() == 5
@@ -81,55 +117,80 @@ def test_op4_learns_words_and_ignores_held_out_labels(spark):
     assert again == {i: r["score"] for i, r in got.items()}
 
 
-def test_op4_probabilities_are_kneser_ney(spark):
-    rows, labels = toy(80)
-    df = spark.createDataFrame([(t, y) for (_, t), (_, y) in zip(rows, labels, strict=True)], "text string, label int")
-    seen, _, order = toxicity.fit_model(df, order=3)
-    keys, diff = toxicity.load_table(seen)
-    counts = [{}, {}]
-    for (_, t), (_, y) in zip(rows, labels, strict=True):
-        for k in toxicity.grams(t, 3).tolist():
-            counts[y][k] = counts[y].get(k, 0) + 1
-    pooled, bits, mask = set(counts[0]) | set(counts[1]), toxicity.BITS, (1 << toxicity.BITS) - 1
-
-    def d(c):
-        a, b = sum(v == 1 for v in c.values()), sum(v == 2 for v in c.values())
-        return min(0.95, max(0.1, a / (a + 2 * b))) if a else 0.1
-
-    two = {}
-    for k in pooled:
-        two[k & (mask << bits | mask)] = two.get(k & (mask << bits | mask), 0) + 1
-    one = {}
-    for k in two:
-        one[k & mask] = one.get(k & mask, 0) + 1
-    p1 = {k: v / sum(one.values()) for k, v in one.items()}
-    d2 = d(two)
-    tot, kinds = {}, {}
-    for k, v in two.items():
-        tot[k >> bits], kinds[k >> bits] = tot.get(k >> bits, 0) + v, kinds.get(k >> bits, 0) + 1
-    p2 = {k: (max(v - d2, 0) + d2 * kinds[k >> bits] * p1[k & mask]) / tot[k >> bits] for k, v in two.items()}
-    assert order == 3 and set(keys.tolist()) == pooled
-
-    def logp(c, k):
-        ctx = {x: v for x, v in c.items() if x >> bits == k >> bits}
-        n, w = sum(ctx.values()), 1.0
-        if n:
-            w = d(c) * len(ctx) / n
-        return np.log(max(c.get(k, 0) - d(c), 0) / max(n, 1) + w * p2[k & (mask << bits | mask)])
-
-    for k, v in list(zip(keys.tolist(), diff.tolist(), strict=True))[::7]:
-        assert v == pytest.approx(logp(counts[1], k) - logp(counts[0], k), abs=1e-4)
-
-
-def test_op4_lookup_and_order_fallback(spark):
+def plain_words(text):
+    """Words by a plain expression: runs of letters and digits, and single characters of U+3000 to U+9FFF."""
+    import regex
+
+    return regex.findall(r"[\u3000-\u9FFF]|[^\W_\u00A0-\u00BF\u2000-\u2FFF\u3000-\u9FFF]+", (text or "").lower())
+
+
+def brute_scores(rows, labels):
+    """score by id, from dictionaries: counts of documents, both models, evidence and the fitted curve."""
+    import zlib
+    from collections import Counter
+
+    fold = {i: zlib.crc32(str(i).encode()) % 5 for i, _ in rows}
+
+    def model(folds):
+        c = [Counter(), Counter()]
+        for i, t in rows:
+            if i in labels and fold[i] in folds:
+                c[labels[i]].update(set(plain_words(t)))
+        n = [sum(x.values()) for x in c]
+        back = [sum(min(v, toxicity.DISCOUNT) for v in x.values()) / m for x, m in zip(c, n, strict=True)]
+
+        def diff(w):
+            q = (c[0][w] + c[1][w]) / sum(n)
+            if max(c[0][w], c[1][w]) <= toxicity.DISCOUNT:
+                return np.log(back[1] / back[0])
+            p = [max(c[k][w] - toxicity.DISCOUNT, 0) / n[k] + back[k] * q for k in (0, 1)]
+            return np.log(p[1] / p[0])
+
+        def both(text):
+            d = [diff(w) for w in plain_words(text)]
+            if len(d) < 2:
+                return sum(d) / 2, sum(d) / max(1, len(d))
+            return max((a + b) / 2 for a, b in zip(d, d[1:])), sum(d) / len(d)
+
+        return both
+
+    early, late = model({1, 2, 3}), model({1, 2, 3, 4})
+    fit = [(*early(t), 1.0, labels[i]) for i, t in rows if i in labels and fold[i] == 4]
+    x, y, w = np.array([f[:3] for f in fit]), np.array([f[3] for f in fit]), np.zeros(3)
+    ridge = np.diag([0.05, 0.05, 1e-6])
+    for _ in range(200):
+        p = 1 / (1 + np.exp(-np.clip(x @ w, -40, 40)))
+        step = np.linalg.solve((x * (p * (1 - p))[:, None]).T @ x + ridge, x.T @ (y - p) - ridge @ w)
+        w = w + np.clip(step, -5, 5)
+    return {i: 1 / (1 + np.exp(-(np.array([*late(t), 1.0]) @ w))) for i, t in rows}
+
+
+def test_op4_words_and_scores_against_brute_force(spark):
+    texts = ["It's 漢字mixed ÉTÉ\u00a0one\u2014two", "", "snake_case 3rd", "\u3042a b\u9f9c", "x" * 40 + " " + "x" * 41]
+    key, owner = toxicity.word_hashes(texts)
+    names = {}
+    assert len(key) == sum(len(plain_words(t)) for t in texts)
+    for (k, o), (j, w) in zip(zip(key.tolist(), owner.tolist(), strict=True), [(j, w) for j, t in enumerate(texts) for w in plain_words(t)], strict=True):
+        assert o == j and names.setdefault(w, k) == k
+    assert len(set(names.values())) == len(names)
+    rows = [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{LARGER}/documents.parquet").collect()]
+    labels = {r["doc_id"]: r["toxic"] for r in spark.read.parquet(f"{LARGER}/labels.parquet").collect()}
+    want = brute_scores(rows, labels)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    given = spark.createDataFrame(list(labels.items()), "doc_id long, toxic int")
+    got = {r["doc_id"]: r["score"] for r in toxicity.score(df, given).collect()}
+    assert got.keys() == want.keys()
+    assert max(abs(got[i] - want[i]) for i in want) < 0.02  # the curve is fitted to a histogram
+    paged = {r["doc_id"]: r["score"] for r in toxicity.score(df, given, page=50).collect()}
+    assert paged == pytest.approx(got, abs=1e-9)
+
+
+def test_op4_lookup():
     rng = np.random.default_rng(3)
     keys = np.unique(rng.integers(0, 2**48, 5000))
     table = toxicity.Lookup(keys, np.arange(len(keys)).astype(np.float32))
     values, found = table(np.concatenate([keys, keys[:10] + 1]))
     assert (values[: len(keys)] == np.arange(len(keys))).all() and found[: len(keys)].all()
-    rows, labels = toy(40)
-    df = spark.createDataFrame([(t, y) for (_, t), (_, y) in zip(rows, labels, strict=True)], "text string, label int")
-    assert toxicity.fit_model(df, limit=5)[2] == 2
 
 
 def test_op4_counts_every_row_that_may_be_learnt_from(spark):
@@ -158,7 +219,8 @@ def test_op4_held_out_accuracy(spark):
     got = queries.op4_toxicity(spark, "/root/testdata/sf0.1").toPandas()
     m = got.merge(pd.read_parquet("/root/testdata/sf0.1/labels.parquet"), on="doc_id")
     m = m[m.held_out]
-    assert (m.predicted == m.toxic).mean() > 0.9 and m[m.toxic == 0].predicted.mean() < 0.03
+    assert (m.predicted == m.toxic).mean() > 0.95 and m[m.toxic == 0].predicted.mean() < 0.03
+    assert m[m.toxic == 1].predicted.mean() > 0.85
     assert got.score.between(0, 1).all()
 
 
