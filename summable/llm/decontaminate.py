@@ -4,7 +4,9 @@ A test item with an error budget of k edits is split into k+1 pieces; a passage
 least one piece unchanged. One automaton over all pieces finds exact piece hits in every whole text,
 and each hit's neighbourhood is verified with Myers' bit-parallel distance.
 
-Texts and items are compared in lower case, words apart by one space, ASCII punctuation removed.
+Texts and items are compared in lower case, words apart by one space, ASCII punctuation removed. An item
+without an error budget is found only as whole words, and one shorter than ``MIN_PIECE`` characters only as
+a whole text: a single "yes" says nothing about a document.
 
 The items are a stated query set: they are sent to all tasks in blocks of a bounded number of
 characters, one pass over the documents for each block, so memory does not follow the benchmark.
@@ -15,6 +17,7 @@ normalisation are searched once and reported under each id.
 
 from __future__ import annotations
 
+import uuid
 from functools import reduce
 
 import ahocorasick
@@ -22,7 +25,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import filter_rows, release
+from .common import filter_rows, held
 
 ERROR_RATE = 0.05
 MIN_PIECE = 12
@@ -79,12 +82,16 @@ class Pattern:
 
 
 class Searcher:
+    """One automaton over the pieces of all items; lines and items without a budget have a space at either end."""
+
     def __init__(self, items: list[tuple[int, str]], rate: float = ERROR_RATE, min_piece: int = MIN_PIECE):
         by_text: dict[str, list[int]] = {}
+        self.short: dict[str, list[int]] = {}
         for i, t in items:
             if n := normalise(t):
-                by_text.setdefault(n, []).append(i)
-        self.patterns = [Pattern(t, budget(len(t), rate, min_piece)) for t in by_text]
+                found = self.short if len(n) < min_piece else by_text
+                found.setdefault(n if budget(len(n), rate, min_piece) or len(n) < min_piece else f" {n} ", []).append(i)
+        self.patterns = [Pattern(t, 0 if t[0] == " " else budget(len(t), rate, min_piece)) for t in by_text]
         self.ids = list(by_text.values())
         owners: dict[str, list[tuple[int, int]]] = {}
         for p, pattern in enumerate(self.patterns):
@@ -99,8 +106,10 @@ class Searcher:
     def search(self, text: str | None) -> list[tuple[int, int, int]]:
         """(item id, distance, where the passage ends in the normalised text), best place per item."""
         line = normalise(text)
+        whole = [(i, 0, len(line)) for i in self.short.get(line, ())]
         if not line or not self.patterns:
-            return []
+            return whole
+        line = f" {line} "
         found: dict[int, tuple[int, int]] = {}
         tried: set[tuple[int, int]] = set()
         for end, (size, own) in self.automaton.iter(line):
@@ -119,7 +128,8 @@ class Searcher:
                 least, at = pattern.best(line[low: start + len(pattern.text) + k])
                 if least <= k and (p not in found or (least, low + at) < found[p]):
                     found[p] = (least, low + at)
-        return [(i, d, at) for p, (d, at) in found.items() for i in self.ids[p]]
+        ends = {p: min(at - (2 if self.patterns[p].text[0] == " " else 1), len(line) - 2) for p, (_, at) in found.items()}
+        return whole + [(i, d, ends[p]) for p, (d, _) in found.items() for i in self.ids[p]]
 
 
 def item_blocks(items: DataFrame, limit: int = BLOCK_CHARS):
@@ -141,15 +151,12 @@ def leaks(docs: DataFrame, items: DataFrame, rate: float = ERROR_RATE, min_piece
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("text IS NOT NULL")
 
     def over(block):
-        sent = spark.sparkContext.broadcast(block)
-        held = []
+        sent, name = spark.sparkContext.broadcast(block), uuid.uuid4().hex
 
         def run(batches):
-            release()
-            if not held:
-                held.append(Searcher(sent.value, rate, min_piece))
+            searcher = held(("searcher", name), lambda: Searcher(sent.value, rate, min_piece))
             for batch in batches:
-                rows = [(d, i, n, at) for d, t in zip(batch["doc_id"], batch["text"], strict=True) for i, n, at in held[0].search(t)]
+                rows = [(d, i, n, at) for d, t in zip(batch["doc_id"], batch["text"], strict=True) for i, n, at in searcher.search(t)]
                 yield pd.DataFrame(rows, columns=["doc_id", "item_id", "distance", "position"]).astype({"doc_id": "Int64", "item_id": "int64", "distance": "int32", "position": "int32"})
 
         return texts.mapInPandas(run, HIT)
@@ -163,14 +170,11 @@ def clean(docs: DataFrame, items: DataFrame, rate: float = ERROR_RATE, min_piece
     spark = docs.sparkSession
 
     def without(rows, block):
-        sent = spark.sparkContext.broadcast(block)
-        held = []
+        sent, name = spark.sparkContext.broadcast(block), uuid.uuid4().hex
 
         def keep(part):
-            if not held:
-                release()
-                held.append(Searcher(sent.value, rate, min_piece))
-            return [not held[0].search(t) for t in part["text"]]
+            searcher = held(("searcher", name), lambda: Searcher(sent.value, rate, min_piece))
+            return [not searcher.search(t) for t in part["text"]]
 
         return filter_rows(rows, ["text"], keep)
 
