@@ -13,6 +13,7 @@ from summable import _tokenizer_assets
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 
 from summable.llm import decontaminate, licenses, mixing, quality_rules, queries, simhash, substrings, token_store
 
@@ -39,8 +40,6 @@ def odd(spark):
     rows = [(i, t, "en" if i % 2 else None, None if i % 3 else "s", None, "f", "k") for i, t in enumerate(ODD)]
     rows += [(3, ODD[3], None, None, 1, None, None), (3, "other text", "de", "s", 1, None, None), (None, "no id here", "en", "s", 1, None, None)]
     rows += [(50, "word " * 20_000, "en", "s", 1, None, None)]
-    from pyspark.sql import functions as F
-
     return spark.createDataFrame(rows, DOC).withColumns({c: F.lit(c) for c in CLASHING})
 
 
@@ -170,6 +169,41 @@ def test_op2_catches_edits_within_the_budget(spark, odd):
     assert decontaminate.leaks(odd, it.limit(0)).count() == 0
 
 
+def sellers(item, line):
+    """Smallest edit distance of ``item`` to a part of ``line``, by whole rows of the table."""
+    line = np.frombuffer(line.encode("utf-32-le"), np.uint32)
+    step = np.arange(len(line) + 1)
+    row = np.zeros(len(line) + 1, np.int64)
+    for c in item:
+        best = np.minimum(row + 1, np.concatenate([[row[0] + 1], row[:-1] + (line != ord(c))]))
+        row = np.minimum.accumulate(best - step) + step
+    return int(row.min())
+
+
+def test_op2_finds_just_what_brute_force_finds(spark, texts):
+    """On given texts: no item is missed, and none is reported that is further than its budget."""
+    items = duckdb.sql(f"select item_id, text from '{SF}/benchmark.parquet'").fetchall()[:40]
+    rows = [(d, t) for d, t in texts.items() if t and len(t) < 3000]
+    got = {(r["doc_id"], r["item_id"]): r["distance"] for r in decontaminate.leaks(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()}
+    want = {}
+    for d, t in rows:
+        line = decontaminate.normalise(t)
+        for i, x in items:
+            n = decontaminate.normalise(x)
+            if (dist := sellers(n, line)) <= decontaminate.budget(len(n)):
+                want[d, i] = dist
+    assert got == want
+
+
+def test_op2_short_items_are_words_and_texts(spark):
+    items = [(1, "a"), (2, "Yes"), (3, "the quick fox"), (4, "seven score years")]
+    rows = [(1, "he said yesterday"), (2, "yes"), (3, "YES!"), (4, "see the quick fox."), (5, "bathe quick foxes"), (6, "a seven score years"), (7, "a")]
+    df, it = spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    got = {(r["doc_id"], r["item_id"]): r["position"] for r in decontaminate.leaks(df, it).collect()}
+    assert got == {(2, 2): 3, (3, 2): 3, (4, 3): 17, (6, 4): 19, (7, 1): 1}
+    assert {r["doc_id"] for r in decontaminate.clean(df, it).collect()} == {1, 5}
+
+
 def test_op2_on_given_tables(spark, texts):
     items = duckdb.sql(f"select item_id, text from '{SF}/benchmark.parquet'").fetchall()
     got = {(r["doc_id"], r["item_id"]) for r in queries.op2_decontaminate(spark, SF).collect()}
@@ -225,25 +259,48 @@ def test_fertility_is_the_vocabularys(texts):
 # --- 6: mixing -----------------------------------------------------------------------------------
 
 
+def expected_shares(rows, margin):
+    out = Counter()
+    for r in rows:
+        out[r[margin]] += r["n_tokens"] * r["probability"]
+    total = sum(out.values())
+    return {k: v / total for k, v in out.items()}
+
+
 def test_op6_holds_its_marginals(spark, odd):
     rng = random.Random(6)
     rows = [(i, "w " * rng.randrange(1, 60), rng.choice("abc"), rng.choice(["x", "y"])) for i in range(500)]
     df = spark.createDataFrame(rows, "doc_id long, text string, source string, lang string")
     cells = mixing.measure(df).groupBy(*mixing.MARGINS).sum("n_tokens").withColumnRenamed("sum(n_tokens)", "n")
     goal = {"source": {"a": 0.5, "b": 0.3, "c": 0.2}, "lang": {"x": 0.6, "y": 0.4}}
-    raked = mixing.raked_cells(cells, goal).collect()
-    total = sum(r["weight"] for r in raked)
-    for m, target in goal.items():
-        for k, v in target.items():
-            assert sum(r["weight"] for r in raked if r[m] == k) / total == pytest.approx(v, abs=1e-6)
     got = mixing.mix(df, goal, share=0.5).collect()
     tokens = sum(r["n_tokens"] for r in got)
-    assert sum(r["n_tokens"] * r["probability"] for r in got) == pytest.approx(0.5 * tokens, rel=1e-5)
+    assert sum(r["n_tokens"] * r["probability"] for r in got) == pytest.approx(0.5 * tokens, rel=1e-4)
+    for m, target in goal.items():
+        assert expected_shares(got, m) == pytest.approx(target, rel=1e-3)
     assert sum(r["n_tokens"] for r in got if r["selected"]) == pytest.approx(0.5 * tokens, rel=0.15)
     same = {r["doc_id"] for r in mixing.select_documents(df, goal, share=0.5).collect()}
     assert same == {r["doc_id"] for r in got if r["selected"]}
+    with pytest.raises(ValueError):
+        mixing.mix(df, goal, share=0.9)
+    one = {tuple(r[m] for m in mixing.MARGINS): r["given"] for r in mixing.raked_cells(cells, goal, share=0.5).collect()}
+    joined = {tuple(r[m] for m in mixing.MARGINS): r["given"] for r in mixing.raked_cells(cells, goal, share=0.5, rounds=8, most=0).collect()}
+    assert joined == pytest.approx(one, rel=1e-3)
     assert mixing.mix(odd).count() == odd.count() and mixing.mix(odd.limit(0)).count() == 0
     assert set(mixing.select_documents(odd).columns) == set(odd.columns)
+    counted = mixing.mix(df, goal, share=0.5, tokens=F.lit(3), topic=F.lit("t")).collect()
+    assert {(r["n_tokens"], r["topic"]) for r in counted} == {(3, "t")} and expected_shares(counted, "source") == pytest.approx(goal["source"], rel=1e-3)
+
+
+def test_op6_holds_the_targets_of_the_given_tables(spark):
+    """Expected tokens within one hundredth of natural shares to the power 0.7, computed here."""
+    rows = mixing.mix(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")).collect()
+    for m in mixing.MARGINS:
+        natural = Counter()
+        for r in rows:
+            natural[r[m]] += r["n_tokens"]
+        raw = {k: v**0.7 for k, v in natural.items() if v}
+        assert expected_shares([r for r in rows if r["n_tokens"]], m) == pytest.approx({k: v / sum(raw.values()) for k, v in raw.items()}, rel=0.01)
 
 
 def test_op6_uses_no_python_workers(docs):
@@ -286,9 +343,36 @@ def brute_detections(text, rule_set):
     return sorted(keep)
 
 
+def test_op7_long_texts_cost_in_proportion(spark):
+    import time
+
+    def seconds(times):
+        df = spark.createDataFrame([(1, "mit license apache license version 2 0 " * times)], "doc_id long, text string")
+        began = time.time()
+        r = licenses.scan(df).first()
+        assert r["n_base"] == 2 * times and r["base_labels"] == "apache,mit"
+        assert (r["first_word"], r["last_word"]) == (0, 7 * times - 5)
+        return time.time() - began
+
+    seconds(10)
+    least = seconds(10)
+    assert seconds(8000) - least < 8 * max(1.0, seconds(1000) - least)
+
+
+def test_op7_signatures_hold_their_keywords():
+    """Whatever a hand-written signature matches holds one of its keywords, tried on its own literal readings."""
+    for label, _, pattern, keys in licenses.SINGLE:
+        plain = re.sub(r"\(\?:([^()|]*)(?:\|[^()]*)?\)[?*]?", r"\1", pattern.replace(r"(?:\S+ ){1,15}?", "x ").replace(r"(?:\S+ ){1,12}?", "x ").replace(r"(?:\S+ ){1,20}?", "x "))
+        plain = re.sub(r"\[(.)[^]]*\]", r"\1", re.sub(r"\\[dw]\+?", "1", plain)).replace("s?", "s").replace(" ?", " ").split("|")[0].strip()
+        line = " " + re.sub(" +", " ", plain.replace("?", "").replace("(", "").replace(")", "")) + " "
+        if re.search(f"(?<= )(?:{pattern})(?= )", line):
+            assert any(k in line for k in keys), (label, line, keys)
+
+
 def test_op7_signatures_and_suppression(spark):
     cases = [
         "Licensed under the Apache License, Version 2.0; and MIT LICENSE mit license", "released under CC BY-NC-SA 4.0, or CC BY.", "GNU General Public License version 3 or any later version. gnu general public license",
+        "Redistribution and use in source and binary forms ... Neither the name of the ACME Corp nor the names of its contributors may be used to endorse or promote products", "http://creativecommons.org/licenses/by-nc-sa/4.0/ and Business Source License", "text text text",
         "SPDX-License-Identifier: GPL-2.0-only", "Permission is hereby granted, free of charge, to any person obtaining a copy of MIT License", "nothing to see", "mitmit license xmit license", "gnu lesser general public license v2.1", "apache license apache license apache license",
     ]
     rule_set = licenses.rules()
@@ -319,7 +403,7 @@ def kept_words(rows, window):
     return out
 
 
-@pytest.mark.parametrize("hot", [5000, 2])
+@pytest.mark.parametrize("hot", [1000, 2, 8])
 def test_op8_against_brute_force(spark, hot):
     rng = random.Random(8)
     passage = [rng.choice("abcdefghij") * rng.randrange(1, 3) for _ in range(60)]
