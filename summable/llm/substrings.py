@@ -16,9 +16,10 @@ anchors, so
 5. documents collect the reports of their segments, and drop the covered words.
 
 An anchor with more than ``HOT`` distinct segments (a passage shared by very many documents) is not
-kept together: its segments are cut into single windows, equal windows are added up before they are dealt
-by their own digest, and what a shard reports goes back to the segments that hold the window over salted
-copies, so no task gets a row for each segment of a passage.
+kept together: its segments are cut again, into runs of windows that agree on ``FINER`` further anchors as
+well, and what is still too many for one anchor into single windows. Equal pieces are added up before they
+are dealt, and what a shard reports of a piece goes back to the segments that hold it over salted copies,
+so no task gets a row for each segment of a passage.
 
 Words are told apart by ``word_keys``; segments and single windows by 128-bit BLAKE2 digests of their
 words' keys. Anchors are plain hashes: a collision there costs time, not results.
@@ -42,7 +43,8 @@ from .common import discard, materialise, mixed, numbered, release, shuffle_part
 
 WINDOW = 35
 GRAM = 6
-HOT = 400
+HOT = 1000
+FINER = 3
 SALTS = 32
 SHARD_WORDS = 250_000
 
@@ -81,36 +83,49 @@ def digests(rows: np.ndarray, first: np.ndarray, stop: np.ndarray) -> np.ndarray
     return np.frombuffer(joined, "<i8").reshape(-1, 2)
 
 
-def segments(texts: list[bytes], window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, ...]:
-    """Runs of windows with one anchor in each of the texts, all computed over arrays.
-
-    Returns text number, first window (a word's place in its text), windows, anchor, whether the anchor
-    occurs twice inside, and the digests of the words.
-    """
-    buffer, start, end, owner = word_spans(texts)
-    none = (np.empty(0, np.int64),) * 4 + (np.empty(0, bool), np.empty((0, 2), np.int64))
-    if len(start) < window:
-        return none
-    keys = word_keys(buffer, start, end)
-    h = mixed(*keys)
-    run = h[: len(h) - gram + 1].copy()
-    for i in range(1, gram):
-        run = (run ^ (run >> np.uint64(29))) * _MIX + h[i: i + len(run)]
-    run = (run ^ (run >> np.uint64(32))) * _MIX
-    low = sliding_min(run, window - gram + 1)
-    inside = owner[: len(low)] == owner[window - 1:]  # windows of one text
-    fresh = np.concatenate([[True], (low[1:] != low[:-1]) | (owner[1: len(low)] != owner[: len(low) - 1]) | ~inside[:-1]]) & inside
-    first = np.flatnonzero(fresh)
-    if not len(first):
-        return none
-    n = np.bincount(np.cumsum(fresh)[inside] - 1, minlength=len(first))
-    size = n + window - gram  # anchors' places in a segment
-    offset = np.cumsum(size) - size
-    place = np.repeat(first - offset, size) + np.arange(int(size.sum()))
-    twice = np.add.reduceat(run[place] == np.repeat(low[first], size), offset) > 1
-    rows = np.stack([k.view(np.int64) for k in keys], 1)
-    base = np.searchsorted(owner, np.arange(len(texts)))
-    return owner[first], first - base[owner[first]], n, low[first].view(np.int64), twice, digests(rows, first, first + n + window - 1)
+class Runs:
+    """Runs of windows of ``texts`` that agree on all of ``anchors`` (numbers of hashes; none: each window
+    alone), computed over arrays: text number, first word, windows, what to deal by, digests of the words."""
+
+    def __init__(self, texts: list[bytes], window: int, gram: int, anchors: tuple[int, ...]):
+        self.buffer, self.start, self.end, owner = word_spans(texts)
+        self.owner, self.first, self.n = (np.empty(0, np.int64),) * 3
+        self.deal, self.twice, self.digest = np.empty(0, np.int64), np.empty(0, bool), np.empty((0, 2), np.int64)
+        if len(self.start) < window:
+            return
+        keys = word_keys(self.buffer, self.start, self.end)
+        h = mixed(*keys)
+        run = h[: len(h) - gram + 1].copy()
+        for i in range(1, gram):
+            run = (run ^ (run >> np.uint64(29))) * _MIX + h[i: i + len(run)]
+        run = (run ^ (run >> np.uint64(32))) * _MIX
+        hashes = [run if a == 0 else mixed(run, np.full(len(run), a)) for a in anchors]
+        lows = [sliding_min(x, window - gram + 1) for x in hashes]
+        inside = owner[: len(h) - window + 1] == owner[window - 1:]  # windows of one text
+        fresh = np.full(len(inside), not anchors)
+        fresh[0] = True
+        fresh[1:] |= (owner[1: len(inside)] != owner[: len(inside) - 1]) | ~inside[:-1]
+        for low in lows:
+            fresh[1:] |= low[1:] != low[:-1]
+        fresh &= inside
+        first = np.flatnonzero(fresh)
+        if not len(first):
+            return
+        n = np.bincount(np.cumsum(fresh)[inside] - 1, minlength=len(first))
+        rows = np.stack([k.view(np.int64) for k in keys], 1)
+        base = np.searchsorted(owner, np.arange(len(texts)))
+        self.owner, self.at, self.first, self.n = owner[first], first, first - base[owner[first]], n
+        self.digest = digests(rows, first, first + n + window - 1)
+        self.deal = lows[0][first].view(np.int64) if len(lows) == 1 else mixed(*[x[first] for x in lows]).view(np.int64) if lows else self.digest[:, 0]
+        if len(lows) == 1:  # does the anchor occur twice inside?
+            size = n + window - gram
+            offset = np.cumsum(size) - size
+            place = np.repeat(first - offset, size) + np.arange(int(size.sum()))
+            self.twice = np.add.reduceat(hashes[0][place] == np.repeat(lows[0][first], size), offset) > 1
+
+    def words(self, i: int, window: int) -> bytes:
+        """The words of a run of texts whose words stand one space apart."""
+        return self.buffer[self.start[self.at[i]]: self.end[self.at[i] + self.n[i] + window - 2]].tobytes()
 
 
 def find_segments(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> DataFrame:
@@ -121,10 +136,10 @@ def find_segments(docs: DataFrame, window: int = WINDOW, gram: int = GRAM) -> Da
         for batch in batches:
             for at in range(0, len(batch), 500):
                 part = batch.iloc[at: at + 500]
-                owner, first, n, anchor, twice, digest = segments([t.encode("utf-8", "surrogatepass") if isinstance(t, str) else b"" for t in part["text"]], window, gram)
+                r = Runs([t.encode("utf-8", "surrogatepass") if isinstance(t, str) else b"" for t in part["text"]], window, gram, (0,))
                 yield pd.DataFrame({
-                    "doc_id": part["doc_id"].astype("Int64").array[owner], "text_hash": part["text_hash"].to_numpy()[owner], "start": first.astype(np.int32),
-                    "n": n.astype(np.int32), "anchor": anchor, "twice": twice, "seg_a": digest[:, 0], "seg_b": digest[:, 1],
+                    "doc_id": part["doc_id"].astype("Int64").array[r.owner], "text_hash": part["text_hash"].to_numpy()[r.owner], "start": r.first.astype(np.int32),
+                    "n": r.n.astype(np.int32), "anchor": r.deal, "twice": r.twice, "seg_a": r.digest[:, 0], "seg_b": r.digest[:, 1],
                 })
 
     return docs.mapInPandas(run, "doc_id long, text_hash long, start int, n int, anchor long, twice boolean, seg_a long, seg_b long")
@@ -269,15 +284,11 @@ def search_shards(pieces: DataFrame, window: int = WINDOW) -> DataFrame:
     return pieces.groupBy("shard").applyInPandas(run, "seg_a long, seg_b long, found array<int>")
 
 
-def with_texts(docs: DataFrame, wanted: DataFrame, *columns: str) -> DataFrame:
-    """(text, wanted): every document that wanted rows (doc_id, text_hash, ...) point at, with those rows."""
-    lists = wanted.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct(*columns)).alias("wanted"))
-    a, b = docs.alias("a"), lists.alias("b")
-    return a.join(b, F.col("a.doc_id").eqNullSafe(F.col("b.doc_id")) & (F.col("a.text_hash") == F.col("b.text_hash"))).select("a.text", "b.wanted")
-
-
 def cut_out(docs: DataFrame, wanted: DataFrame, window: int = WINDOW) -> DataFrame:
-    """The words of wanted segments from one document each."""
+    """The words of wanted segments (doc_id, text_hash, start, n, ...), each from one document."""
+    lists = wanted.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("start", "n", *SEGMENT, "anchor", "times")).alias("wanted"))
+    a, b = docs.alias("a"), lists.alias("b")
+    joined = a.join(b, F.col("a.doc_id").eqNullSafe(F.col("b.doc_id")) & (F.col("a.text_hash") == F.col("b.text_hash"))).select("a.text", "b.wanted")
 
     def run(batches):
         for batch in batches:
@@ -287,30 +298,54 @@ def cut_out(docs: DataFrame, wanted: DataFrame, window: int = WINDOW) -> DataFra
                 rows += [(w["anchor"], w["seg_a"], w["seg_b"], b" ".join(words[int(w["start"]): int(w["start"]) + int(w["n"]) + window - 1]), w["times"]) for w in asked]
             yield pd.DataFrame(rows, columns=["deal", "seg_a", "seg_b", "words", "times"])
 
-    return with_texts(docs, wanted, "start", "n", "seg_a", "seg_b", "anchor", "times").mapInPandas(run, PIECE)
+    return joined.mapInPandas(run, PIECE)
 
 
-def cut_windows(docs: DataFrame, wanted: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(win_a, win_b, words, seg_a, seg_b, shift, times): the single windows of wanted segments. In a batch,
-    words come with the first of equal windows only."""
+def cut_again(pieces: DataFrame, window: int, gram: int, anchors: tuple[int, ...]) -> DataFrame:
+    """(deal, seg_a, seg_b, words, times, in_a, in_b, shift): finer pieces of ``pieces`` and where they stand
+    in those. In a batch, words come with the first of equal pieces only."""
 
     def run(batches):
         for batch in batches:
-            rows, met = [], set()
-            for text, asked in zip(batch["text"], batch["wanted"], strict=True):
-                words = words_of(text)
-                for w in asked:
-                    own = words[int(w["start"]): int(w["start"]) + int(w["n"]) + window - 1]
-                    buffer, start, end, _ = word_spans([b" ".join(own)])
-                    keys = np.stack([k.view(np.int64) for k in word_keys(buffer, start, end)], 1)
-                    first = np.arange(int(w["n"]))
-                    for i, name in enumerate(map(tuple, digests(keys, first, first + window).tolist())):
-                        line = None if name in met else b" ".join(own[i: i + window])
-                        met.add(name)
-                        rows.append((*name, line, w["seg_a"], w["seg_b"], i, w["times"]))
-            yield pd.DataFrame(rows, columns=["win_a", "win_b", "words", "seg_a", "seg_b", "shift", "times"])
+            for at in range(0, len(batch), 2000):
+                part = batch.iloc[at: at + 2000]
+                r = Runs([bytes(w) for w in part["words"]], window, gram, anchors)
+                met, words = set(), []
+                for i, name in enumerate(map(tuple, r.digest.tolist())):
+                    words.append(None if name in met else r.words(i, window))
+                    met.add(name)
+                held = {k: part[k].to_numpy()[r.owner] for k in ("seg_a", "seg_b", "times")}
+                yield pd.DataFrame({
+                    "deal": r.deal, "seg_a": r.digest[:, 0], "seg_b": r.digest[:, 1], "words": pd.Series(words, dtype=object), "times": held["times"],
+                    "in_a": held["seg_a"], "in_b": held["seg_b"], "shift": r.first.astype(np.int32),
+                })
+
+    return pieces.mapInPandas(run, PIECE + ", in_a long, in_b long, shift int")
+
+
+def salted(rows: DataFrame, few: DataFrame, keys: list[str], spread: list[str], how: str = "inner") -> DataFrame:
+    """``rows`` joined with ``few`` on ``keys``, every key's rows dealt to ``SALTS`` tasks by ``spread``."""
+    salt = F.pmod(F.xxhash64(*spread), F.lit(SALTS)).cast("int")
+    copies = few.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return rows.withColumn("salt", salt).join(copies, [*keys, "salt"], how).drop("salt")
+
+
+def split_hot(pieces: DataFrame, key: str, hot: int) -> tuple[DataFrame, DataFrame]:
+    """(pieces of keys with at most ``hot`` of them, the others)."""
+    many = pieces.groupBy(key).agg(F.count("*").alias("kinds")).where(F.col("kinds") > hot).select(key, F.lit(True).alias("hot"))
+    told = materialise(salted(pieces, many, [key], SEGMENT, "left"), "pieces")
+    return told.where("hot IS NULL").drop("hot"), told.where("hot").drop("hot")
+
+
+def added_up(finer: DataFrame) -> DataFrame:
+    return finer.groupBy("deal", *SEGMENT).agg(F.max("words").alias("words"), F.sum("times").alias("times"))
+
 
-    return with_texts(docs, wanted, "start", "n", "seg_a", "seg_b", "times").mapInPandas(run, "win_a long, win_b long, words binary, seg_a long, seg_b long, shift int, times long")
+def found_in(finer: DataFrame, reports: DataFrame) -> DataFrame:
+    """Reports on finer pieces as reports on the pieces that hold them."""
+    back = salted(finer.select(*SEGMENT, "in_a", "in_b", "shift"), reports, SEGMENT, ["in_a", "in_b"])
+    moved = back.select(F.col("in_a").alias("seg_a"), F.col("in_b").alias("seg_b"), F.transform("found", lambda x: x + F.col("shift")).alias("found"))
+    return moved.groupBy(*SEGMENT).agg(F.flatten(F.collect_list("found")).alias("found"))
 
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, hot: int = HOT, keep_text: bool = False) -> DataFrame:
@@ -322,29 +357,24 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, gram: int = GRAM, hot:
     shared = materialise(found.drop("twice").join(anchors, "anchor"), "shared-segments")
     discard(found)
     one = F.min(F.struct("text_hash", "doc_id", "start", "n")).alias("at")
-    distinct = shared.groupBy(*SEGMENT, "anchor").agg(one, F.count("*").alias("times"))
-    kinds = distinct.groupBy("anchor").agg(F.count("*").alias("kinds"))
-    hot_anchors = kinds.where(F.col("kinds") > hot).select("anchor", F.lit(True).alias("hot"))
-    wanted = distinct.join(hot_anchors, "anchor", "left").select("at.*", *SEGMENT, "anchor", "times", F.coalesce("hot", F.lit(False)).alias("hot"))
-    wanted = materialise(wanted, "wanted-segments")
-    windows = materialise(cut_windows(docs, wanted.where("hot"), window), "hot-windows")
-    merged = windows.groupBy(F.col("win_a").alias("seg_a"), F.col("win_b").alias("seg_b")).agg(F.max("words").alias("words"), F.sum("times").alias("times"))
-    merged = materialise(merged.select(F.col("seg_a").alias("deal"), *SEGMENT, "words", "times"), "merged-windows")
-    whole = wanted.where("NOT hot")
-    total = (whole.agg(F.sum(F.col("n") + window - 1).alias("w")).first()["w"] or 0) + merged.count() * window
+    distinct = shared.groupBy(*SEGMENT, "anchor").agg(one, F.count("*").alias("times")).select("at.*", *SEGMENT, "anchor", "times")
+    few, many = split_hot(distinct, "anchor", hot)
+    runs = materialise(cut_again(cut_out(docs, many, window), window, gram, tuple(range(FINER + 1))), "hot-runs")
+    fewer, more = split_hot(added_up(runs), "deal", hot)
+    single = materialise(cut_again(more, window, gram, ()), "hot-windows")
+    last = materialise(added_up(single), "hot-distinct")
+    total = (few.agg(F.sum(F.col("n") + window - 1).alias("w")).first()["w"] or 0) + last.count() * window
     shards = max(shuffle_partitions(spark), int(total // SHARD_WORDS) + 1)
-    pieces = cut_out(docs, whole, window).unionByName(merged).withColumn("shard", F.pmod(F.xxhash64("deal"), F.lit(shards)).cast("int"))
+    pieces = cut_out(docs, few, window).unionByName(fewer).unionByName(last)
+    pieces = pieces.withColumn("shard", F.pmod(F.xxhash64("deal"), F.lit(shards)).cast("int"))
     reports = materialise(search_shards(pieces.drop("deal"), window), "repeats")
-    # reported windows go back to their segments: copies for every salt, so a window of many segments is spread
-    salt = F.pmod(F.xxhash64(*SEGMENT, "shift"), F.lit(SALTS)).cast("int")
-    told = reports.select(F.col("seg_a").alias("win_a"), F.col("seg_b").alias("win_b"), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
-    again = windows.drop("words", "times").withColumn("salt", salt).join(told, ["win_a", "win_b", "salt"], "left_semi")
-    again = again.groupBy(*SEGMENT).agg(F.flatten(F.sort_array(F.collect_list(F.array("shift", "shift")))).alias("found"))
-    marks = shared.join(reports.unionByName(again), SEGMENT).select("doc_id", "text_hash", "start", "found")
+    coarser = materialise(found_in(single, reports), "repeats-runs")
+    coarsest = found_in(runs, reports.unionByName(coarser))
+    marks = shared.join(reports.unionByName(coarsest), SEGMENT).select("doc_id", "text_hash", "start", "found")
     marks = marks.groupBy("doc_id", "text_hash").agg(F.collect_list(F.struct("start", "found")).alias("marks"))
     a, b = docs.alias("a"), marks.alias("b")
     both = a.join(b, F.col("a.doc_id").eqNullSafe(F.col("b.doc_id")) & (F.col("a.text_hash") == F.col("b.text_hash")), "left").select("a.doc_id", "a.text", "b.marks")
-    discard(wanted, merged)
+    discard(last, single)
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + (", kept string" if keep_text else "")
 
     def run(batches):
