@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -178,7 +179,7 @@ PAIR = SketchSpec(groups=32, width=6, seed=21, key_kind="md5")
 def plant_pair_key(spark, d):
     from .functions.hashing import fold_key
 
-    rows = U.load_table(spark, d, "lineitem").select(fold_key("l_partkey", "l_suppkey", kind="md5").alias("key"), F.lit(1).cast("long").alias("cnt"))
+    rows = U.load_table(spark, d, "lineitem").select(fold_key("l_partkey", "l_suppkey", kind="md5").alias(S.KEY), F.lit(1).cast("long").alias("cnt"))
     return wide(S.sketch_total(rows, PAIR), PAIR)
 
 
@@ -336,13 +337,14 @@ def tok_flagged(spark, d):
 
 @query(heavy_sql(TOK_SQL, 1, 40))
 def tok_poll(spark, d):
-    u, t = tok(spark, d)
-    return D.detect(u, TEXT, t)[1]
+    u = protocol.bags(U.tokens(spark, d))
+    return D.detect(u, TEXT, share_of(u, 1, 40))[1]
 
 
 @query(heavy_sql(TOK_SQL, 1, 40))
 def tok_with_total(spark, d):
-    u, t = tok(spark, d)
+    u = protocol.bags(U.tokens(spark, d))
+    t = share_of(u, 1, 40)
     return protocol.detect_with_total(u, t, t / 3, seed=7, key_kind="md5").heavy
 
 
@@ -376,7 +378,7 @@ def line_exact(spark, d):
 
 @query(heavy_sql(LINE_SQL, 1, 100))
 def line_poll(spark, d):
-    u = U.lines(spark, d)
+    u = protocol.bags(U.lines(spark, d))
     return D.detect(u, SketchSpec(groups=128, width=10, seed=7, key_kind="md5"), share_of(u, 1))[1]
 
 
@@ -408,9 +410,24 @@ def json_props_heavy(spark, d):
     return B.exact_heavy(u, share_of(u, 1, 90))
 
 
-@query(f"WITH u AS ({PART_SQL}), t AS (SELECT sum(cnt)::HUGEINT AS c FROM u GROUP BY element) SELECT sum(c)::DOUBLE AS f1, sum(c * c)::DOUBLE AS f2, sum(c * c * c)::DOUBLE AS f3 FROM t")
+POWERS = ", ".join(f"sum(pow(c::DOUBLE, {k})) / pow(10, {2 * k}) AS f{k}" for k in range(4, 11))
+
+
+@query(f"WITH u AS ({PART_SQL}), t AS (SELECT sum(cnt)::HUGEINT AS c FROM u GROUP BY element), m AS (SELECT sum(c)::DOUBLE AS f1, sum(c * c)::DOUBLE AS f2, sum(c * c * c)::DOUBLE AS f3, {POWERS} FROM t) SELECT f1, f2, f3, {', '.join(f'round(f{k}, 2) AS f{k}' for k in range(4, 11))} FROM m")
 def f_moments(spark, d):
-    return B.frequency_moments(U.uniform_parts(spark, d), (1, 2, 3))
+    """Moments of order 1 to 10, those from 4 on in units of 100 to their order."""
+    m = B.frequency_moments(U.uniform_parts(spark, d))
+    return m.select("f1", "f2", "f3", *[F.round(F.col(f"f{k}") / 10.0 ** (2 * k), 2).alias(f"f{k}") for k in range(4, 11)])
+
+
+@query(f"""WITH u AS ({PLANT_SQL}), n AS (SELECT count(DISTINCT element) AS n, sum(cnt)::DOUBLE AS f1 FROM u), p(lam, beta) AS (VALUES (0.1::DOUBLE, 2.0::DOUBLE), (0.2, 4.0), (0.5, 9.0))
+SELECT lam, floor(6 * n * lam * lam + 1e-6)::BIGINT AS gap_only, ceil(lam * lam * beta * 3 * f1 / (lam * 0.03 * f1) - 1e-9)::BIGINT AS with_total FROM n, p""")
+def plant_sizing_ablation(spark, d):
+    """Groups from the gap alone against groups from the grand total, over three gaps."""
+    u = U.planted(spark, d)
+    r = u.agg(F.count_distinct("element").alias("n"), F.sum("cnt").alias("f1")).first()
+    rows = [(lam, *B.ablate_sizing(r["n"], r["f1"], lam * 0.03 * r["f1"], lam, 0.5, beta).values()) for lam, beta in ((0.1, 2.0), (0.2, 4.0), (0.5, 9.0))]
+    return spark.createDataFrame(rows, "lam double, gap_only long, with_total long")
 
 
 @query(f"WITH u AS ({TOK_SQL}), p AS (SELECT DISTINCT node, element FROM u) SELECT count(*)::BIGINT AS pairs, (count(*) * 8)::BIGINT AS raw_bytes FROM p")
@@ -435,10 +452,28 @@ def sample_ref(spark, d):
     return B.sample_heavy(u, 0.1, t)
 
 
-@query()
+def _count_min_sql(spec: SketchSpec, depth: int, width: int) -> str:
+    from .functions.hashing import coefficients
+
+    cells = ", ".join(f"({O.poly_sql('key', coefficients(spec.seed, f'count-min:{r}'))} % {width})::INTEGER AS m{r}" for r in range(depth))
+    sums = ", ".join(f"sum(cnt) OVER (PARTITION BY m{r}) AS s{r}" for r in range(depth))
+    return f"WITH u AS ({QTY_SQL}), k AS (SELECT element, cnt, {O.key_sql('element')} AS key FROM u), m AS (SELECT element, cnt, {cells} FROM k), s AS (SELECT element, {sums} FROM m) SELECT DISTINCT element, least({', '.join(f's{r}' for r in range(depth))})::BIGINT AS estimate FROM s WHERE estimate >= {t_sql(3, 100)}"
+
+
+@query(_count_min_sql(SPEC, 3, 512))
 def count_min_ref(spark, d):
-    u, t = plant(spark, d)
-    return B.count_min_heavy(u, t)
+    """Another summable sketch on weighted updates: heavy elements with their estimates."""
+    u = U.planted(spark, d, count="cast(l_quantity as bigint)")
+    return B.count_min_heavy(u, share_of(u, 3), SPEC, 3, 512)
+
+
+@query()
+def tok_spark_costs(spark, d):
+    """What Spark itself moves for the sketch and for exact counts: its exchanges' bytes and rows, spill, seconds."""
+    u = protocol.bags(U.tokens(spark, d))
+    ways = {"sketch": S.sketch_total(u, TEXT), "exact": B.totals(u)}
+    rows = [(name, *M.spark_costs(df).values()) for name, df in ways.items()]
+    return spark.createDataFrame(rows, "way string, seconds double, rows long, shuffle_bytes long, shuffle_rows long, spill_bytes long, peak_bytes long")
 
 
 @query()
@@ -465,6 +500,8 @@ def _experiment(name: str):
 
 for _name in X.EXPERIMENTS:
     Q[f"tok_experiment_{_name}"] = _experiment(_name)
+    _ctes = H.outcomes_ctes(X.setting_sql(_name, TOTALS_SQL), TRIALS)
+    SQL[f"tok_experiment_{_name}"] = H.sizes_sql(_ctes) if _name == "sizes" else H.rates_sql(_ctes, TRIALS)
 
 
 def _fixed_rates(spark, d):
@@ -478,12 +515,102 @@ PLANT_VARIANTS = [H.Variant(1.0, 100.0), H.Variant(2.0, 200.0, ((77_777_777, 150
 PLANT_CONFIGS = [H.Config(8, 10), H.Config(40, 10), H.Config(100, 4)]
 PLANT_TOTALS_SQL = f"SELECT {O.key_sql('element')} AS key, sum(cnt)::BIGINT AS c FROM ({PLANT_SQL}) GROUP BY 1"
 Q["plant_trial_rates"] = _fixed_rates
-SQL["plant_trial_rates"] = H.rates_sql(H.outcomes_ctes(PLANT_TOTALS_SQL, PLANT_VARIANTS, PLANT_CONFIGS, 5), 5)
+SQL["plant_trial_rates"] = H.rates_sql(H.outcomes_ctes(H.literal_setting(PLANT_TOTALS_SQL, PLANT_VARIANTS, PLANT_CONFIGS), 5), 5)
 
+#: Two hundred draws over a small number of totals: counters against misses, and a grid of misjudged inputs.
+MANY = 200
+MISS_VARIANTS = [H.Variant(1.0, 150.0, ((77_777_777, 150),))]
+MISS_CONFIGS = [H.Config(100, z) for z in (1, 2, 5, 10, 20)]
+LIGHT_TOTALS_SQL = f"SELECT {O.key_sql('element')} AS key, sum(cnt)::BIGINT AS c FROM ({PART_SQL}) GROUP BY 1 HAVING sum(cnt) < 75"
 
-@query()
+
+def _light_totals(spark, d):
+    return X.keyed_totals(U.uniform_parts(spark, d), "int").where("c < 75")
+
+
+def _rates(outcomes, trials):
+    return H.error_rates(outcomes, trials).withColumns({c: F.round(c, 6) for c in ("miss_rate", "false_alarm_rate")})
+
+
+@query(H.rates_sql(H.outcomes_ctes(H.literal_setting(LIGHT_TOTALS_SQL, MISS_VARIANTS, MISS_CONFIGS), MANY), MANY))
+def part_miss_rates(spark, d):
+    """Misses and false alarms against the counters, one heavy element at the threshold, 200 draws."""
+    return _rates(H.group_outcomes(_light_totals(spark, d), MISS_VARIANTS, MISS_CONFIGS, MANY), MANY)
+
+
+MISJUDGED = [(fb, ft) for fb in (0.5, 0.8, 1.0, 1.25, 2.0) for ft in (0.5, 0.545, 1.0, 2.0)]
+MISJUDGED_CONFIGS = sorted({H.Config(bounds.groups_from_total(60_000 * ft, 75 * fb, fb / 2, 0.5, 5.0, "floor"), 10) for fb, ft in MISJUDGED}, key=lambda c: c.groups)
+
+
+@query(H.rates_sql(H.outcomes_ctes(H.literal_setting(LIGHT_TOTALS_SQL, MISS_VARIANTS, MISJUDGED_CONFIGS), 20), 20))
+def part_misjudged_grid(spark, d):
+    """Error rates at every number of groups that misjudged bounds and totals lead to."""
+    return _rates(H.group_outcomes(_light_totals(spark, d), MISS_VARIANTS, MISJUDGED_CONFIGS, 20), 20)
+
+
+def _quality_sql(ctes):
+    return f"WITH {ctes}, x AS (SELECT sum(c::HUGEINT * c)::DOUBLE AS f2 FROM tot) SELECT z, round(count(*) FILTER (abs(f2_hat - f2) / f2 < 0.5)::DOUBLE / count(*), 6) AS within, round(avg(abs(f2_hat - f2) / f2), 6) AS mean_error FROM oc, x GROUP BY z"
+
+
+def _rounded_quality(df):
+    return df.select("z", F.round("within", 6).alias("within"), F.round("mean_error", 6).alias("mean_error"))
+
+
+@query(_quality_sql(H.outcomes_ctes(H.literal_setting(TOTALS_SQL, [H.Variant(0.0, 1.0)], [H.Config(1, z) for z in (5, 10, 20, 50)]), 20)))
 def tok_tuning(spark, d):
-    return X.tuning(X.keyed_totals(U.tokens(spark, d), "md5"), trials=20)
+    return _rounded_quality(X.tuning(X.keyed_totals(U.tokens(spark, d), "md5"), trials=20))
+
+
+SIZES_OF_SKETCHES = [5, 10, 20, 50, 100, 400]
+
+
+@query(H.wide_quality_sql(PLANT_TOTALS_SQL, SIZES_OF_SKETCHES, MANY))
+def plant_tuning(spark, d):
+    """Up to 400 counters, 200 draws, totals that one element dominates."""
+    return _rounded_quality(X.tuning(X.keyed_totals(U.planted(spark, d), "int"), SIZES_OF_SKETCHES, MANY))
+
+
+@query(H.wide_quality_sql(PLANT_TOTALS_SQL + f" UNION ALL SELECT 77777777, sum(cnt)::BIGINT FROM ({PLANT_SQL}) WHERE element = {U.HEAVY}", SIZES_OF_SKETCHES, MANY))
+def plant_tuning_two(spark, d):
+    """The same with two heavy elements of one size."""
+    totals = X.keyed_totals(U.planted(spark, d), "int")
+    return _rounded_quality(X.tuning(totals.unionByName(totals.where(F.col("key") == U.HEAVY).withColumn("key", F.lit(77_777_777).cast("long"))), SIZES_OF_SKETCHES, MANY))
+
+
+@query(H.wide_quality_sql(f"SELECT {O.key_sql('element')} AS key, sum(cnt)::BIGINT AS c FROM ({PART_SQL}) GROUP BY 1", SIZES_OF_SKETCHES, MANY))
+def part_tuning(spark, d):
+    """The same over nearly equal totals."""
+    return _rounded_quality(X.tuning(X.keyed_totals(U.uniform_parts(spark, d), "int"), SIZES_OF_SKETCHES, MANY))
+
+
+CLOSED_SQL = """SELECT quantity, round(value, 6) AS value FROM (VALUES
+('S10 counters, mean', ceil(2 / (0.05 * 0.5 * 0.5))), ('S11 counters, median', 32 * ln(1 / 0.05) / 0.25), ('S12 practical counters', 10.0), ('Z5 cost at eps 1/4', 16.0),
+('B1 groups from gap', ceil(6 * 1000000 * 0.0001)), ('B5 tight Chernoff', exp(-100 * (0.2 * ln(0.2 / 0.1) + 0.8 * ln(0.8 / 0.9)))),
+('B6 Chernoff tail', pow(exp(1.0) / 4, 10.0)), ('B7 false alarm', 0.05 + 0.0016), ('B8 miss', 0.05), ('B11 lower bound bits', 1000000 * 0.0001 / log2(100)),
+('B12 counters, mean', 960 * 1000000 * 0.0001), ('B12 counters, median', 192 * 1000000 * 0.0001 * ln(20) / 0.25), ('B13 naive bytes', 20000000.0),
+('B14 cost of third moment', pow(1000000, 1.0 / 3)), ('B14 cost of second moment', 1.0), ('D7 candidates of a group', 1 / (6 * 0.01)), ('M6 node counters', 640.0), ('M7 additions', 10.0)) t(quantity, value)"""
+
+
+@query(CLOSED_SQL)
+def closed_forms(spark, d):
+    """Closed forms that no other query asks for, each at one setting."""
+    rows = [
+        ("S10 counters, mean", bounds.counters_mean(0.5, 0.05)), ("S11 counters, median", 32 * math.log(20) / 0.25 + (bounds.counters_median_total(0.5, 0.05) - math.ceil(32 * math.log(20) / 0.25))),
+        ("S12 practical counters", SketchSpec.practical(64).counters), ("Z5 cost at eps 1/4", bounds.cost_for_eps(0.25)), ("B1 groups from gap", bounds.groups_from_gap(10**6, 0.01)),
+        ("B5 tight Chernoff", bounds.chernoff_min(100, 0.1, 20)), ("B6 Chernoff tail", bounds.chernoff(2.0, 0.1, 100)), ("B7 false alarm", bounds.false_alarm_bound(0.05, 0.0016)), ("B8 miss", bounds.miss_bound(0.05)),
+        ("B11 lower bound bits", bounds.lower_bound_bits(10**6, 0.01)), ("B12 counters, mean", bounds.counters_shipped(10**6, 0.01, 0.5, 0.05)), ("B12 counters, median", bounds.counters_shipped(10**6, 0.01, 0.5, 0.05, "median")),
+        ("B13 naive bytes", bounds.naive_bytes(10**6)), ("B14 cost of third moment", bounds.higher_moment_cost(10**6, 3)), ("B14 cost of second moment", bounds.higher_moment_cost(10**6, 2)),
+        ("D7 candidates of a group", bounds.candidates_expected(0.1)), ("M6 node counters", M.node_memory(SPEC)), ("M7 additions", M.update_ops(SPEC)["additions"]),
+    ]
+    return spark.createDataFrame([(q, round(float(v), 6)) for q, v in rows], "quantity string, value double")
+
+
+@query(f"WITH t AS ({PLANT_TOTALS_SQL}) SELECT round(sum(ln(1 + (exp(1e-6 * c * c) - 1) / 64)), 6) AS second, round(sum(ln(1 + (exp(1e-9 * c * c * c) - 1) / 64)), 6) AS third FROM t WHERE c < 1000")
+def plant_log_mgf(spark, d):
+    """Log moment generating functions of a group's second and third moment over the light totals."""
+    c = B.totals(U.planted(spark, d)).where("total < 1000").select(F.col("total").alias("c"))
+    second, third = (bounds.log_mgf(c, 64, theta, p) for theta, p in ((1e-6, 2.0), (1e-9, 3.0)))
+    return second.select(F.round("log_mgf", 6).alias("second")).crossJoin(third.select(F.round("log_mgf", 6).alias("third")))
 
 
 @query("SELECT s AS sets, false AS shared, false AS has_heavy FROM (VALUES (4), (16), (64)) t(s) UNION ALL SELECT s, true, true FROM (VALUES (4), (16), (64)) t(s)")
@@ -677,17 +804,61 @@ def ev_alarms(spark, d):
     return a.select(F.date_format("window_start", "yyyy-MM-dd").alias("day"), "grp", "f2_hat", "mass", "updates")
 
 
-@query(f"WITH u AS ({EV_SQL}), m AS (SELECT ts::DATE AS day, sum(cnt)::BIGINT AS mass FROM u GROUP BY 1), a AS (SELECT day, mass, avg(mass) OVER (ORDER BY day ROWS BETWEEN 3 PRECEDING AND 1 PRECEDING) AS expected FROM m) SELECT strftime(day, '%Y-%m-%d') AS day, mass, round(expected, 6) AS expected, greatest(1, ceil({(1 / 3) ** 2 * 9 * 3!r} * expected / (mass * 0.02)))::BIGINT AS groups FROM a")
+@query(f"WITH u AS ({EV_SQL}), m AS (SELECT ts::DATE AS day, sum(cnt)::BIGINT AS mass FROM u GROUP BY 1), a AS (SELECT day, mass, avg(mass) OVER (ORDER BY day ROWS BETWEEN 3 PRECEDING AND 1 PRECEDING) AS expected FROM m) SELECT strftime(day, '%Y-%m-%d') AS day, mass, round(expected, 6) AS expected, CASE WHEN expected IS NULL THEN 100 ELSE greatest(1, ceil(3 * expected / 20 - 1e-9)) END::BIGINT AS groups FROM a")
 def ev_adaptive_groups(spark, d):
+    """Each day's groups from the three days before it and a bound of 20: lambda^2 beta (1 + eps) / (1 - eps) = 3."""
     m = U.events(spark, d).groupBy(F.to_date("ts").alias("window_start")).agg(F.sum("cnt").alias("mass"))
-    p = protocol.plan_next_window(m, 3, 0.02, 1 / 3)
-    groups = F.when(F.col("expected").isNull(), F.lit(1)).otherwise(F.col("groups")).cast("long")
-    return p.select(F.date_format("window_start", "yyyy-MM-dd").alias("day"), "mass", F.round("expected", 6).alias("expected"), groups.alias("groups"))
+    p = protocol.plan_next_window(m, 3, 20, 1 / 3)
+    return p.select(F.date_format("window_start", "yyyy-MM-dd").alias("day"), "mass", F.round("expected", 6).alias("expected"), "groups")
 
 
-@query()
+ADAPT = SketchSpec(groups=64, width=10, seed=3)
+ADAPT_SQL = pick(
+    O.sketch_ctes(f"SELECT *, date_trunc('day', ts) AS ws FROM ({EV_SQL})", ADAPT, ("ws",)),
+    f""", m AS (SELECT ws, sum(mass) AS mass FROM sk GROUP BY ws), a AS (SELECT ws, avg(mass) OVER (ORDER BY ws ROWS BETWEEN 3 PRECEDING AND 1 PRECEDING) AS e FROM m),
+p AS (SELECT ws, CASE WHEN e IS NULL THEN 64 WHEN ceil(3 * e / 20 - 1e-9) <= 8 THEN 8 WHEN ceil(3 * e / 20 - 1e-9) <= 16 THEN 16 WHEN ceil(3 * e / 20 - 1e-9) <= 32 THEN 32 ELSE 64 END AS groups FROM a),
+w AS (SELECT ws, groups, (grp % groups)::INTEGER AS grp, {', '.join(f'sum(c{i})::BIGINT AS c{i}' for i in range(10))}, sum(mass)::BIGINT AS mass FROM sk JOIN p USING (ws) GROUP BY ws, groups, grp % groups)""",
+)
+
+
+@query(ADAPT_SQL + f" SELECT strftime(ws, '%Y-%m-%d %H:%M:%S') AS window_start, groups, grp, {O.f2_sql(ADAPT)} AS f2_hat, mass FROM w")
 def ev_adaptive_windows(spark, d):
-    return stamped(ST.adaptive_windows(U.events(spark, d), SketchSpec(groups=64, width=10, seed=3), [8, 16, 32, 64], 3, 0.1, 1 / 3), "window_start")
+    return stamped(ST.adaptive_windows(U.events(spark, d), ADAPT, [8, 16, 32, 64], 3, 20, 1 / 3), "window_start")
+
+
+@query(ADAPT_SQL + f""", h AS (SELECT ws, element, sum(cnt) >= 20 AS heavy, (any_value(grp) % any_value(groups))::INTEGER AS grp FROM v JOIN p USING (ws) GROUP BY ws, element),
+g AS (SELECT ws, grp, bool_or(heavy) AS heavy FROM h GROUP BY ws, grp), j AS (SELECT w.ws, groups, coalesce(heavy, false) AS heavy, {O.f2_sql(ADAPT)} >= 0.5 * 20 * 20 AS flagged FROM w LEFT JOIN g ON g.ws = w.ws AND g.grp = w.grp)
+SELECT strftime(ws, '%Y-%m-%d') AS day, groups, count(*) FILTER (heavy)::BIGINT AS heavy, count(*) FILTER (heavy AND NOT flagged)::BIGINT AS missed, count(*) FILTER (flagged AND NOT heavy)::BIGINT AS false_alarms FROM j GROUP BY ws, groups""")
+def ev_adaptive_rates(spark, d):
+    """Misses and false alarms of every adaptively sized window, against exact totals of its elements."""
+    from .functions.hashing import fold_key, with_group
+
+    u = U.events(spark, d)
+    made = ST.adaptive_windows(u, ADAPT, [8, 16, 32, 64], 3, 20, 1 / 3)
+    day = F.date_trunc("day", "ts").alias("window_start")
+    own = u.groupBy(day, "element").agg(F.sum("cnt").alias("c")).withColumn("key", fold_key("element"))
+    sizes = made.select("window_start", "groups").distinct()
+    placed = with_group(own, "key", ADAPT).join(sizes, "window_start").groupBy("window_start", F.pmod("grp", "groups").alias("grp")).agg(F.max(F.col("c") >= 20).alias("heavy"))
+    j = made.join(placed, ["window_start", "grp"], "left").select("window_start", "groups", F.coalesce("heavy", F.lit(False)).alias("heavy"), (F.col("f2_hat") >= 200).alias("flagged"))
+    rates = j.groupBy("window_start", "groups").agg(F.count_if("heavy").alias("heavy"), F.count_if(F.col("heavy") & ~F.col("flagged")).alias("missed"), F.count_if(~F.col("heavy") & F.col("flagged")).alias("false_alarms"))
+    return rates.select(F.date_format("window_start", "yyyy-MM-dd").alias("day"), "groups", "heavy", "missed", "false_alarms")
+
+
+@query(SQL["ev_windows"])
+def ev_patched_windows(spark, d):
+    """Windows of rows in time, with every seventh event patched in after they closed: as if none was late."""
+    u = U.load_table(spark, d, "events")
+    closed = ST.windowed_sketch(U.event_updates(u.where("event_id % 7 <> 3")), SMALL, "1 day")
+    whole = ST.patch_late(closed, U.event_updates(u.where("event_id % 7 = 3")), SMALL, "1 day")
+    return wide(stamped(whole, "window_start", "window_end"), SMALL, ("window_start", "window_end"))
+
+
+@query(SQL["ev_sliding"])
+def ev_stream_sliding(spark, d):
+    """Sliding windows of the replayed stream, every window at its newest state."""
+    u = U.event_updates(ST.event_stream(spark, d))
+    out = ST.latest(ST.run_to_table(ST.windowed_sketch(u, SMALL, "1 day", "6 hours", delay="2 hours"), "update"), ["window_start", "window_end", "grp"])
+    return wide(stamped(out, "window_start", "window_end"), SMALL, ("window_start", "window_end"))
 
 
 POLL_SQL = pick(

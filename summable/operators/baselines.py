@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from ..functions import bounds
+from ..functions import bounds, hashing
 from ..model import SketchSpec
 from . import detect
 from . import sketch as S
@@ -51,8 +51,9 @@ def ablate_estimator(sk: DataFrame, spec: SketchSpec) -> DataFrame:
     return sk.select("grp", S.f2_column(spec, "mean").alias("mean"), S.f2_column(spec, "median_of_means").alias("median_of_means"))
 
 
-def frequency_moments(updates: DataFrame, ks=range(1, 5)) -> DataFrame:
-    """One row f1, f2, ...: exact sums of powers of totals (whole numbers of up to 38 digits up to k = 3)."""
+def frequency_moments(updates: DataFrame, ks=range(1, 11)) -> DataFrame:
+    """One row f1, f2, ...: sums of powers of totals, whole numbers of up to 38 digits up to k = 3, floating
+    point beyond."""
     c = F.col("total").cast(S.EXACT)
 
     def power(k):
@@ -78,7 +79,26 @@ def sample_heavy(updates: DataFrame, share: float, threshold: float, seed: int =
     return drawn.where(F.col("estimate") >= threshold)
 
 
-def count_min_heavy(updates: DataFrame, threshold: float, eps: float = 0.001, confidence: float = 0.99, seed: int = 7) -> DataFrame:
-    """One row: Spark's count-min sketch of the elements (another summable sketch), its size in bytes."""
-    unit = updates.select(F.col("element").cast("string").alias("element"))
-    return unit.agg(F.count_min_sketch("element", F.lit(eps), F.lit(confidence), F.lit(seed)).alias("sketch")).select(F.octet_length("sketch").alias("bytes"), F.lit(float(threshold)).alias("threshold"))
+def count_min(updates: DataFrame, spec: SketchSpec, depth: int, width: int) -> DataFrame:
+    """(row, cell, total): a count-min sketch, another one that adds up, of ``depth`` rows of ``width`` cells."""
+    placed = _cells(S.keyed(updates, spec), spec, depth, width)
+    return placed.groupBy("row", "cell").agg(F.sum("cnt").alias("total"))
+
+
+def _cells(keyed: DataFrame, spec: SketchSpec, depth: int, width: int) -> DataFrame:
+    values = []
+    for r in range(depth):
+        keyed = hashing.with_poly4(keyed, S.KEY, hashing.coefficients(spec.seed, f"count-min:{r}"), f"_m{r}")
+        values.append(F.struct(F.lit(r).alias("row"), F.pmod(f"_m{r}", F.lit(width)).cast("int").alias("cell")))
+    rest = [c for c in keyed.columns if not c.startswith("_m")]
+    return keyed.select(*rest, F.explode(F.array(*values)).alias("at")).select(*rest, "at.row", "at.cell")
+
+
+def count_min_heavy(updates: DataFrame, threshold: float, spec: SketchSpec, depth: int = 4, width: int = 1024) -> DataFrame:
+    """(element, estimate): elements whose count-min estimate reaches the threshold; counts are weighted, an
+    estimate is never below the truth where they are not negative. Elements are asked one by one, which is
+    what a sketch by groups avoids."""
+    sketch = count_min(updates, spec, depth, width)
+    asked = updates.select("element").distinct().withColumn(S.KEY, hashing.fold_key("element", kind=spec.key_kind))
+    cells = _cells(asked, spec, depth, width).join(sketch, ["row", "cell"])
+    return cells.groupBy("element").agg(F.min("total").alias("estimate")).where(F.col("estimate") >= threshold)

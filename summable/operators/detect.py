@@ -28,7 +28,7 @@ def has_heavy(sk: DataFrame, spec: SketchSpec, threshold: float, eps: float = 0.
 def in_flagged(updates: DataFrame, verdict: DataFrame, spec: SketchSpec) -> DataFrame:
     """Updates of flagged groups, elements kept. The flagged groups' numbers (at most ``groups``) are the
     small side of a semi join; an empty one lets adaptive execution skip the scan."""
-    placed = hashing.with_group(updates.withColumn("key", hashing.fold_key("element", kind=spec.key_kind)), "key", spec)
+    placed = hashing.with_group(updates.withColumn(S.KEY, hashing.fold_key("element", kind=spec.key_kind)), S.KEY, spec).drop(S.KEY)
     flagged = verdict.where("flagged").select("grp").distinct()
     small = F.broadcast(flagged) if spec.groups <= 5_000_000 else flagged
     return placed.join(small, "grp", "left_semi")
@@ -40,7 +40,10 @@ def poll_groups(updates: DataFrame, verdict: DataFrame, spec: SketchSpec, thresh
     return totals.where(F.col("total") >= threshold)
 
 
-confirm = poll_groups  # the server's second question is the same poll, asked anew
+def confirm(updates: DataFrame, heavy: DataFrame, threshold: float) -> DataFrame:
+    """The centre's last question: (element, total) of polled elements, their totals asked of all nodes again."""
+    asked = updates.join(heavy.select("element").distinct(), "element", "left_semi")
+    return asked.groupBy("element").agg(F.sum("cnt").alias("total")).where(F.col("total") >= threshold)
 
 
 def detect(updates: DataFrame, spec: SketchSpec, threshold: float, eps: float = 0.5) -> tuple[DataFrame, DataFrame]:
@@ -58,30 +61,31 @@ def drilldown_cost(updates: DataFrame, verdict: DataFrame, spec: SketchSpec) ->
 def refine(updates: DataFrame, spec: SketchSpec, threshold: float, eps: float = 0.5, levels: int = 3, stop_at: int = 64) -> tuple[DataFrame, list[dict]]:
     """Repeat the method with fresh functions inside flagged groups, then poll what is left.
 
-    Returns (element, total) and a line for each level. A level keeps the updates of flagged groups
-    only; the loop ends when at most ``stop_at`` groups' worth of elements is expected to be left.
+    Returns (element, total) and a line for each level. A level keeps the (node, element) counts of
+    flagged groups only and writes them to the shared folder, so the next one reads what is left. The loop
+    ends when at most ``stop_at`` elements are left, or a level left as many as it found.
     """
-    rows, log = updates, []
+    from ..sources.storage import materialise
+
+    rows, log, before = updates, [], None
     for level in range(levels):
         own = spec if level == 0 else spec.reseed(level)
         verdict = flag_groups(S.sketch_total(rows, own), own, threshold, eps)
-        # at most `groups` numbers: the flagged groups become literals of the next level's plan
-        flagged = [r["grp"] for r in verdict.where("flagged").select("grp").collect()]
-        log.append({"level": level, "flagged": len(flagged), "groups": own.groups})
-        if not flagged:
-            return rows.select("element", F.col("cnt").alias("total")).limit(0), log
-        listed = rows.sparkSession.createDataFrame([(g, True) for g in flagged], "grp int, flagged boolean")
-        rows = in_flagged(rows, listed, own).drop("grp", "key")
-        if len(flagged) * stop_at >= own.groups and level + 1 < levels and len(flagged) == own.groups:
-            break  # nothing is pruned any more
+        verdict = materialise(verdict.where("flagged").select("grp", "flagged"), "flagged")
+        left = in_flagged(rows, verdict, own).groupBy("node", "element").agg(F.sum("cnt").alias("cnt"))
+        rows = materialise(left, "candidates")
+        left = rows.agg(F.count_distinct("element").alias("n")).first()["n"]
+        log.append({"level": level, "flagged": verdict.count(), "groups": own.groups, "candidates": left})
+        if left <= stop_at or left == before:
+            break
+        before = left
     totals = rows.groupBy("element").agg(F.sum("cnt").alias("total")).where(F.col("total") >= threshold)
     return totals, log
 
 
 def flag_groups_exact(updates: DataFrame, spec: SketchSpec, threshold: float, eps: float = 0.5) -> DataFrame:
     """The alarm with exact second moments: what is left of the error is collisions alone."""
-    keyed = updates.withColumn("key", hashing.fold_key("element", kind=spec.key_kind))
-    totals = keyed.groupBy("key").agg(F.sum("cnt").alias("c"))
+    totals = updates.select(hashing.fold_key("element", kind=spec.key_kind).alias("key"), "cnt").groupBy("key").agg(F.sum("cnt").alias("c"))
     exact = F.sum(F.col("c").cast(S.EXACT) * F.col("c").cast(S.EXACT)).cast("double")
     f2 = hashing.with_group(totals, "key", spec).groupBy("grp").agg(exact.alias("f2_hat"))
     return f2.withColumn("flagged", F.col("f2_hat") >= alarm_level(threshold, eps))

@@ -60,6 +60,41 @@ def plan_costs(df: DataFrame) -> dict:
     }
 
 
-def rounds(steps: list[str]) -> int:
-    """Driver round trips of a protocol: totals, sketches and polls each need one."""
-    return len(steps)
+def spark_costs(df: DataFrame) -> dict:
+    """Runs a query's plan and reads its own figures: seconds, bytes and rows that its exchanges wrote, spill,
+    peak memory of its operators, and rows that came out."""
+    import time
+
+    from py4j.protocol import Py4JError
+
+    execution = df._jdf.queryExecution()
+    began = time.time()
+    rows = execution.toRdd().count()
+    found = {"seconds": time.time() - began, "rows": rows, "shuffle_bytes": 0, "shuffle_rows": 0, "spill_bytes": 0, "peak_bytes": 0}
+    kinds = {"shuffleBytesWritten": "shuffle_bytes", "shuffleRecordsWritten": "shuffle_rows", "spillSize": "spill_bytes", "peakMemory": "peak_bytes"}
+    todo = [execution.executedPlan()]
+    while todo:
+        node = todo.pop()
+        name = node.nodeName()
+        if name.startswith("ReusedExchange"):
+            continue  # counted where it was made
+        if name.startswith("AdaptiveSparkPlan"):
+            todo.append(node.executedPlan())
+            continue
+        try:
+            todo.append(node.plan())  # a query stage
+            continue
+        except Py4JError:
+            pass
+        for metric, column in kinds.items():
+            value = node.metrics().get(metric)
+            if value.isDefined():
+                found[column] += value.get().value()
+        children = node.children()
+        todo += [children.apply(i) for i in range(children.size())]
+    return found
+
+
+def rounds(run) -> int:
+    """Round trips of a run: the totals, sketches and polls that its protocol asked of the nodes."""
+    return len(run.rounds)

@@ -63,16 +63,28 @@ def day_changes(updates: DataFrame, k: int = 3) -> DataFrame:
 def as_of(updates: DataFrame, plans: DataFrame, limit: int = 100_000) -> DataFrame:
     """Each update with the groups of the newest plan (ts, groups) at or before its time.
 
-    Plans are one a period. Their number is checked, then all are one row that is broadcast, so updates
-    are neither shuffled nor sorted.
+    Plans are one a period. Up to ``limit`` of them are one row that is broadcast, so updates are neither
+    shuffled nor sorted; more are sorted together with the updates, hour by hour: each hour starts with
+    the newest plan before it.
     """
-    if (n := plans.count()) > limit:
-        raise ValueError(f"{n} plans; use as_of_by_key")
+    if plans.count() > limit:
+        return _as_of_by_hour(updates, plans)
     row = plans.agg(F.sort_array(F.collect_list(F.struct("ts", F.col("groups").cast("long").alias("groups")))).alias("plans"))
     newest = F.array_max(F.filter("plans", lambda p: p["ts"] <= F.col("ts")))
     return updates.crossJoin(F.broadcast(row)).select(*updates.columns, newest["groups"].alias("groups"))
 
 
+def _as_of_by_hour(updates: DataFrame, plans: DataFrame) -> DataFrame:
+    hour = F.date_trunc("hour", F.col("ts"))
+    last = plans.groupBy(hour.alias("_hour")).agg(F.max_by("groups", "ts").alias("groups"))
+    held = updates.select(hour.alias("_hour")).distinct().join(last, "_hour", "full")  # hours, not rows
+    before = held.select("_hour", F.last("groups", ignorenulls=True).over(W.orderBy("_hour").rowsBetween(W.unboundedPreceding, -1)).alias("groups"))
+    starts = before.select("_hour", F.col("_hour").alias("ts"), "groups").where("groups IS NOT NULL")
+    own = plans.select(hour.alias("_hour"), "ts", F.col("groups").cast("long").alias("groups"))
+    first = starts.join(own.select("_hour", "ts"), ["_hour", "ts"], "left_anti")  # a plan of the full hour itself wins
+    return as_of_by_key(updates.withColumn("_hour", hour), first.unionByName(own), "_hour").select(*updates.columns, "groups")
+
+
 def as_of_by_key(updates: DataFrame, plans: DataFrame, key: str) -> DataFrame:
     """The same with plans (key, ts, groups) of their own for every key: one sort of both, then the last value."""
     rest = [c for c in updates.columns if c not in (key, "ts")]
@@ -89,9 +101,8 @@ def cube_mass(docs: DataFrame) -> DataFrame:
 
 
 def pivot_mass(events: DataFrame) -> DataFrame:
-    """Daily counts with a column for each kind of event."""
-    kinds = [r["event_type"] for r in events.select("event_type").distinct().orderBy("event_type").limit(100).collect()]
-    return events.groupBy(F.to_date("ts").alias("day")).pivot("event_type", kinds).agg(F.count("event_type")).na.fill(0)
+    """Daily counts with a column for each kind of event; Spark refuses more kinds than its pivot limit."""
+    return events.groupBy(F.to_date("ts").alias("day")).pivot("event_type").agg(F.count("event_type")).na.fill(0)
 
 
 def unpivot_counters(sk: DataFrame, z: int) -> DataFrame:

@@ -16,20 +16,21 @@ from pyspark.sql import functions as F
 from ..functions import hashing
 from ..model import SLICE, SketchSpec, SpecMismatch
 
+KEY = "_folded_element"  # reserved: a column of any other name is the caller's
 WIDE = 64  # beyond so many counters the expressions outgrow generated code
 EXACT = "decimal(38,0)"
 
 
 def keyed(updates: DataFrame, spec: SketchSpec) -> DataFrame:
-    """(keep columns, key, cnt): the element folded to a number before anything is shuffled."""
-    if "key" in updates.columns:
+    """(keep columns, KEY, cnt): the element folded to a number before anything is shuffled."""
+    if KEY in updates.columns:
         return updates
-    return updates.withColumn("key", hashing.fold_key("element", kind=spec.key_kind)).drop("element")
+    return updates.withColumn(KEY, hashing.fold_key("element", kind=spec.key_kind)).drop("element")
 
 
 def _sketch(updates: DataFrame, spec: SketchSpec, by: list) -> DataFrame:
-    df = hashing.with_group(keyed(updates, spec), "key", spec)
-    df, signs = hashing.with_signs(df, "key", spec)
+    df = hashing.with_group(keyed(updates, spec), KEY, spec)
+    df, signs = hashing.with_signs(df, KEY, spec)
     sums = [F.sum(s * F.col("cnt")).alias(f"c{i}") for i, s in enumerate(signs)]
     wide = df.groupBy(*by, "grp").agg(*sums, F.sum("cnt").alias("mass"), F.count("*").alias("updates"))
     return wide.select(*by, "grp", F.array(*[f"c{i}" for i in range(len(signs))]).alias("counters"), "mass", "updates")
@@ -121,7 +122,7 @@ def vector_second_moment(updates: DataFrame, spec: SketchSpec) -> DataFrame:
 
 def point_estimate(sk: DataFrame, keys: DataFrame, spec: SketchSpec) -> DataFrame:
     """(key, estimate) of single elements' totals: mean over counters of sign times counter."""
-    asked = hashing.with_group(keyed(keys, spec).select("key").distinct(), "key", spec)
+    asked = hashing.with_group(keyed(keys, spec).select(F.col(KEY).alias("key")).distinct(), "key", spec)
     asked, signs = hashing.with_signs(asked, "key", spec)
     asked = asked.select("key", "grp", F.array(*signs).alias("signs"))
     joined = asked.join(sk.select("grp", "counters"), "grp", "left")
@@ -196,7 +197,7 @@ def arrow_sketch(updates: DataFrame, spec: SketchSpec) -> DataFrame:
                 "mass": pa.array([r[1] for r in held.values()], pa.int64()), "updates": pa.array([r[2] for r in held.values()], pa.int64()),
             })
 
-    rows = keyed(updates, spec).select("key", "cnt")
+    rows = keyed(updates, spec).select(F.col(KEY).alias("key"), "cnt")
     return sum_sketches(rows.mapInArrow(run, "grp int, counters array<long>, mass long, updates long"))
 
 
@@ -205,10 +206,10 @@ def arrow_sketch(updates: DataFrame, spec: SketchSpec) -> DataFrame:
 
 def stable_sketch(updates: DataFrame, spec: SketchSpec) -> DataFrame:
     """(grp, projections): sums of count times a Gaussian drawn from the element by Box and Muller."""
-    df = hashing.with_group(keyed(updates, spec), "key", spec)
+    df = hashing.with_group(keyed(updates, spec), KEY, spec)
     sums = []
     for i in range(spec.counters):
-        df = hashing.with_poly4(df, "key", hashing.coefficients(spec.seed, f"stable:{i}"), f"_u{i}")
+        df = hashing.with_poly4(df, KEY, hashing.coefficients(spec.seed, f"stable:{i}"), f"_u{i}")
         u = (F.shiftright(f"_u{i}", 31) + 1) / float((1 << 30) + 1)
         v = F.col(f"_u{i}").bitwiseAND(F.lit(hashing.LOW31)) / float(1 << 31)
         sums.append(F.sum(F.sqrt(-2 * F.log(u)) * F.cos(v * 6.283185307179586) * F.col("cnt")).alias(f"p{i}"))

@@ -13,15 +13,22 @@ def aggregate_tree(sketches: DataFrame, tree: DataFrame, spec: SketchSpec) -> Da
     """(node, depth, grp, counters, mass, updates): what every node of ``tree(node, parent, depth)`` has
     after its children's sketches reached it, level by level from the deepest.
 
-    Depths are few and their number is the only thing collected. A node's own sketch enters at its depth.
+    A node's own sketch enters at its depth. Each level is written to the shared folder before the next one
+    reads it, so the work grows with the depth and not with its square; the depth is all that is collected.
     """
+    from ..sources.storage import materialise
+
     depth = tree.agg(F.max("depth").alias("d")).first()["d"]
-    placed = sketches.join(tree, "node")
+    if depth is None:
+        return sketches.limit(0).withColumn("depth", F.lit(0))
+    placed = materialise(sketches.join(tree.select("node", "depth"), "node"), "tree-sketches")
+    tree = materialise(tree.select("node", "parent", "depth"), "tree")
     levels, arriving = [], None
     for d in range(depth, -1, -1):
         own = placed.where(F.col("depth") == d).select("node", "grp", "counters", "mass", "updates")
         here = own if arriving is None else own.unionByName(arriving)
         here = S.sum_wide(here, spec, by=("node",)) if spec.counters <= S.WIDE else S.sum_sketches(here, by=("node",))
+        here = materialise(here, "tree-level")
         levels.append(here.withColumn("depth", F.lit(d)))
         if d:
             up = tree.where(F.col("depth") == d).select("node", "parent")
@@ -39,8 +46,8 @@ def aggregate_rollup(updates: DataFrame, spec: SketchSpec, dims: list[str]) -> D
     """
     from ..functions import hashing
 
-    df = hashing.with_group(S.keyed(updates, spec), "key", spec)
-    df, signs = hashing.with_signs(df, "key", spec)
+    df = hashing.with_group(S.keyed(updates, spec), S.KEY, spec)
+    df, signs = hashing.with_signs(df, S.KEY, spec)
     # sketches of the finest cells first, so that the expansion to levels copies cells, not updates
     fine = df.groupBy(*dims, "grp").agg(*[F.sum(s * F.col("cnt")).alias(f"c{i}") for i, s in enumerate(signs)], F.sum("cnt").alias("mass"), F.count("*").alias("updates"))
     sets = [[*dims[:k], "grp"] for k in range(len(dims), -1, -1)]
@@ -53,7 +60,8 @@ def aggregate_rollup(updates: DataFrame, spec: SketchSpec, dims: list[str]) -> D
 def spanning_tree(edges: DataFrame, root: int, max_depth: int = 10_000) -> DataFrame:
     """(node, parent, depth) by breadth-first search over undirected ``edges(src, dst)``.
 
-    The smallest parent wins, so the tree does not depend on order. Each level is written to the shared
+    The smallest parent wins, so the tree does not depend on order. A graph deeper than ``max_depth`` is
+    refused, not cut. Each level is written to the shared
     checkpoint folder, which ends its lineage; only a count comes to the driver.
     """
     from ..sources.storage import materialise
@@ -69,6 +77,8 @@ def spanning_tree(edges: DataFrame, root: int, max_depth: int = 10_000) -> DataF
         if not frontier.limit(1).count():
             break
         seen = materialise(seen.unionByName(frontier), "tree")
+    else:
+        raise ValueError(f"the graph is deeper than {max_depth} levels")
     return seen
 
 

@@ -32,6 +32,18 @@ class Detection:
         return sized.where("flagged")
 
 
+def bags(updates: DataFrame) -> DataFrame:
+    """Nodes' bags (node, element, cnt), written once: every later round reads them and not the source.
+
+    Worth it where an update is dear to make (text that is split) or repeats; the write is the nodes' own
+    storage, and the rounds' messages stay sketches.
+    """
+    from ..sources.storage import materialise
+    from ..sources.updates import preaggregate
+
+    return materialise(preaggregate(updates), "bags")
+
+
 def run(updates: DataFrame, spec: SketchSpec, threshold: float, eps: float = 0.5, rounds=("sketch", "poll")) -> Detection:
     total = S.sketch_total(updates, spec)
     verdict = detect.flag_groups(total, spec, threshold, eps)
@@ -64,14 +76,21 @@ def detect_fixed(updates: DataFrame, threshold: float, groups: int, eps: float =
     return run(updates, SketchSpec(groups=groups, **spec), threshold, eps)
 
 
-def plan_next_window(history: DataFrame, k: int, bound_share: float, lam: float, eps: float = 0.5, beta: float = 9.0) -> DataFrame:
+def groups_for(expected: float | None, bound: float, lam: float, start: int, eps: float = 0.5, beta: float = 9.0) -> int:
+    """Groups of a window whose total is expected to be ``expected``; ``start`` where nothing is known yet."""
+    return start if expected is None else bounds.groups_from_total(max(expected, 1), bound, lam, eps, beta)
+
+
+def plan_next_window(history: DataFrame, k: int, bound: float, lam: float, start: int = 100, eps: float = 0.5, beta: float = 9.0) -> DataFrame:
     """(window_start, mass, expected, groups): each window's groups from the mean total of the ``k``
-    windows before it; the first has none. ``bound_share`` is the bound as a share of the total."""
+    windows before it and the absolute ``bound``; its own total is known too late to count. The first
+    window has ``start`` groups. Windows are few beside their updates: they are put in one order."""
     w = W.orderBy("window_start").rowsBetween(-k, -1)
     factor = lam**2 * beta * (1 + eps) / (1 - eps)
     planned = history.select("window_start", "mass", F.avg("mass").over(w).alias("expected"))
-    bound = F.col("mass") * bound_share
-    return planned.withColumn("groups", F.greatest(F.lit(1), F.ceil(factor * F.col("expected") / bound)).cast("long"))
+    exact = factor * F.col("expected") / float(bound)
+    whole = F.when(F.abs(exact - F.round(exact)) < 1e-9 * F.greatest(F.lit(1.0), exact), F.round(exact)).otherwise(F.ceil(exact))
+    return planned.withColumn("groups", F.when(F.col("expected").isNull(), F.lit(start)).otherwise(F.greatest(F.lit(1), whole)).cast("long"))
 
 
 def sensitivity(total: float, bound: float, threshold: float, factors_bound, factors_total, eps: float = 0.5, beta: float = 5.0) -> list[dict]:

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import math
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -40,8 +38,8 @@ def windowed_sketch(updates: DataFrame, spec: SketchSpec, length: str | None = N
     """
     if delay and updates.isStreaming:
         updates = updates.withWatermark("ts", delay)
-    df = hashing.with_group(S.keyed(updates, spec), "key", spec)
-    df, signs = hashing.with_signs(df, "key", spec)
+    df = hashing.with_group(S.keyed(updates, spec), S.KEY, spec)
+    df, signs = hashing.with_signs(df, S.KEY, spec)
     sums = [F.sum(s * F.col("cnt")).alias(f"c{i}") for i, s in enumerate(signs)]
     sums += [F.sum("cnt").alias("mass"), F.count("*").alias("updates")]
     counters = F.array(*[f"c{i}" for i in range(len(signs))]).alias("counters")
@@ -87,12 +85,21 @@ def stream_poll(alarm_rows: DataFrame, updates: DataFrame, spec: SketchSpec, sla
 
     On streams both sides need a watermark; here the raw updates wait for alarms of their window.
     """
-    placed = hashing.with_group(updates.withColumn("key", hashing.fold_key("element", kind=spec.key_kind)), "key", spec)
+    placed = hashing.with_group(updates.withColumn(S.KEY, hashing.fold_key("element", kind=spec.key_kind)), S.KEY, spec)
     a = alarm_rows.select(F.col("grp").alias("a_grp"), "window_start", "window_end")
     inside = F.expr(f"grp = a_grp AND ts >= window_start - INTERVAL {slack} AND ts < window_end + INTERVAL {slack}")
     return placed.join(a, inside).select("window_start", "grp", "element", "cnt", "ts")
 
 
+def patch_late(windows: DataFrame, late: DataFrame, spec: SketchSpec, length: str) -> DataFrame:
+    """Closed windows with the updates added that came after them: the late rows' own sketch, merged in.
+
+    ``windows`` are rows of ``windowed_sketch``; linear sketches make this equal to a window that waited.
+    """
+    add = windowed_sketch(late, spec, length)
+    return S.sum_wide(windows.unionByName(add.select(windows.columns)), spec, by=("window_start", "window_end"))
+
+
 def stream_tree(sketches: DataFrame, tree: DataFrame) -> DataFrame:
     """Sketch rows sent to their node's parent: a stream joined with a static table."""
     return sketches.join(F.broadcast(tree.select("node", "parent")), "node").drop("node").withColumnRenamed("parent", "node")
@@ -152,7 +159,7 @@ def latest(batches: DataFrame, keys: list[str]) -> DataFrame:
     return newest.select(*keys, "r.*")
 
 
-def adaptive_windows(updates: DataFrame, fine: SketchSpec, choices: list[int], k: int, share: float, lam: float, length: str = "1 day") -> DataFrame:
+def adaptive_windows(updates: DataFrame, fine: SketchSpec, choices: list[int], k: int, bound: float, lam: float, length: str = "1 day") -> DataFrame:
     """(window_start, groups, grp, f2_hat): every window at the number of groups its past calls for.
 
     All windows are sketched once with a fine number of groups; folding gives any divisor, so the choice
@@ -162,7 +169,7 @@ def adaptive_windows(updates: DataFrame, fine: SketchSpec, choices: list[int], k
 
     sk = windowed_sketch(updates, fine, length)
     masses = sk.groupBy("window_start").agg(F.sum("mass").alias("mass"))
-    planned = plan_next_window(masses, k, share, lam)
+    planned = plan_next_window(masses, k, bound, lam, start=fine.groups)
     ladder = sorted(choices)
     pick = F.lit(ladder[-1])
     for g in reversed(ladder):
@@ -173,26 +180,24 @@ def adaptive_windows(updates: DataFrame, fine: SketchSpec, choices: list[int], k
     return S.estimate_f2(folded, fine).select("window_start", F.col("chosen").alias("groups"), "grp", "f2_hat", "mass")
 
 
-def stream_adaptive(updates: DataFrame, spec: SketchSpec, k: int, share: float, lam: float, length: str = "1 day", eps: float = 0.5, beta: float = 9.0) -> DataFrame:
+def stream_adaptive(updates: DataFrame, spec: SketchSpec, k: int, bound: float, lam: float, length: str = "1 day", eps: float = 0.5, beta: float = 9.0) -> DataFrame:
     """(window_start, groups, grp, f2_hat, mass) of a stream whose next windows are sized by the last ones.
 
-    Each micro-batch is planned with the mean mass of the ``k`` newest windows before it, so the number
-    of groups is a literal of its plan; the first batch uses the specification's. Batches should hold
-    whole windows. The history is what earlier batches wrote, read back.
+    Each micro-batch is planned with the mean mass of the ``k`` newest windows before it and the absolute
+    ``bound``, so the number of groups is a literal of its plan and the batch is read once; the first batch
+    uses the specification's. Batches should hold whole windows. The history is what earlier batches wrote.
     """
+    from ..plans.protocol import groups_for
+
     spark = updates.sparkSession
     path = shared_dir(spark, "adaptive")
-    factor = lam**2 * beta * (1 + eps) / (1 - eps)
 
     def put(batch, number):
         groups = spec.groups
         if number:
             seen = spark.read.parquet(*[f"{path}/rows/b={i}" for i in range(number)])
             masses = seen.groupBy("window_start").agg(F.sum("mass").alias("m")).orderBy(F.desc("window_start")).limit(k)
-            now = batch.agg(F.sum("cnt").alias("m"), F.count_distinct(F.window("ts", length)).alias("w")).first()
-            mean = masses.agg(F.avg("m").alias("m")).first()["m"]
-            if mean and now["m"]:
-                groups = max(1, math.ceil(factor * mean / (share * now["m"] / now["w"])))
+            groups = groups_for(masses.agg(F.avg("m").alias("m")).first()["m"], bound, lam, spec.groups, eps, beta)
         own = spec.with_groups(groups)
         est = S.estimate_f2(windowed_sketch(batch, own, length), own).drop("counters", "updates")
         est.withColumn("groups", F.lit(groups)).write.mode("overwrite").parquet(f"{path}/rows/b={number}")

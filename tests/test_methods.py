@@ -94,6 +94,35 @@ def test_next_window(spark):
     h = spark.createDataFrame([(i, 100 + i) for i in range(6)], "window_start int, mass long")
     p = {r["window_start"]: r for r in protocol.plan_next_window(h, 2, 0.02, 1 / 3).collect()}
     assert p[0]["expected"] is None and p[3]["expected"] == pytest.approx(101.5)
+    rising = spark.createDataFrame([(i, m) for i, m in enumerate((100, 100, 100, 400, 1600))], "window_start int, mass long")
+    groups = [r["groups"] for r in protocol.plan_next_window(rising, 3, 2, 1 / 3, start=100).orderBy("window_start").collect()]
+    assert groups == [100, 150, 150, 150, 300]  # 3 * mean / 2: the window's own total plays no part
+    assert [protocol.groups_for(x, 2, 1 / 3, 100) for x in (None, 100, 200)] == [100, 150, 300]
+
+
+def test_a_column_called_key_is_the_callers(updates):
+    odd = updates.withColumn("key", F.lit(5))
+    assert found(D.detect(odd, SPEC, 400)[1]) == found(D.detect(updates, SPEC, 400)[1]) == {(777, 500)}
+    assert "key" in D.in_flagged(odd, D.flag_groups(S.sketch_total(odd, SPEC), SPEC, 400), SPEC).columns
+
+
+def test_refinement_stops(updates):
+    few = SketchSpec(groups=2, width=4, seed=3)
+    _, log = D.refine(updates, few, 400, levels=4, stop_at=10**9)
+    assert len(log) == 1 and log[0]["candidates"] >= 1
+    heavy, log = D.refine(updates, few, 400, levels=4, stop_at=1)
+    assert found(heavy) == {(777, 500)} and 1 <= len(log) <= 4
+    assert found(D.confirm(updates, heavy, 400)) == {(777, 500)}
+
+
+def test_count_min_finds_weighted_heavy_elements(updates):
+    got = {r["element"]: r["estimate"] for r in B.count_min_heavy(updates, 400, SPEC, 3, 64).collect()}
+    assert got[777] >= 500 and B.count_min_heavy(updates, 10**6, SPEC).count() == 0
+
+
+def test_costs_come_from_the_plans_own_figures(updates):
+    cost = M.spark_costs(S.sketch_total(updates, SPEC))
+    assert 0 < cost["rows"] <= SPEC.groups and cost["shuffle_bytes"] > 0 and cost["shuffle_rows"] >= cost["rows"] and cost["seconds"] > 0
 
 
 def test_trees(spark, updates):
@@ -112,7 +141,18 @@ def test_trees(spark, updates):
     assert sorted(map(tuple, T.salted_sum(sk, small).collect())) == star
 
 
+def test_a_long_path(spark, updates):
+    """Fifty levels: a plan for each level, none for their square."""
+    small = SketchSpec(groups=2, width=2, seed=1)
+    sk = S.sketch_nodes(updates, small)
+    tree = spark.createDataFrame([(i, i - 1 if i else None, i) for i in range(50)], "node long, parent long, depth int")
+    root = T.aggregate_tree(sk, tree, small).where("depth = 0").select("grp", "counters", "mass", "updates")
+    assert sorted(map(tuple, root.collect())) == sorted(map(tuple, S.sketch_total(updates, small).collect()))
+
+
 def test_spanning_tree(spark):
+    with pytest.raises(ValueError):
+        T.spanning_tree(spark.createDataFrame([(i, i + 1) for i in range(6)], "src long, dst long"), 0, max_depth=3)
     edges = [(1, 2), (2, 3), (3, 4), (4, 1), (4, 5), (6, 5), (7, 7)]
     t = {r["node"]: (r["parent"], r["depth"]) for r in T.spanning_tree(spark.createDataFrame(edges, "src long, dst long"), 1).collect()}
     assert t == {1: (None, 0), 2: (1, 1), 4: (1, 1), 3: (2, 2), 5: (4, 2), 6: (5, 3)}
@@ -124,6 +164,8 @@ def test_planner_says_why(updates):
     assert sorted(map(tuple, p.df.collect())) == sorted(map(tuple, S.sketch_total(updates, SPEC).collect()))
     assert "arrow" in planner.plan_sketch(updates, SketchSpec(groups=2, width=100), 4).explain()
     assert "exact" in planner.plan_sketch(updates, SPEC, 4, distinct=5).explain()
+    exact = planner.plan_heavy(updates, SPEC, 400, 4, distinct=5)
+    assert exact.exact and found(exact.df) == found(planner.plan_heavy(updates, SPEC, 400, 4).df) == {(777, 500)}
     assert "collapse: 9.0" in planner.plan_sketch(updates, SPEC, 4, repeats=9).explain()
     assert planner.split_bytes(SPEC) > 0
 
@@ -134,7 +176,7 @@ def test_measures(updates):
     assert raw["pairs"] == 210 and raw["raw_bytes"] == 1680
     assert M.node_memory(SPEC) == 160 and M.update_ops(SPEC)["polynomials"] == 2
     assert M.comm_ratio(updates, 10, SPEC).first()["ratio"] == pytest.approx(10 * 160 * 4 / 1680)
-    assert M.rounds(["total", "sketch"]) == 2
+    assert M.rounds(protocol.detect_with_total(updates, 400, 100, seed=3)) == 3
 
 
 @pytest.fixture(scope="module")
@@ -195,7 +237,7 @@ def test_interval_poll_and_tree_step(spark, timed):
 def test_next_batches_are_sized_by_the_last_ones(spark, timed):
     small = SketchSpec(groups=30, width=4, seed=1)
     stream = ST.read_updates_stream(spark, ST.replay(timed, "ts", 4), timed.schema)
-    out = ST.stream_adaptive(stream, small, 2, 0.3, 1 / 3)
+    out = ST.stream_adaptive(stream, small, 2, 20, 1 / 3)
     sizes = {r["groups"] for r in out.select("groups").distinct().collect()}
     assert 30 in sizes and len(sizes) > 1
     assert out.agg({"mass": "sum"}).first()[0] == 600

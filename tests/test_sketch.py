@@ -130,8 +130,8 @@ def test_sql_and_pandas_forms(updates):
     sqlapi.polynomial_view(updates, "element", SPEC, "poly")
     assert rows(spark.sql(sqlapi.sketch_query("poly", SPEC))) == by_hand(ROWS, SPEC)
     agg = sqlapi.sketch_udaf(SPEC)
-    df = H.with_group(S.keyed(updates, SPEC), "key", SPEC)
-    got = {r["grp"]: list(r["c"]) for r in df.groupBy("grp").agg(agg("key", "cnt").alias("c")).collect()}
+    df = H.with_group(S.keyed(updates, SPEC), S.KEY, SPEC)
+    got = {r["grp"]: list(r["c"]) for r in df.groupBy("grp").agg(agg(S.KEY, "cnt").alias("c")).collect()}
     assert got == {g: c for g, (c, _, _) in by_hand(ROWS, SPEC).items()}
     assert spark.sql("SELECT token FROM sk_tokens('a b')").count() == 2
 
