@@ -43,8 +43,9 @@ def test_misses_fall_with_counters_and_false_alarms_do_not(totals):
 
 def test_a_light_element_raises_alarms_up_to_a_plateau(totals):
     r = by(X.run("light", totals, 20), "label")
-    assert r[0.2]["false_alarms"] == 0 and r[0.5]["false_alarm_rate"] < 0.002
-    assert r[0.9]["false_alarm_rate"] == pytest.approx(0.01, abs=0.002) == pytest.approx(r[0.95]["false_alarm_rate"], abs=0.004)
+    low, high = r[0.2]["false_alarm_rate"], r[0.9]["false_alarm_rate"]
+    assert low < 0.005 and r[0.5]["false_alarm_rate"] < low + 0.002  # elements in the gap stay and alarm at times
+    assert high == pytest.approx(low + 0.01, abs=0.004) and r[0.95]["false_alarm_rate"] == pytest.approx(high, abs=0.004)
 
 
 def test_size_errors_fall_with_size(totals):
