@@ -34,7 +34,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import connected_components, filesystem, materialise, release, shared_dir
+from .common import connected_components, discard, filesystem, materialise, release, shared_dir
 
 SEED = 42
 DISTANCE = 2
@@ -45,6 +45,7 @@ FILTER_PIVOTS = 24
 SIMILARITY = 0.8
 FREQUENT = 1_000_000  # shingles that are put last
 CROWD = 32
+BITMAP = 1 << 23
 
 
 def references(n: int, purpose: str) -> list[int]:
@@ -81,12 +82,15 @@ def fingerprint(hashes: np.ndarray) -> int:
     return int(np.packbits(bits, bitorder="little").view(np.uint64)[0])
 
 
-def fingerprints(docs: DataFrame, shingle: int = 3, set_shingle: int | None = None) -> DataFrame:
-    """(doc_id, text_hash, fp[, u, s]) per row as signed longs, over whole texts.
+def named_set(text, size: int) -> tuple[int | None, np.ndarray]:
+    """(name, distinct hashes in rising order) of a text's shingles; no name without words."""
+    found = np.unique(shingle_hashes(text, size).view(np.int64)) if isinstance(text, str) else np.empty(0, np.int64)
+    return (signed(xxhash.xxh64_intdigest(found.tobytes(), SEED)) if len(found) else None), found
 
-    ``s`` has the distinct hashes of ``set_shingle`` words in rising order, ``u`` names this set; both are
-    null without words.
-    """
+
+def fingerprints(docs: DataFrame, shingle: int = 3, set_shingle: int | None = None) -> DataFrame:
+    """(doc_id, text_hash, fp[, u]) per row as signed longs, over whole texts. ``u`` names the set of a text's
+    shingles of ``set_shingle`` words; it is null without words."""
 
     def run(batches):
         release()
@@ -96,13 +100,11 @@ def fingerprints(docs: DataFrame, shingle: int = 3, set_shingle: int | None = No
                 fp = [signed(fingerprint(shingle_hashes(t, shingle))) if isinstance(t, str) else 0 for t in part["text"]]
                 out = {"doc_id": part["doc_id"].astype("Int64"), "text_hash": part["text_hash"], "fp": np.array(fp, np.int64)}
                 if set_shingle:
-                    sets = [np.unique(shingle_hashes(t, set_shingle).view(np.int64)) if isinstance(t, str) else () for t in part["text"]]
-                    out["u"] = pd.array([signed(xxhash.xxh64_intdigest(x.tobytes(), SEED)) if len(x) else None for x in sets], "Int64")
-                    out["s"] = pd.Series([x if len(x) else None for x in sets], part.index, object)
+                    out["u"] = pd.array([named_set(t, set_shingle)[0] for t in part["text"]], "Int64")
                 yield pd.DataFrame(out, index=part.index)
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("text_hash"))
-    return rows.mapInPandas(run, "doc_id long, text_hash long, fp long" + (", u long, s array<long>" if set_shingle else ""))
+    return rows.mapInPandas(run, "doc_id long, text_hash long, fp long" + (", u long" if set_shingle else ""))
 
 
 def distance(fp: Column, pivot: int) -> Column:
@@ -239,18 +241,53 @@ def promising(x: str, y: str, similarity: Fraction) -> Column:
     return sizes & (F.least(nx - F.col(f"{x}.i"), ny - F.col(f"{y}.i")) * (above + below) >= (nx + ny) * above)
 
 
-def verified(pairs: DataFrame, sets: DataFrame, similarity: Fraction) -> DataFrame:
-    """Those of ``pairs(a, b)`` whose sets have this Jaccard similarity or more, counted on all their shingles."""
+def bitmap(rows: DataFrame, column: str) -> np.ndarray:
+    """Which remainders of ``BITMAP`` a column of numbers has: one megabyte, whatever the number of rows."""
+    place = F.pmod(column, F.lit(BITMAP)) + 1
+    found = rows.select(place.alias("p")).groupBy(F.bitmap_bucket_number("p").alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("p")).alias("m")).collect()
+    bits = np.zeros(BITMAP // 8, np.uint8)
+    for r in found:  # at most BITMAP / 32768 of them
+        at = (r["b"] - 1) * 4096
+        bits[at: at + 4096] = np.frombuffer(r["m"], np.uint8)
+    return bits
+
+
+def shingle_sets(docs: DataFrame, size: int, wanted: DataFrame | None = None) -> DataFrame:
+    """(u, s) of the texts of ``docs``, or of those whose hash is among ``wanted(text_hash)`` and a few others.
+
+    Sets are as large as the texts, so they are made anew where they are needed and never written."""
+    spark = docs.sparkSession
+    sent = None if wanted is None else spark.sparkContext.broadcast(bitmap(wanted, "text_hash"))
+
+    def run(batches):
+        release()
+        for batch in batches:
+            if sent is not None:
+                p = np.mod(batch["text_hash"].to_numpy(np.int64), BITMAP)
+                batch = batch[(sent.value[p >> 3] >> (p & 7).astype(np.uint8) & 1).astype(bool)]
+            for at in range(0, len(batch), 256):
+                named = [x for x in (named_set(t, size) for t in batch["text"].iloc[at: at + 256]) if x[0] is not None]
+                if named:
+                    yield pd.DataFrame({"u": [u for u, _ in named], "s": [x for _, x in named]})
+
+    return docs.select("text", F.xxhash64("text").alias("text_hash")).mapInPandas(run, "u long, s array<long>")
+
+
+def verified(pairs: DataFrame, fetch, similarity: Fraction) -> DataFrame:
+    """Those of ``pairs(a, b)`` whose sets have this Jaccard similarity or more, counted on all their shingles;
+    ``fetch(wanted)`` gives the sets (u, s) of wanted names, and others with them."""
     pairs = materialise(pairs.distinct(), "simhash-pairs")
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("u")).distinct()
-    held = sets.join(wanted, "u").groupBy("u").agg(F.first("s").alias("s"))  # both joins reuse its exchange
+    wanted = materialise(pairs.select(F.explode(F.array("a", "b")).alias("u")).distinct(), "simhash-wanted")
+    held = fetch(wanted).join(wanted, "u").groupBy("u").agg(F.first("s").alias("s"))  # both joins reuse its exchange
     both = pairs.join(held.select(F.col("u").alias("a"), F.col("s").alias("sa")), "a").join(held.select(F.col("u").alias("b"), F.col("s").alias("sb")), "b")
     shared = F.size(F.array_intersect("sa", "sb"))
     enough = shared * (similarity.numerator + similarity.denominator) >= (F.size("sa") + F.size("sb")) * similarity.numerator
-    return materialise(both.where(enough).select("a", "b"), "simhash-similar")
+    out = materialise(both.where(enough).select("a", "b"), "simhash-similar")
+    discard(pairs, wanted)
+    return out
 
 
-def similar_links(rows: DataFrame, sets: DataFrame, similarity: float = SIMILARITY, crowd: int = CROWD) -> DataFrame:
+def similar_links(rows: DataFrame, sets: DataFrame, similarity: float = SIMILARITY, crowd: int = CROWD, fetch=None) -> DataFrame:
     """Edges (a, b) that keep all connections of the sets ``sets(u, s)`` with a Jaccard similarity of
     ``similarity`` or more; ``rows(u, c)`` names the group c that a set is in already.
 
@@ -258,7 +295,7 @@ def similar_links(rows: DataFrame, sets: DataFrame, similarity: float = SIMILARI
     compared with the one that has the fewest rare shingles; where they then still are in several groups,
     the pairs of different groups are compared too, dealt by salt. No pair is left out.
     """
-    t = Fraction(str(similarity))
+    t, fetch = Fraction(str(similarity)), fetch or (lambda wanted: sets)
     met = prefixes(sets, frequent_shingles(sets), t)
     several = F.count("*").over(W.partitionBy("t"))
     shared = met.withColumn("k", several).where("k > 1").drop("k").dropDuplicates(["t", "u"])
@@ -269,7 +306,7 @@ def similar_links(rows: DataFrame, sets: DataFrame, similarity: float = SIMILARI
     near = few.alias("x").join(few.alias("y"), apart & (F.col("x.u") < F.col("y.u")) & promising("x", "y", t)).select(*pair)
     hub = many.groupBy("t").agg(F.min(F.struct("q", "u", "n", "i", "c")).alias("h")).select("t", "h.*")
     star = many.alias("x").join(hub.alias("y"), apart & promising("x", "y", t)).select(*pair)
-    edges = verified(near.unionByName(star), sets, t)
+    edges = verified(near.unionByName(star), fetch, t)
     named = edges.join(rows.select(F.col("u").alias("a"), F.col("c").alias("ca")), "a").join(rows.select(F.col("u").alias("b"), F.col("c").alias("cb")), "b")
     edges = materialise(named.select(F.col("ca").alias("a"), F.col("cb").alias("b")), "simhash-edges")
     group = connected_components(edges)
@@ -280,7 +317,7 @@ def similar_links(rows: DataFrame, sets: DataFrame, similarity: float = SIMILARI
     dealt = left.withColumn("salt", F.pmod(F.xxhash64("u"), salts).cast("int"))
     copied = left.withColumn("salt", F.explode(F.sequence(F.lit(0), salts - 1)))
     other = (F.col("x.t") == F.col("y.t")) & (F.col("x.salt") == F.col("y.salt")) & (F.col("x.u") < F.col("y.u")) & (F.col("x.g") != F.col("y.g"))
-    rest = verified(dealt.alias("x").join(copied.alias("y"), other & promising("x", "y", t)).select(*pair), sets, t)
+    rest = verified(dealt.alias("x").join(copied.alias("y"), other & promising("x", "y", t)).select(*pair), fetch, t)
     rest = rest.join(rows.select(F.col("u").alias("a"), F.col("c").alias("ca")), "a").join(rows.select(F.col("u").alias("b"), F.col("c").alias("cb")), "b")
     return edges.unionByName(rest.select(F.col("ca").alias("a"), F.col("cb").alias("b")))
 
@@ -291,17 +328,18 @@ def representatives(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET, sim
 
     Groups are the components of the contract's links and, with ``similarity``, of texts whose sets of
     ``set_shingle``-word shingles have a Jaccard similarity of that or more: all such pairs, and no others.
-    The texts are read once and shuffled once. Rows are told apart by id and text; of rows that repeat
+    The texts are read five times and never shuffled. Rows are told apart by id and text; of rows that repeat
     entirely one stays.
     """
     read = materialise(fingerprints(docs, shingle, set_shingle if similarity else None), "simhash")
-    found = with_components(read.drop("s"), bucket)
+    found = with_components(read, bucket)
     if similarity:
         found = materialise(found, "simhash-rows")
         classes = materialise(found.where("u IS NOT NULL").groupBy("u").agg(F.min("c").alias("c")), "simhash-sets")
         inside = found.join(classes.withColumnRenamed("c", "first"), "u").where("c <> first").select(F.col("c").alias("a"), F.col("first").alias("b")).distinct()
-        sets = read.where("u IS NOT NULL").select("u", "s")
-        group = connected_components(inside.unionByName(similar_links(classes, sets, similarity)))
+        texts = read.where("u IS NOT NULL").groupBy("u").agg(F.min("text_hash").alias("text_hash"))
+        fetch = lambda wanted: shingle_sets(docs, set_shingle, texts.join(wanted, "u"))
+        group = connected_components(inside.unionByName(similar_links(classes, shingle_sets(docs, set_shingle), similarity, fetch=fetch)))
         found = found.join(group, found["c"] == group["node"], "left").withColumn("c", F.coalesce("component", "c"))
     rows = found.groupBy("c", "doc_id", "text_hash").agg(F.count("*").alias("n"))
     first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_hash", "n")).alias("first")
