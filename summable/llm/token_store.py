@@ -217,9 +217,9 @@ class WordTable:
     """Numbers of words by their keys: open addressing over arrays, looked up a batch at a time."""
 
     def __init__(self, limit: int):
-        self.bits = max(10, int(2.5 * limit).bit_length())
+        self.bits = max(10, int(1.6 * limit).bit_length())
         size = 1 << self.bits
-        self.keys = np.zeros(size, np.uint64), np.zeros(size, np.uint64), np.zeros(size, np.int64)
+        self.keys = np.zeros(size, np.uint64), np.zeros(size, np.uint64), np.zeros(size, np.uint32)
         self.value = np.full(size, -1, np.int32)
 
     def _home(self, key: tuple) -> np.ndarray:
@@ -309,7 +309,7 @@ class WordEncoder:
     def _number(self, data: bytes, start: np.ndarray, end: np.ndarray, head: np.ndarray) -> np.ndarray:
         """Every word's number; new words are learnt."""
         first, second, size = word_keys(np.frombuffer(data, np.uint8), start, end)
-        key = first, second, 2 * size + head
+        key = first, second, (2 * size + head).astype(np.uint32)
         word = self.table.find(key)
         unknown = np.flatnonzero(word < 0)
         if len(unknown):
