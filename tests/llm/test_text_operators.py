@@ -561,7 +561,8 @@ def test_similar_links_lose_no_group(spark, crowd):
             w = w[:at] + [rng.choice(vocab)] + w[at + 1:]
     sets = {d: set(simhash.shingle_hashes(t, 5).tolist()) for d, t in rows}
     df = spark.createDataFrame(rows, "doc_id long, text string")
-    read = simhash.fingerprints(df, 3, 5).select("doc_id", "u", "s").toPandas()
+    named = simhash.fingerprints(df, 3, 5).select("doc_id", "u")
+    read = named.join(simhash.shingle_sets(df, 5).dropDuplicates(["u"]), "u").select("doc_id", "u", "s").toPandas()
     name = dict(zip(read["u"], read["doc_id"], strict=True))
     s = spark.createDataFrame([(int(u), [int(v) for v in x]) for u, x in zip(read["u"], read["s"], strict=True)], "u long, s array<long>")
     links = simhash.similar_links(s.select("u", "u").toDF("u", "c").distinct(), s, crowd=crowd).collect()
