@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from hashlib import blake2b
@@ -121,14 +122,23 @@ _held: dict = {}
 def held(key, make):
     """A worker's one large object (a model with its cache); asking for another drops it."""
     if key not in _held:
-        _held.clear()
+        release()
         _held[key] = make()
     return _held[key]
 
 
 def release() -> None:
-    """Drop what the worker holds for another operator; workers outlive queries."""
+    """Drop what the worker holds for another operator; workers outlive queries.
+
+    What the allocators keep of it goes back to the system too, where the C library can do that.
+    """
+    import pyarrow as pa
+
     _held.clear()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
 
 
 def filter_rows(df: DataFrame, columns: list[str], keep) -> DataFrame:
