@@ -128,17 +128,19 @@ def held(key, make):
 
 
 def release() -> None:
-    """Drop what the worker holds for another operator; workers outlive queries.
+    """Drop what the worker holds for another operator; workers outlive queries."""
+    _held.clear()
+    trim()
 
-    What the allocators keep of it goes back to the system too, where the C library can do that.
-    """
+
+def trim() -> None:
+    """Give what Arrow and the C library keep of freed memory back to the system, where they can."""
     import pyarrow as pa
 
-    _held.clear()
     pa.default_memory_pool().release_unused()
-    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
-    if trim is not None:
-        trim(0)
+    give = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if give is not None:
+        give(0)
 
 
 def filter_rows(df: DataFrame, columns: list[str], keep) -> DataFrame:

@@ -28,15 +28,17 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import StructType
 
-from .common import bind, filesystem, held, mixed, numbered, shared_dir, shuffle_partitions, word_keys
+from .common import bind, filesystem, held, mixed, numbered, shared_dir, shuffle_partitions, trim, word_keys
 
 MAGIC = b"PFORIDS1"
 BLOCK = 128
 GROUP_BLOCKS = 8192
 PERCENTILE = 0.9
 MANIFEST = "shard int, path string, n_ids long, n_docs long, n_blocks long, n_exceptions long, n_bytes long"
-CACHE_LIMIT = 1_200_000  # words kept per worker; only speed depends on it
+CACHE_LIMIT = 600_000  # words kept per worker; only speed depends on it
 SPACE_MEETS_SPACE = re.compile(r" \s|\s ")
 
 
@@ -405,9 +407,10 @@ def _rank(cuts: list[int]):
 def write_shards(docs: DataFrame, out: str, vocabulary: str, end_id: int = 0, shards: int | None = None) -> DataFrame:
     """Encode ``docs(doc_id, text)`` into shard files below ``out``; returns the manifest, one row per shard."""
     spark = docs.sparkSession
-    shards = shards or shuffle_partitions(spark)
+    shards, schema = shards or shuffle_partitions(spark), to_arrow_schema(StructType.fromDDL(MANIFEST))
 
     def write(batches):
+        import pyarrow as pa
         from pyspark import TaskContext
 
         task = TaskContext.get()
@@ -418,15 +421,16 @@ def write_shards(docs: DataFrame, out: str, vocabulary: str, end_id: int = 0, sh
         with fs.open_output_stream(name) as stream:
             writer, enc = ShardWriter(stream), encoder(vocabulary)
             for batch in batches:
-                for i in range(0, len(batch), 512):
-                    part = batch.iloc[i: i + 512]
-                    texts = [t if isinstance(t, str) else "" for t in part["text"]]
-                    ids, lengths = enc.encode(texts, end_id)
-                    writer.add([None if pd.isna(d) else int(d) for d in part["doc_id"]], lengths, ids)
+                for i in range(0, batch.num_rows, 256):
+                    part = batch.slice(i, 256)
+                    ids, lengths = enc.encode([t or "" for t in part.column("text").to_pylist()], end_id)
+                    writer.add(part.column("doc_id").to_pylist(), lengths, ids)
+                trim()
             done = writer.close()
-        yield pd.DataFrame([{"shard": task.partitionId(), "path": name, **done}])
+        row = {"shard": task.partitionId(), "path": name, **done}
+        yield pa.RecordBatch.from_pylist([row], schema)
 
-    manifest = in_id_ranges(docs.select(F.col("doc_id").cast("long"), "text"), shards).mapInPandas(write, MANIFEST)
+    manifest = in_id_ranges(docs.select(F.col("doc_id").cast("long"), "text"), shards).mapInArrow(write, MANIFEST)
     path = f"{out}/manifest"
     manifest.write.parquet(path)
     return spark.read.schema(MANIFEST).parquet(path)
