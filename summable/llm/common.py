@@ -153,6 +153,7 @@ def filter_rows(df: DataFrame, columns: list[str], keep) -> DataFrame:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
                 yield part.filter(pa.array(np.asarray(keep(part.select(columns).to_pandas()), bool)))
+            trim()
 
     return df.mapInArrow(run, df.schema)
 
