@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from . import oracle as O
 from .functions import bounds, sqlapi
+from .functions.hashing import with_group
 from .model import SketchSpec
 from .operators import baselines as B
 from .operators import detect as D
@@ -21,6 +22,7 @@ from .operators import topology as T
 from .plans import experiments as X
 from .plans import harness as H
 from .plans import planner, protocol
+from .sources import node_streams as NS
 from .sources import updates as U
 from .streaming import streams as ST
 
@@ -260,6 +262,37 @@ def plant_sql_sketch(spark, d):
     return wide(spark.sql(sqlapi.sketch_query("plant_poly", SPEC)), SPEC)
 
 
+PARTS_SQL = "SELECT l_suppkey % 100 AS node, l_partkey AS element, 1::BIGINT AS cnt FROM lineitem"
+
+
+@query(pick(O.sketch_ctes(PARTS_SQL, SPEC, ("node",)), f"SELECT node, {SKETCH_COLS} FROM sk"))
+def source_sketch_nodes(spark, d):
+    """Line items replayed by the Python data source as the streams of 100 nodes."""
+    u = NS.read(spark, f"{d}/lineitem.parquet", "l_suppkey", "l_partkey").withColumn("element", F.col("element").cast("long"))
+    return wide(S.sketch_nodes(u, SPEC), SPEC, ("node",))
+
+
+@query(pick(O.sketch_ctes(PARTS_SQL.replace("1::BIGINT AS cnt", "l_quantity::BIGINT AS cnt"), SPEC), f"SELECT {SKETCH_COLS} FROM sk"))
+def source_stream_total(spark, d):
+    """The same source as a stream with weighted updates, added up."""
+    u = NS.read_stream(spark, f"{d}/lineitem.parquet", "l_suppkey", "l_partkey", count="l_quantity").withColumn("element", F.col("element").cast("long"))
+    return wide(ST.latest(ST.run_to_table(ST.windowed_sketch(u, SPEC), "update"), ["grp"]), SPEC)
+
+
+@query(" UNION ALL ".join(f"SELECT '{f}' AS form, count(*)::BIGINT AS pairs, sum(cnt)::BIGINT AS mass, max(element)::BIGINT AS most FROM (SELECT node, element, sum(cnt) AS cnt FROM ({PLANT_SQL}) GROUP BY ALL)" for f in ("parquet", "orc", "json", "csv")))
+def written_forms(spark, d):
+    """Bags written and read back in each form."""
+    from .sources.storage import shared_dir
+
+    bags, path, out = U.preaggregate(U.planted(spark, d)), shared_dir(spark, "forms"), None
+    for form in ("parquet", "orc", "json", "csv"):
+        U.write_rows(bags, f"{path}/{form}", form)
+        back = U.read_updates(spark, f"{path}/{form}", form, bags.schema)
+        row = back.agg(F.count("*").alias("pairs"), F.sum("cnt").alias("mass"), F.max("element").alias("most")).select(F.lit(form).alias("form"), "*")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 # --- detection -----------------------------------------------------------------------------------
 
 
@@ -275,6 +308,29 @@ def plant_poll(spark, d):
     return D.detect(u, SPEC, t)[1]
 
 
+@query(heavy_sql(PLANT_SQL, 3, 100))
+def plant_fixed_groups(spark, d):
+    """No gap known: a fixed number of groups, and a poll that sees to the truth of what it reports."""
+    u, t = plant(spark, d)
+    return protocol.detect_fixed(u, t, 32, seed=3).heavy
+
+
+@query(heavy_sql(PLANT_SQL, 3, 100))
+def plant_confirmed(spark, d):
+    """The centre asks all nodes again for what the poll reported."""
+    u, t = plant(spark, d)
+    return D.confirm(u, D.detect(u, SPEC, t)[1], t)
+
+
+@query(f"SELECT grp, f2_hat FROM ({flag_sql(PLANT_SQL, SPEC, 3, 100)}) WHERE flagged")
+def plant_table_function(spark, d):
+    """Flagged groups by a table function over the sketch's rows."""
+    u, t = plant(spark, d)
+    spark.udtf.register("heavy_groups", sqlapi.heavy_groups(SPEC))
+    S.sketch_total(u, SPEC).select("grp", "counters").createOrReplaceTempView("plant_sk")
+    return spark.sql(f"SELECT * FROM heavy_groups(TABLE(plant_sk), {float(t)!r}D, 0.5D)")
+
+
 @query(heavy_sql(QTY_SQL, 3, 100))
 def plant_qty_poll(spark, d):
     u = U.planted(spark, d, count="cast(l_quantity as bigint)")
@@ -831,7 +887,7 @@ g AS (SELECT ws, grp, bool_or(heavy) AS heavy FROM h GROUP BY ws, grp), j AS (SE
 SELECT strftime(ws, '%Y-%m-%d') AS day, groups, count(*) FILTER (heavy)::BIGINT AS heavy, count(*) FILTER (heavy AND NOT flagged)::BIGINT AS missed, count(*) FILTER (flagged AND NOT heavy)::BIGINT AS false_alarms FROM j GROUP BY ws, groups""")
 def ev_adaptive_rates(spark, d):
     """Misses and false alarms of every adaptively sized window, against exact totals of its elements."""
-    from .functions.hashing import fold_key, with_group
+    from .functions.hashing import fold_key
 
     u = U.events(spark, d)
     made = ST.adaptive_windows(u, ADAPT, [8, 16, 32, 64], 3, 20, 1 / 3)
@@ -875,6 +931,37 @@ def ev_poll_interval(spark, d):
     return polled.select(F.date_format("window_start", "yyyy-MM-dd").alias("day"), "element", "total")
 
 
+@query(POLL_SQL.replace("JOIN a ON a.ws = v.ws AND a.grp = v.grp", "JOIN a ON a.ws = v.ws AND a.grp = v.grp WHERE v.ws + INTERVAL '1 day' <= (SELECT max(ts) FROM v) - INTERVAL '2 hours'"))
+def ev_stream_poll(spark, d):
+    """The poll of two joined streams: days that the watermark has closed."""
+    u, raw = (U.event_updates(ST.event_stream(spark, d)) for _ in range(2))
+    polled = ST.run_to_table(ST.online_poll(u, raw, SMALL, 20, "1 day"))
+    found = polled.groupBy("window_start", "element").agg(F.sum("cnt").alias("total")).where("total >= 10")
+    return found.select(F.date_format("window_start", "yyyy-MM-dd").alias("day"), "element", "total")
+
+
+@query(SQL["ev_stream_total"])
+def ev_stream_dedupe(spark, d):
+    """A stream in which every third event came twice: each counts once."""
+    u = U.load_table(spark, d, "events")
+    path = ST.replay(u.unionByName(u.where("event_id % 3 = 0")), "ts", 4)
+    once = ST.run_to_table(ST.dedupe_updates(ST.read_updates_stream(spark, path, u.schema)))
+    return wide(S.sketch_total(U.event_updates(once), SMALL), SMALL)
+
+
+@query(pick(O.sketch_ctes(PLANT_SQL.replace("l_orderkey % 100 AS node", "l_orderkey % 10 AS node"), SPEC, ("node",)), f"SELECT node, {SKETCH_COLS} FROM sk"))
+def tree_stream_step(spark, d):
+    """Sketches of 100 nodes, a stream joined with the tree's table, added up at ten parents."""
+    from .sources.storage import shared_dir
+
+    path = shared_dir(spark, "leaves")
+    leaves = S.sketch_nodes(U.planted(spark, d), SPEC)
+    leaves.write.parquet(path)
+    tree = spark.range(100).select(F.col("id").alias("node"), (F.col("id") % 10).alias("parent"))
+    sent = ST.run_to_table(ST.stream_tree(spark.readStream.schema(leaves.schema).parquet(path), tree))
+    return wide(S.sum_wide(sent.select(leaves.columns), SPEC, by=("node",)), SPEC, ("node",))
+
+
 @query()
 def ev_alarm_changes(spark, d):
     """Raised and cleared alarms of a replayed stream: state of one flag a group."""
@@ -1015,13 +1102,8 @@ def filtered_mass(spark, d):
     return R.filtered_mass(U.load_table(spark, d, "events"))
 
 
-@query(f"WITH u AS ({TOK_SQL}), p AS (SELECT DISTINCT node, element FROM u WHERE node < 20) SELECT x.node AS a, y.node AS b, count(*)::BIGINT AS shared FROM p x JOIN p y ON x.element = y.element AND x.node < y.node GROUP BY ALL")
+@query(f"WITH u AS ({TOK_SQL}), p AS (SELECT DISTINCT node, element FROM u) SELECT x.node AS a, y.node AS b, count(*)::BIGINT AS shared FROM p x JOIN p y ON x.element = y.element AND x.node < y.node GROUP BY ALL")
 def shared_tokens(spark, d):
-    return R.shared_tokens(U.tokens(spark, d), top=20)
-
-
-@query()
-def shared_tokens_all(spark, d):
     return R.shared_tokens(U.tokens(spark, d))
 
 
@@ -1034,7 +1116,7 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The heavy part by the two-phase protocol, with its exact total and both size estimates."""
     u, t = plant(spark, sf_dir)
     run = protocol.detect_with_total(u, t, t / 4, seed=3)
-    from .functions.hashing import fold_key, with_group
+    from .functions.hashing import fold_key
 
     heavy = with_group(run.heavy.withColumn("key", fold_key("element")), "key", run.spec)
     return heavy.join(run.sizes(), "grp").select("element", "total", "f2_hat", "size_simple", "size_debiased")

@@ -32,11 +32,21 @@ def sketch_query(view: str, spec: SketchSpec, count: str = "cnt") -> str:
     return f"SELECT grp, array({', '.join(terms)}) AS counters, sum({count}) AS mass, count(*) AS updates FROM {view} GROUP BY grp"
 
 
-def heavy_groups(sk: DataFrame, spec: SketchSpec, threshold: float, eps: float, name: str = "heavy_groups") -> None:
-    """A view (grp, f2_hat) of the groups at the alarm level."""
-    from ..operators.detect import flag_groups
+def heavy_groups(spec: SketchSpec):
+    """A table function over sketch rows: ``SELECT * FROM heavy_groups(TABLE(sk), threshold, eps)`` gives
+    (grp, f2_hat) of the groups at the alarm level. It reads summed groups, at most ``spec.groups`` rows."""
+    from pyspark.sql.functions import udtf
 
-    flag_groups(sk, spec, threshold, eps).where("flagged").select("grp", "f2_hat").createOrReplaceTempView(name)
+    z = spec.counters
+
+    @udtf(returnType="grp int, f2_hat double")
+    class HeavyGroups:
+        def eval(self, row, threshold, eps):
+            f2 = float(sum(c * c for c in row["counters"])) / z
+            if f2 >= (1 - float(eps)) * float(threshold) ** 2:
+                yield row["grp"], f2
+
+    return HeavyGroups
 
 
 def sketch_udaf(spec: SketchSpec):

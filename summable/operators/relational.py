@@ -141,14 +141,13 @@ def filtered_mass(events: DataFrame) -> DataFrame:
     return kept.groupBy("event_type").agg(F.count("*").alias("n"), F.round(F.sum(F.round(F.col("value") * 100).cast("long")) / 100, 2).alias("value"))
 
 
-def shared_tokens(updates: DataFrame, top: int | None = None) -> DataFrame:
-    """(a, b, shared): pairs of nodes (with ``top`` only the first so many) and how many elements both hold.
+def shared_tokens(updates: DataFrame) -> DataFrame:
+    """(a, b, shared): pairs of nodes and how many elements both hold.
 
     Elements held by the same nodes are counted together first, so pairs are made once for each set of
     nodes; a set is bounded by the number of nodes, however frequent its elements are.
     """
-    wanted = updates if top is None else updates.where(F.col("node") < top)
-    held = wanted.groupBy("element").agg(F.array_sort(F.collect_set("node")).alias("nodes")).where(F.size("nodes") > 1)
+    held = updates.groupBy("element").agg(F.array_sort(F.collect_set("node")).alias("nodes")).where(F.size("nodes") > 1)
     sets = held.groupBy("nodes").agg(F.count("*").alias("n"))
     firsts = sets.select("n", "nodes", F.posexplode("nodes").alias("i", "a"))
     pairs = firsts.select("n", "a", F.explode(F.slice("nodes", F.col("i") + 2, F.size("nodes"))).alias("b"))

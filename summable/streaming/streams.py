@@ -91,6 +91,25 @@ def stream_poll(alarm_rows: DataFrame, updates: DataFrame, spec: SketchSpec, sla
     return placed.join(a, inside).select("window_start", "grp", "element", "cnt", "ts")
 
 
+def online_poll(updates: DataFrame, raw: DataFrame, spec: SketchSpec, threshold: float, length: str, eps: float = 0.5, delay: str = "2 hours") -> DataFrame:
+    """(window_start, element, cnt, ts): the poll of a running system, two streams joined by group and time.
+
+    ``updates`` are sketched in windows, each of which raises its alarms once the watermark has passed its
+    end; ``raw`` are the same updates read again, which wait in the join's state for one window's length and
+    the delay, no longer. Append mode; windows that are still open say nothing.
+    """
+    placed = hashing.with_group(S.keyed(updates.withWatermark("ts", delay), spec), S.KEY, spec)
+    placed, signs = hashing.with_signs(placed, S.KEY, spec)
+    sums = [F.sum(s * F.col("cnt")).alias(f"c{i}") for i, s in enumerate(signs)]
+    closed = placed.groupBy(F.window("ts", length).alias("w"), "grp").agg(*sums)
+    # the window's own time, which carries the watermark on to the join
+    sketches = closed.select(F.window_time("w").alias("closes"), F.col("w.start").alias("window_start"), F.col("grp").alias("a_grp"), F.array(*[f"c{i}" for i in range(len(signs))]).alias("counters"))
+    raised = sketches.where(S.f2_column(spec) >= detect.alarm_level(threshold, eps)).drop("counters")
+    waiting = hashing.with_group(raw.withWatermark("ts", delay).withColumn(S.KEY, hashing.fold_key("element", kind=spec.key_kind)), S.KEY, spec)
+    inside = F.expr(f"grp = a_grp AND ts <= closes AND ts > closes - INTERVAL {length}")
+    return waiting.join(raised, inside).select("window_start", "element", "cnt", "ts")
+
+
 def patch_late(windows: DataFrame, late: DataFrame, spec: SketchSpec, length: str) -> DataFrame:
     """Closed windows with the updates added that came after them: the late rows' own sketch, merged in.
 

@@ -2,8 +2,10 @@ import pytest
 from pyspark.sql import functions as F
 
 from summable.operators import relational as R
+from summable.sources import node_streams as NS
 from summable.sources import storage
 from summable.sources import updates as U
+from summable.streaming import streams as ST
 
 SF = "/root/testdata/sf0.001"
 
@@ -45,8 +47,7 @@ def test_as_of_takes_the_newest_plan(spark):
     assert [r["groups"] for r in R.as_of(u, p).orderBy("ts").collect()] == [None, 10, 20]
     keyed = p.crossJoin(u.select("element").distinct())
     assert [(r["element"], r["groups"]) for r in R.as_of_by_key(u, keyed, "element").orderBy("ts").collect()] == [(2, None), (1, 10), (1, 20)]
-    with pytest.raises(ValueError):
-        R.as_of(u, p, limit=1)
+    assert [r["groups"] for r in R.as_of(u, p, limit=1).orderBy("ts").collect()] == [None, 10, 20]  # by hours
 
 
 def test_shared_folder_is_the_clusters(spark):
@@ -54,3 +55,26 @@ def test_shared_folder_is_the_clusters(spark):
     assert path.startswith(spark.conf.get("spark.checkpoint.dir").rstrip("/"))
     df = storage.materialise(spark.range(5), "y")
     assert df.count() == 5 and "Scan parquet" in df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_node_streams_read_every_row_group(spark, tmp_path):
+    import pyarrow as pa
+    import pyarrow.parquet as pq
+
+    folder = tmp_path / "in"
+    folder.mkdir()
+    first = pa.table({"n": pa.array([7, 108, None, -1], pa.int32()), "e": ["a", None, "b", "c"], "c": pa.array([1, 1, None, -2], pa.int32()), "element": [0, 0, 0, 0]})
+    pq.write_table(first, folder / "a.parquet", row_group_size=1)
+    pq.write_table(first.slice(0, 0), folder / "b.parquet")
+    (folder / "_SUCCESS").write_text("")
+    want = [(0, "b", 0), (7, "a", 1), (99, "c", -2)]
+    got = NS.read(spark, str(folder), "n", "e", count="c")
+    assert sorted(map(tuple, got.collect())) == want and got.rdd.getNumPartitions() == 5  # the empty file holds a group too
+    assert sorted(map(tuple, NS.read(spark, f"file://{folder}/a.parquet", "n", "e", nodes=3).collect())) == [(0, "b", 1), (1, "a", 1), (2, "c", 1)]
+    out = f"file://{tmp_path}/out"
+    run = lambda: ST.run_to_table(NS.read_stream(spark, str(folder), "n", "e", count="c"), path=out)
+    assert sorted(map(tuple, run().collect())) == want
+    pq.write_table(first.slice(0, 1), folder / "0-later.parquet")
+    assert sorted(map(tuple, run().collect())) == [*want[:2], want[1], want[2]]  # a restart reads what came since
+    with pytest.raises(Exception, match="nodes is at least 1"):
+        NS.read(spark, str(folder), "n", "e", nodes=0).collect()
