@@ -158,31 +158,50 @@ def filter_rows(df: DataFrame, columns: list[str], keep) -> DataFrame:
     return df.mapInArrow(run, df.schema)
 
 
+HUBS = 10_000
+
+
+def join_hubs(rows: DataFrame, table: DataFrame, key: str, total: int) -> DataFrame:
+    """Inner join of ``rows`` with ``table``, which has one row a ``key`` and, in ``n``, how many of ``rows`` have it.
+
+    Keys with more than 1 / ``HUBS`` of the ``total`` rows are fewer than ``HUBS``; they are broadcast and their
+    rows stay where they are. The others are shuffled. ``n`` is dropped.
+    """
+    most, values = max(total // HUBS, 32), [c for c in table.columns if c not in (key, "n")]
+    packed = table.select(key, F.struct(*values).alias("_t"), "n")
+    hubs = packed.where(F.col("n") > most).select(key, F.col("_t").alias("_h"))
+    marked = rows.join(F.broadcast(hubs), key, "left")
+    rest = marked.where("_h IS NULL").drop("_h").join(packed.where(F.col("n") <= most).drop("n"), key)
+    found = marked.where("_h IS NOT NULL").withColumnRenamed("_h", "_t").unionByName(rest)
+    return found.select(*rows.columns, *[F.col("_t")[c].alias(c) for c in values])
+
+
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """Smallest node reachable from every node of ``edges(a, b)``: rows (node, component).
 
     Alternating large-star and small-star rounds. Every round regroups the edges by one end with the
-    built-in hash aggregation, so a hot node costs one minimum, never a collected neighbour list.
+    built-in hash aggregation, so a hot node costs one minimum, never a collected neighbour list, and
+    its edges are not brought together in one task.
     Each round is written to shared storage; only two counts come to the driver.
     """
     pairs = materialise(
         edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "cc"
     )
-    last = None
+    last, ends = None, 2 * pairs.count()
     for _ in range(max_rounds):
         both = pairs.unionByName(pairs.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        low = both.groupBy("u").agg(F.least("u", F.min("v")).alias("m"), F.count("*").alias("n"))
+        large = join_hubs(both, low, "u", ends).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
         large = large.where("u <> v").distinct()
         down = large.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-        small_low = down.groupBy("u").agg(F.min("v").alias("m"))
-        small = down.join(small_low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
+        small_low = down.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n"))
+        small = join_hubs(down, small_low, "u", ends).select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v")
         before, pairs = pairs, materialise(small.unionByName(small_low.select("u", F.col("m").alias("v"))).distinct(), "cc")
         discard(before)
         state = pairs.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")).first()
         if last == (state["n"], state["h"]):
             break
-        last = (state["n"], state["h"])
+        last, ends = (state["n"], state["h"]), 2 * state["n"]
     else:
         raise RuntimeError("components did not settle")
     return pairs.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("component"))

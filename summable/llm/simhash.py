@@ -34,7 +34,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .common import connected_components, discard, filesystem, materialise, release, shared_dir
+from .common import connected_components, discard, filesystem, join_hubs, materialise, release, shared_dir
 
 SEED = 42
 DISTANCE = 2
@@ -149,11 +149,11 @@ def links(fps: DataFrame, bucket: int = BUCKET) -> DataFrame:
 def with_components(found: DataFrame, bucket: int = BUCKET) -> DataFrame:
     """``found(doc_id, fp, ...)`` with ``c``, the component's smallest fingerprint, and ``component_id``, the
     smallest id reachable over links."""
-    classes = materialise(found.groupBy("fp").agg(F.min("doc_id").alias("first")), "simhash-classes")
+    classes = materialise(found.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count("*").alias("n")), "simhash-classes")
     group = connected_components(links(classes.select("fp"), bucket))
-    named = classes.join(group, classes["fp"] == group["node"], "left").select("fp", F.coalesce("component", "fp").alias("c"), "first")
+    named = classes.join(group, classes["fp"] == group["node"], "left").select("fp", F.coalesce("component", "fp").alias("c"), "first", "n")
     smallest = named.groupBy("c").agg(F.min("first").alias("component_id"))
-    return found.join(named.join(smallest, "c").select("fp", "c", "component_id"), "fp")
+    return join_hubs(found, named.join(smallest, "c").select("fp", "c", "component_id", "n"), "fp", found.count())
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET) -> DataFrame:
@@ -336,14 +336,16 @@ def representatives(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET, sim
     if similarity:
         found = materialise(found, "simhash-rows")
         classes = materialise(found.where("u IS NOT NULL").groupBy("u").agg(F.min("c").alias("c")), "simhash-sets")
-        inside = found.join(classes.withColumnRenamed("c", "first"), "u").where("c <> first").select(F.col("c").alias("a"), F.col("first").alias("b")).distinct()
+        inside = found.select("u", "c").distinct().join(classes.withColumnRenamed("c", "first"), "u").where("c <> first").select(F.col("c").alias("a"), F.col("first").alias("b"))
         texts = read.where("u IS NOT NULL").groupBy("u").agg(F.min("text_hash").alias("text_hash"))
         fetch = lambda wanted: shingle_sets(docs, set_shingle, texts.join(wanted, "u"))
         group = connected_components(inside.unionByName(similar_links(classes, shingle_sets(docs, set_shingle), similarity, fetch=fetch)))
-        found = found.join(group, found["c"] == group["node"], "left").withColumn("c", F.coalesce("component", "c"))
     rows = found.groupBy("c", "doc_id", "text_hash").agg(F.count("*").alias("n"))
-    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_hash", "n")).alias("first")
-    chosen = materialise(rows.groupBy("c").agg(first).select(F.col("first.doc_id").alias("_id"), F.col("first.text_hash").alias("_h"), F.col("first.n").alias("_n")), "simhash-chosen")
+    firsts = rows.groupBy("c").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_hash", "n")).alias("first"))
+    if similarity:
+        joined = firsts.join(group, firsts["c"] == group["node"], "left").withColumn("c", F.coalesce("component", "c"))
+        firsts = joined.groupBy("c").agg(F.min("first").alias("first"))
+    chosen = materialise(firsts.select(F.col("first.doc_id").alias("_id"), F.col("first.text_hash").alias("_h"), F.col("first.n").alias("_n")), "simhash-chosen")
     same = F.col("d.doc_id").cast("long").eqNullSafe(F.col("c._id")) & F.xxhash64("d.text").eqNullSafe(F.col("c._h"))
     kept = docs.alias("d").join(chosen.select("_id", "_h").alias("c"), same, "left_semi")
     return kept.dropDuplicates(["doc_id", "text"]) if chosen.where("_n > 1").limit(1).count() else kept

@@ -515,8 +515,8 @@ def test_op9_odd_rows_and_representatives(spark, odd):
     assert set(zero) == {0, 1, 2} and set(zero.values()) == {0}
     kept = simhash.representatives(odd)
     assert kept.columns == odd.columns
-    parts = {(r["component_id"]) for r in rows}
-    assert kept.count() == len(parts)
+    parts = simhash.with_components(simhash.materialise(simhash.fingerprints(odd), "t")).select("c").distinct()
+    assert kept.count() == parts.count()  # id 3 stands for two texts, so ids are fewer
     assert simhash.near_duplicates(odd.limit(0)).count() == 0
 
 
