@@ -8,6 +8,7 @@ import uuid
 from hashlib import blake2b
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -176,19 +177,54 @@ def join_hubs(rows: DataFrame, table: DataFrame, key: str, total: int) -> DataFr
     return found.select(*rows.columns, *[F.col("_t")[c].alias(c) for c in values])
 
 
-def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+FEW_EDGES = 1_000_000
+
+
+def smallest_reachable(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(nodes, the smallest node reachable from each) of the edges (a, b), in memory: every tree's root is hung
+    under the smallest root it has an edge to, until no edge joins two trees."""
+    names, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y = at.reshape(2, -1)
+    root = np.arange(len(names))
+    while len(x):
+        low, high = np.minimum(root[x], root[y]), np.maximum(root[x], root[y])
+        joins = low < high
+        x, y = x[joins], y[joins]
+        np.minimum.at(root, high[joins], low[joins])
+        while (root[root] != root).any():
+            root = root[root]
+    return names, names[root]
+
+
+def few_components(pairs: DataFrame) -> DataFrame:
+    """(node, component) of a graph that one task can hold."""
+    kind = pairs.schema["u"].dataType.simpleString()
+
+    def run(batches):
+        held = [(b["u"].to_numpy(), b["v"].to_numpy()) for b in batches]
+        if held:
+            nodes, low = smallest_reachable(*map(np.concatenate, zip(*held, strict=True)))
+            yield pd.DataFrame({"node": nodes, "component": low})[nodes != low]
+
+    return materialise(pairs.repartition(1).mapInPandas(run, f"node {kind}, component {kind}"), "cc")
+
+
+def connected_components(edges: DataFrame, max_rounds: int = 60, few: int = FEW_EDGES) -> DataFrame:
     """Smallest node reachable from every node of ``edges(a, b)``: rows (node, component).
 
-    Alternating large-star and small-star rounds. Every round regroups the edges by one end with the
-    built-in hash aggregation, so a hot node costs one minimum, never a collected neighbour list, and
-    its edges are not brought together in one task.
-    Each round is written to shared storage; only two counts come to the driver.
+    Alternating large-star and small-star rounds while there are more than ``few`` edges. Every round regroups
+    the edges by one end with the built-in hash aggregation, so a hot node costs one minimum, never a collected
+    neighbour list, and its edges are not brought together in one task.
+    Each round is written to shared storage; only two counts come to the driver. A round's plan costs the driver
+    memory whatever the edges, so up to ``few`` of them are settled by one task in one go.
     """
     pairs = materialise(
         edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "cc"
     )
     last, ends = None, 2 * pairs.count()
     for _ in range(max_rounds):
+        if ends <= 2 * few:
+            return few_components(pairs)
         both = pairs.unionByName(pairs.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.least("u", F.min("v")).alias("m"), F.count("*").alias("n"))
         large = join_hubs(both, low, "u", ends).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))

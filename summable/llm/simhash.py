@@ -172,6 +172,13 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, bucket: int = BUCKET) ->
 # these are all that can count. The order decides the cost only, never which pairs are found.
 
 
+def over_sets(sets: DataFrame, run, schema: str) -> DataFrame:
+    """``sets.mapInPandas(run, schema)``. Sets that are made from texts are made by the worker that runs over them:
+    two in a row would be two workers a task, which outlive it and then hold models and caches for four."""
+    source, make = getattr(sets, "made_from", (sets, iter))
+    return source.mapInPandas(lambda batches: run(make(batches)), schema)
+
+
 def frequent_shingles(sets: DataFrame, chunk: int = 4096, share: int = 2000, most: int = FREQUENT) -> str:
     """Path of the table (t, n) of frequent shingles: those on at least 3 and one in ``share`` of some
     ``chunk`` sets of a task, up to ``most`` of them."""
@@ -197,7 +204,7 @@ def frequent_shingles(sets: DataFrame, chunk: int = 4096, share: int = 2000, mos
         if held:
             yield counted()
 
-    found = sets.mapInPandas(run, "t long, n long").groupBy("t").agg(F.sum("n").alias("n"))
+    found = over_sets(sets, run, "t long, n long").groupBy("t").agg(F.sum("n").alias("n"))
     path = shared_dir(sets.sparkSession, "simhash-frequent")
     found.orderBy(F.desc("n"), "t").limit(most).write.parquet(path)
     return path
@@ -230,7 +237,7 @@ def prefixes(sets: DataFrame, frequent: str, similarity: Fraction) -> DataFrame:
             if out:
                 yield pd.DataFrame(dict(zip("tuniq", map(np.concatenate, zip(*out, strict=True)), strict=True)))
 
-    return sets.mapInPandas(run, "t long, u long, n int, i int, q int")
+    return over_sets(sets, run, "t long, u long, n int, i int, q int")
 
 
 def promising(x: str, y: str, similarity: Fraction) -> Column:
@@ -270,7 +277,10 @@ def shingle_sets(docs: DataFrame, size: int, wanted: DataFrame | None = None) ->
                 if named:
                     yield pd.DataFrame({"u": [u for u, _ in named], "s": [x for _, x in named]})
 
-    return docs.select("text", F.xxhash64("text").alias("text_hash")).mapInPandas(run, "u long, s array<long>")
+    texts = docs.select("text", F.xxhash64("text").alias("text_hash"))
+    out = texts.mapInPandas(run, "u long, s array<long>")
+    out.made_from = (texts, run)
+    return out
 
 
 def verified(pairs: DataFrame, fetch, similarity: Fraction) -> DataFrame:

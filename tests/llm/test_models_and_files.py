@@ -280,6 +280,21 @@ def test_components_of_chains_and_stars(spark):
     assert all(got[i] == 100 for i in range(101, 141)) and all(got[i] == 7 for i in range(1000, 1100)) and got[501] == 500
 
 
+def test_components_of_few_edges_are_one_task(spark):
+    rng = np.random.default_rng(4)
+    edges = [(int(a), int(b)) for a, b in rng.integers(-400, 400, (420, 2))] + [(i + 1, i) for i in range(900, 990)]
+    df, sc = spark.createDataFrame(edges, "a long, b long"), spark.sparkContext
+    sc.setJobGroup("few-edges", "components")
+    try:
+        got = {tuple(r) for r in connected_components(df).collect()}
+        jobs = len(sc.statusTracker().getJobIdsForGroup("few-edges"))
+    finally:
+        sc.setLocalProperty("spark.jobGroup.id", None)
+    assert got == {tuple(r) for r in connected_components(df, few=0).collect()} and (990, 900) in got
+    assert jobs <= 8  # a round of stars alone takes more
+    assert connected_components(df.limit(0)).count() == 0
+
+
 def test_sql_of_mixing_and_substrings(spark):
     con = duckdb.connect()
     con.execute(f"create view documents as select * from '{SF}/documents.parquet'")

@@ -6,6 +6,7 @@ import random
 import re
 import zlib
 from collections import Counter
+from fractions import Fraction
 
 import duckdb
 import numpy as np
@@ -601,6 +602,16 @@ def test_similar_texts_are_found_and_others_left(spark):
     assert kept <= {r["doc_id"] for r in simhash.representatives(df, similarity=None).collect()}
 
 
+def test_sets_are_made_where_they_are_read(spark):
+    docs = spark.createDataFrame([(i, " ".join(f"w{i % 3 * j}" for j in range(12))) for i in range(9)] + [(9, None)], "doc_id long, text string")
+    sets = simhash.shingle_sets(docs, 5)
+    plain = spark.createDataFrame([tuple(r) for r in sets.collect()], sets.schema)
+    common, t = simhash.frequent_shingles(sets), Fraction(4, 5)
+    made, read = (simhash.prefixes(x, common, t) for x in (sets, plain))
+    assert made._jdf.queryExecution().executedPlan().toString().count("MapInPandas") == 1
+    assert set(map(tuple, made.collect())) == set(map(tuple, read.collect())) != set()
+
+
 def test_only_texts_of_the_similarity_are_grouped(spark):
     rng = random.Random(13)
     vocab = [f"w{i}" for i in range(4000)]
