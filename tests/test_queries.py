@@ -42,6 +42,17 @@ def test_query(spark, con, name):
         assert sorted(rows, key=key) == sorted(want, key=key)
 
 
+@pytest.mark.parametrize("name, of, key", [("bounds_table", "lineitem", "l_partkey")])
+def test_results_follow_the_table(spark, tmp_path, name, of, key):
+    """Half the keys of a table give another result (of sets: nodes without keys hold no common one)."""
+    spark.read.parquet(f"{SF}/{of}.parquet").where(f"{key} % 2 = 0").write.parquet(f"file://{tmp_path}/{of}.parquet")
+    df = catalogue.queries()[name](spark, str(tmp_path))  # no other table is there
+    got = {tuple(map(str, r)) for r in df.collect()}
+    assert got != {tuple(map(str, r)) for r in catalogue.queries()[name](spark, SF).collect()}
+    with pytest.raises(Exception, match="PATH_NOT_FOUND|does not exist"):
+        catalogue.queries()[name](spark, f"{tmp_path}/none")
+
+
 def test_flagship(spark):
     r = catalogue.flagship(spark, SF).collect()
     assert [(x["element"], x["total"]) for x in r] == [(1_000_000_007, 241)]
