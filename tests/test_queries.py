@@ -42,7 +42,7 @@ def test_query(spark, con, name):
         assert sorted(rows, key=key) == sorted(want, key=key)
 
 
-@pytest.mark.parametrize("name, of, key", [("bounds_table", "lineitem", "l_partkey"), ("closed_forms", "lineitem", "l_partkey"), ("disjoint_sets", "customer", "c_custkey")])
+@pytest.mark.parametrize("name, of, key", [("bounds_table", "lineitem", "l_partkey"), ("closed_forms", "lineitem", "l_partkey"), ("disjoint_sets", "customer", "c_custkey"), ("worst_vector", "lineitem", "l_partkey")])
 def test_results_follow_the_table(spark, tmp_path, name, of, key):
     """Half the keys of a table give another result (of sets: nodes without keys hold no common one)."""
     spark.read.parquet(f"{SF}/{of}.parquet").where(f"{key} % 2 = 0").write.parquet(f"file://{tmp_path}/{of}.parquet")
