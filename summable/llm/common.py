@@ -159,6 +159,22 @@ def filter_rows(df: DataFrame, columns: list[str], keep) -> DataFrame:
     return df.mapInArrow(run, df.schema)
 
 
+def told_apart(rows: DataFrame, column: str, wanted: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(rows whose ``column`` of longs may be in ``wanted``, a written table; rows whose is surely not, null included).
+
+    What is wanted is broadcast as a map of eight bits a row, 1 to 32 MB, so rows that a join would drop or leave
+    alone need not be shuffled for it. A bit that two numbers share costs time only.
+    """
+    bits = 1 << min(max(8 * wanted.count() - 1, (1 << 23) - 1).bit_length(), 28)
+    place = F.pmod(column, F.lit(bits)) + 1
+    by = wanted.select(place.alias("p")).groupBy(F.bitmap_bucket_number("p").alias("_b"))
+    found = rows.join(F.broadcast(by.agg(F.bitmap_construct_agg(F.bitmap_bit_position("p")).alias("_m"))), F.bitmap_bucket_number(place) == F.col("_b"), "left")
+    at = F.bitmap_bit_position(place)
+    byte = F.conv(F.hex(F.substring("_m", (F.shiftright(at, 3) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    may = F.coalesce(F.getbit(byte, F.pmod(at, F.lit(8)).cast("int")) == 1, F.lit(False))
+    return found.where(may).select(*rows.columns), found.where(~may).select(*rows.columns)
+
+
 HUBS = 10_000
 
 

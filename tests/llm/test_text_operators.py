@@ -17,6 +17,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from summable.llm import decontaminate, licenses, mixing, quality_rules, queries, simhash, substrings, token_store
+from summable.llm.common import materialise, told_apart
 
 SF = "/root/testdata/sf0.001"
 BPE, PIECES = _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("piece_bpe_32k.model")
@@ -423,6 +424,27 @@ def test_op8_against_brute_force(spark, hot):
     assert got == kept_words(rows, 8)
 
 
+def test_rows_are_told_apart_by_a_map_of_bits(spark):
+    rng = np.random.default_rng(8)
+    keys = [int(x) for x in rng.integers(-(2**63), 2**63, 3000)] + [0, -1, 2**63 - 1, -(2**63), None]
+    rows = spark.createDataFrame([(k, str(k)) for k in keys], "k long, name string")
+    wanted = materialise(rows.where("k % 3 = 0").select("k"), "t")
+    may, others = (x.collect() for x in told_apart(rows, "k", wanted))
+    asked = {r["k"] for r in wanted.collect()}
+    assert asked <= {r["k"] for r in may} and not asked & {r["k"] for r in others}
+    assert sorted(map(str, may + others)) == sorted(map(str, rows.collect())) and len(may) < len(asked) + 40
+    assert not told_apart(rows, "k", materialise(wanted.limit(0), "t"))[0].count()
+
+
+def test_op8_leaves_texts_without_repeats_where_they_are(spark):
+    rng = random.Random(12)
+    lone = [" ".join(f"w{rng.randrange(10**6)}" for _ in range(60)) for _ in range(40)]
+    docs = spark.createDataFrame(list(enumerate(lone + lone[:1])), "doc_id long, text string").coalesce(1)
+    out = substrings.remove_repeats(docs)
+    assert sorted((r["doc_id"], r["n_removed"]) for r in out.collect()) == [(i, 60 * (i in (0, 40))) for i in range(41)]
+    assert "Union" in out._jdf.queryExecution().executedPlan().toString()
+
+
 def test_op8_index_counts_by_backward_search():
     rng = np.random.default_rng(9)
     texts = [rng.integers(1, 4, int(n)) for n in rng.integers(6, 40, 30)]
