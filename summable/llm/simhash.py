@@ -297,13 +297,40 @@ def verified(pairs: DataFrame, fetch, similarity: Fraction) -> DataFrame:
     return out
 
 
+def within_reach(crowds: DataFrame, similarity: Fraction) -> DataFrame:
+    """Rows of ``crowds(t, u, n, i, g, ...)``, a written table, that are ``promising`` with a set as small as the
+    smallest of another group on their shingle; the others are so with none."""
+    above, below = similarity.numerator, similarity.denominator
+    groups = materialise(crowds.groupBy("t", "g").agg(F.min("n").alias("low"), F.count("*").alias("m")), "simhash-groups")
+    first = groups.groupBy("t").agg(F.min(F.struct("low", "g")).alias("first"), F.count("*").alias("n"), F.sum("m").alias("rows"))
+    beside = join_hubs(groups, first.where("n > 1"), "t", groups.count()).where(F.col("g") != F.col("first.g"))
+    lows = beside.groupBy("t").agg(F.min("first").alias("first"), F.min("low").alias("second"), F.min("rows").alias("n"))
+    other = F.when(F.col("g") == F.col("first.g"), F.col("second")).otherwise(F.col("first.low"))
+    able = (F.col("n") - F.col("i")) * (above + below) >= (F.col("n") + other) * above
+    out = materialise(join_hubs(crowds, lows, "t", crowds.count()).where(able).select(*crowds.columns), "simhash-crowds")
+    discard(crowds, groups)
+    return out
+
+
+def dealt_crowds(crowds: DataFrame, crowd: int) -> tuple[DataFrame, DataFrame]:
+    """(all rows, each with a salt; rows beside the largest group of their shingle, copied to all its salts): any two rows
+    of different groups meet. A salt has about the square root of a shingle's rows, so k rows make k ** 1.5 copies at
+    most."""
+    groups = crowds.groupBy("t", "g").agg(F.count("*").alias("n"))
+    sizes = groups.groupBy("t").agg(F.max(F.struct("n", "g"))["g"].alias("home"), F.sum("n").alias("n"))
+    sizes = sizes.withColumn("salts", F.ceil(F.col("n") / F.greatest(F.lit(crowd), F.sqrt("n"))).cast("int"))
+    sized = materialise(join_hubs(crowds, sizes, "t", crowds.count()), "simhash-sized")
+    dealt = sized.withColumn("salt", F.pmod(F.xxhash64("u"), "salts").cast("int"))
+    return dealt, sized.where("g <> home").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)))
+
+
 def similar_links(rows: DataFrame, sets: DataFrame, similarity: float = SIMILARITY, crowd: int = CROWD, fetch=None) -> DataFrame:
     """Edges (a, b) that keep all connections of the sets ``sets(u, s)`` with a Jaccard similarity of
     ``similarity`` or more; ``rows(u, c)`` names the group c that a set is in already.
 
     Shingles that at most ``crowd`` sets meet on give all their pairs. Of the others, all sets are first
-    compared with the one that has the fewest rare shingles; where they then still are in several groups,
-    the pairs of different groups are compared too, dealt by salt. No pair is left out.
+    compared with the one that has the fewest rare shingles; those that sizes and places then still allow a
+    partner of another group are compared with all such. No pair is left out.
     """
     t, fetch = Fraction(str(similarity)), fetch or (lambda wanted: sets)
     met = prefixes(sets, frequent_shingles(sets), t)
@@ -321,12 +348,10 @@ def similar_links(rows: DataFrame, sets: DataFrame, similarity: float = SIMILARI
     edges = materialise(named.select(F.col("ca").alias("a"), F.col("cb").alias("b")), "simhash-edges")
     group = connected_components(edges)
     left = many.join(group, many["c"] == group["node"], "left").withColumn("g", F.coalesce("component", "c")).drop("node", "component")
-    split = left.groupBy("t").agg(F.min("g").alias("low"), F.max("g").alias("high")).where("low <> high").select("t")
-    left = materialise(left.join(split, "t"), "simhash-crowds")
-    salts = F.ceil(F.col("k") / crowd).cast("int")
-    dealt = left.withColumn("salt", F.pmod(F.xxhash64("u"), salts).cast("int"))
-    copied = left.withColumn("salt", F.explode(F.sequence(F.lit(0), salts - 1)))
-    other = (F.col("x.t") == F.col("y.t")) & (F.col("x.salt") == F.col("y.salt")) & (F.col("x.u") < F.col("y.u")) & (F.col("x.g") != F.col("y.g"))
+    left = within_reach(within_reach(materialise(left, "simhash-crowds"), t), t)
+    dealt, copied = dealt_crowds(left, crowd)
+    other = (F.col("x.t") == F.col("y.t")) & (F.col("x.salt") == F.col("y.salt")) & (F.col("x.g") != F.col("y.g"))
+    other = other & ((F.col("x.g") == F.col("x.home")) | (F.col("x.u") < F.col("y.u")))
     rest = verified(dealt.alias("x").join(copied.alias("y"), other & promising("x", "y", t)).select(*pair), fetch, t)
     rest = rest.join(rows.select(F.col("u").alias("a"), F.col("c").alias("ca")), "a").join(rows.select(F.col("u").alias("b"), F.col("c").alias("cb")), "b")
     return edges.unionByName(rest.select(F.col("ca").alias("a"), F.col("cb").alias("b")))

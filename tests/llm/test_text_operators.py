@@ -5,7 +5,7 @@ import io
 import random
 import re
 import zlib
-from collections import Counter
+from collections import Counter, defaultdict
 from fractions import Fraction
 
 import duckdb
@@ -603,6 +603,29 @@ def test_similar_links_lose_no_group(spark, crowd):
     assert {find(d) for d in first} == similar_groups({d: sets[d] for d in first})
 
 
+def test_crowds_that_stay_apart_are_not_copied_by_the_square(spark):
+    rng = random.Random(5)
+    rows = [(t, 1000 * t + i, rng.randint(90, 100), rng.randint(0, 20), rng.choice([0, 0, 0, i])) for t in range(3) for i in range(1, 700)]
+    rows += [(3, 5000 + i, 100, 20, i) for i in range(700)]  # 80 left of 100 each: 80 / 120 is too little for all
+    crowds = materialise(spark.createDataFrame(rows, "t long, u long, n int, i int, g long"), "crowds")
+    limit = Fraction("0.8")
+
+    def pairs(rows):
+        return {(a[0], *sorted((a[1], b[1]))) for a in rows for b in rows if a[0] == b[0] and a[4] != b[4] and 9 * min(a[2] - a[3], b[2] - b[3]) >= 4 * (a[2] + b[2])}
+
+    wanted = pairs(rows)
+    kept = simhash.within_reach(crowds, limit)
+    held = {tuple(r) for r in kept.collect()}
+    assert {(t, u) for t, *both in wanted for u in both} <= {r[:2] for r in held} and not [r for r in held if r[0] == 3]
+    dealt, copied = (x.collect() for x in simhash.dealt_crowds(kept, 4))
+    at = defaultdict(list)
+    for y in copied:
+        at[y["t"], y["salt"]].append(y)
+    met = {(x["t"], *sorted((x["u"], y["u"]))) for x in dealt for y in at[x["t"], x["salt"]] if x["g"] != y["g"]}
+    assert wanted <= met and len(dealt) == len(held)
+    assert len(copied) <= sum(k * (k ** 0.5 + 1) for k in Counter(r[0] for r in held).values())
+
+
 def test_similar_texts_are_found_and_others_left(spark):
     rng = random.Random(11)
     vocab = [f"w{i}" for i in range(4000)]
