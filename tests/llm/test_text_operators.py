@@ -424,6 +424,22 @@ def test_op8_against_brute_force(spark, hot):
     assert got == kept_words(rows, 8)
 
 
+def test_hot_pieces_are_told_apart_where_they_are(spark):
+    rows = [(k, a, a) for k, n in ((1, 5), (2, 6), (None, 7), (3, 40)) for a in range(n)]
+    few, many = substrings.split_hot(spark.createDataFrame(rows, "deal long, seg_a long, seg_b long"), "deal", 5)
+    assert Counter(r["deal"] for r in few.collect()) == {1: 5, None: 7} and Counter(r["deal"] for r in many.collect()) == {2: 6, 3: 40}
+    assert "BroadcastHashJoin" in few._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.mark.parametrize("size", [2, 4, 5, 17, 300])
+def test_ranks_count_symbols_before_positions(size):
+    symbols = np.random.default_rng(size).integers(0, size, 500)
+    tree, at, none = substrings.WaveletTree(symbols, size), np.arange(501), np.zeros(501, np.int64)
+    for c in range(0, size, 7):
+        symbol = np.full(501, c)
+        assert (tree.ranks(symbol, at) - tree.ranks(symbol, none) == np.concatenate([[0], np.cumsum(symbols == c)])).all()
+
+
 def test_rows_are_told_apart_by_a_map_of_bits(spark):
     rng = np.random.default_rng(8)
     keys = [int(x) for x in rng.integers(-(2**63), 2**63, 3000)] + [0, -1, 2**63 - 1, -(2**63), None]
