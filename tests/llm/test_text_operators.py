@@ -4,6 +4,7 @@ import hashlib
 import io
 import random
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 from fractions import Fraction
@@ -431,6 +432,35 @@ def test_hot_pieces_are_told_apart_where_they_are(spark):
     assert "BroadcastHashJoin" in few._jdf.queryExecution().executedPlan().toString()
 
 
+def test_reports_go_back_to_what_holds_their_pieces_without_copies(spark):
+    # piece 0 stands in 50 others, so it is broadcast; pieces 1-20 in two each; of piece 99 there is no report
+    stands = [(0, 100 + i, i) for i in range(50)] + [(k, 200 + k + d, 3) for k in range(1, 21) for d in (0, 1)] + [(99, 300, 5)]
+    finer = spark.createDataFrame([(k, -k, a, -a, a % 7, shift) for k, a, shift in stands], "seg_a long, seg_b long, in_a long, in_b long, in_n long, shift int")
+    reports = spark.createDataFrame([(k, -k, [0, k], 50 if k == 0 else 2) for k in range(21)], "seg_a long, seg_b long, found array<int>, n long")
+    out = substrings.found_in(finer, reports)
+    want = {}
+    for k, a, shift in stands:
+        if k < 99:
+            want.setdefault((a, -a, a % 7), []).append((shift, k + shift))
+    got = {(r["seg_a"], r["seg_b"], r["n"]): sorted(zip(r["found"][::2], r["found"][1::2], strict=True)) for r in out.collect()}
+    assert got == {k: sorted(v) for k, v in want.items()}
+    assert "Generate" not in out._jdf.queryExecution().executedPlan().toString()
+
+
+def test_op8_deletes_what_a_step_shuffled(spark):
+    def shuffled():
+        files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles().mkString("\n")
+        return {f for f in files.splitlines() if f.endswith(".data") and "shuffle_" in f}
+
+    before, setting = shuffled(), spark.conf.get(substrings.CLEAN, None)
+    out = substrings.step(spark.range(5000).groupBy((F.col("id") % 1000).alias("k")).count(), "t")
+    for _ in range(50):  # workers are told and do not answer
+        if not (left := shuffled() - before):
+            break
+        time.sleep(0.1)
+    assert not left and out.count() == 1000 and spark.conf.get(substrings.CLEAN, None) == setting
+
+
 @pytest.mark.parametrize("size", [2, 4, 5, 17, 300])
 def test_ranks_count_symbols_before_positions(size):
     symbols = np.random.default_rng(size).integers(0, size, 500)
